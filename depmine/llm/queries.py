@@ -8,6 +8,7 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from depmine.llm.frames import documents, written
 
@@ -19,8 +20,34 @@ def op5_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return q.judge(measures).select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")
 
 
+def op6_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from depmine.llm import quality_model as q
+
+    docs, labels = documents(spark, sf_dir), documents(spark, sf_dir, "labels")
+    third = F.crc32(F.col("doc_id").cast("string").cast("binary")) % 3 == 1
+    return q.score(docs, q.train(docs, labels, ~third)).select("doc_id", third.alias("held_out"), "score", "predicted")
+
+
+def op10_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from depmine.llm import language_id as q
+
+    docs = documents(spark, sf_dir)
+    fourth = F.crc32(F.col("doc_id").cast("string").cast("binary")) % 4 == 2
+    return q.predict(docs, q.train(docs, ~fourth)).select("doc_id", fourth.alias("held_out"), "lang_pred", "score", "cross_entropy", "rejected")
+
+
+def op3_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from depmine import _tokenizer_assets
+    from depmine.llm import packing as q
+
+    return q.packed(documents(spark, sf_dir), _tokenizer_assets.path("word_bpe_49k.json"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op5_quality_rules": op5_quality_rules,
+    "op6_quality_classifier": op6_quality_classifier,
+    "op10_language_id": op10_language_id,
+    "op3_packing": op3_packing,
 }
 
 ORACLE_SQL: dict[str, str] = {}
