@@ -43,11 +43,44 @@ def op3_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return q.packed(documents(spark, sf_dir), _tokenizer_assets.path("word_bpe_49k.json"))
 
 
+#: Rules of the contract, host and path beginning -> verdict (fixed values).
+URL_RULES = {"com/": "allow", "example.com/en/": "block", "www.example.com/en/": "allow", "net/es/": "block", "net/fr/": "block"}
+
+
+def op8_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from depmine.llm import url_filter as q
+
+    return q.judge(documents(spark, sf_dir, "pages"), URL_RULES)
+
+
+def op9_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from depmine.llm import decontaminate as q
+
+    return q.report(documents(spark, sf_dir), documents(spark, sf_dir, "benchmark"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op5_quality_rules": op5_quality_rules,
     "op6_quality_classifier": op6_quality_classifier,
     "op10_language_id": op10_language_id,
     "op3_packing": op3_packing,
+    "op8_url_filter": op8_url_filter,
+    "op9_decontamination": op9_decontamination,
 }
 
-ORACLE_SQL: dict[str, str] = {}
+def _url_sql() -> str:
+    def fits(rule: str) -> str:
+        host, path = rule[: rule.index("/")], rule[rule.index("/") :]
+        return f"((host = '{host}' OR ends_with(host, '.{host}')) AND starts_with(path, '{path}'))"
+
+    longest = sorted(URL_RULES, key=len, reverse=True)
+    rule = " ".join(f"WHEN {fits(r)} THEN '{r}'" for r in longest)
+    verdict = " ".join(f"WHEN rule = '{r}' THEN '{v}'" for r, v in URL_RULES.items())
+    return f"""
+        WITH rest AS (SELECT page_id, CASE WHEN strpos(url, '://') > 0 THEN substr(url, strpos(url, '://') + 3) ELSE '' END AS r FROM pages),
+        parts AS (SELECT page_id, translate(regexp_extract(r, '^[^/?#]*'), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS host, regexp_extract(r, '^[^/?#]*([^?#]*)', 1) AS path FROM rest),
+        ruled AS (SELECT *, CASE {rule} END AS rule FROM parts)
+        SELECT page_id, host, path, rule, CASE {verdict} ELSE 'allow' END AS verdict FROM ruled"""
+
+
+ORACLE_SQL: dict[str, str] = {"op8_url_filter": _url_sql()}
