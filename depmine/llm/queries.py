@@ -43,6 +43,18 @@ def op3_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return q.packed(documents(spark, sf_dir), _tokenizer_assets.path("word_bpe_49k.json"))
 
 
+def op1_byte_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from depmine.llm import byte_repeats as q
+
+    return q.deduplicated(documents(spark, sf_dir), keep_text=False).drop("kept")
+
+
+def op2_word_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from depmine.llm import word_repeats as q
+
+    return q.deduplicated(documents(spark, sf_dir), keep_text=False).drop("kept")
+
+
 #: Rules of the contract, host and path beginning -> verdict (fixed values).
 URL_RULES = {"com/": "allow", "example.com/en/": "block", "www.example.com/en/": "allow", "net/es/": "block", "net/fr/": "block"}
 
@@ -60,6 +72,8 @@ def op9_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_byte_repeats": op1_byte_repeats,
+    "op2_word_repeats": op2_word_repeats,
     "op5_quality_rules": op5_quality_rules,
     "op6_quality_classifier": op6_quality_classifier,
     "op10_language_id": op10_language_id,
