@@ -55,6 +55,13 @@ def op2_word_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
     return q.deduplicated(documents(spark, sf_dir), keep_text=False).drop("kept")
 
 
+def op4_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from depmine.llm import secret_scan as q
+
+    docs = documents(spark, sf_dir)
+    return q.scan(docs, q.train(docs))
+
+
 #: Rules of the contract, host and path beginning -> verdict (fixed values).
 URL_RULES = {"com/": "allow", "example.com/en/": "block", "www.example.com/en/": "allow", "net/es/": "block", "net/fr/": "block"}
 
@@ -74,6 +81,7 @@ def op9_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_byte_repeats": op1_byte_repeats,
     "op2_word_repeats": op2_word_repeats,
+    "op4_secret_scan": op4_secret_scan,
     "op5_quality_rules": op5_quality_rules,
     "op6_quality_classifier": op6_quality_classifier,
     "op10_language_id": op10_language_id,
