@@ -113,7 +113,8 @@ def report(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
 
 def clean(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
     """The rows of docs in which no benchmark window occurs; columns unchanged."""
-    return phrase_matches(docs, benchmark, **options).where(F.size("matches") == 0).drop("n_words", "matches")
+    whole = docs.select("doc_id", "text", F.struct(*docs.columns).alias("c_row"))
+    return phrase_matches(whole, benchmark, **options).where(F.size("matches") == 0).select("c_row.*")
 
 
 def proximity_matches(docs: DataFrame, benchmark: DataFrame, slop: int = 3, width: int = 10) -> DataFrame:

@@ -62,6 +62,12 @@ def op4_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return q.scan(docs, q.train(docs))
 
 
+def op7_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from depmine.llm import jaccard_join as q
+
+    return q.linked(documents(spark, sf_dir))
+
+
 #: Rules of the contract, host and path beginning -> verdict (fixed values).
 URL_RULES = {"com/": "allow", "example.com/en/": "block", "www.example.com/en/": "allow", "net/es/": "block", "net/fr/": "block"}
 
@@ -86,6 +92,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op6_quality_classifier": op6_quality_classifier,
     "op10_language_id": op10_language_id,
     "op3_packing": op3_packing,
+    "op7_jaccard_join": op7_jaccard_join,
     "op8_url_filter": op8_url_filter,
     "op9_decontamination": op9_decontamination,
 }
