@@ -30,6 +30,7 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 
+from depmine.llm import text as tx
 from depmine.llm.frames import raw_text
 
 
@@ -40,53 +41,102 @@ class Limits:
     loss: int = 2048
 
 
+#: Classes of bytes: white space 0, ASCII letters and digits 1, other ASCII 2, apostrophe and all else 3.
+_CLASS = np.full(256, 3, dtype=np.uint8)
+_CLASS[:128] = 2
+_CLASS[[*range(48, 58), *range(65, 91), *range(97, 123)]] = 1
+_CLASS[tx.SPACE] = 0
+_CLASS[ord("'")] = 3
+
+
+def _parts(buf: np.ndarray, cut: bool) -> tuple[np.ndarray, np.ndarray]:
+    """Starts and ends of what the tokenizer surely reads apart: words, cut (where ``cut``) between ASCII letters or digits and other ASCII characters but the apostrophe."""
+    kind = _CLASS[buf]
+    edge = np.zeros(len(buf) + 1, dtype=bool)
+    edge[0] = edge[-1] = True
+    edge[1:-1] = (kind[1:] == 0) != (kind[:-1] == 0)
+    if cut:
+        edge[1:-1] |= (kind[1:] + kind[:-1] == 3) & (kind[1:] != 0) & (kind[:-1] != 0)
+    at = np.flatnonzero(edge)
+    start, end = at[:-1], at[1:]
+    word = kind[start] != 0
+    return start[word], end[word]
+
+
 class Encoder:
-    """Ids of texts, through a bounded cache of words.
+    """Ids of texts, through a bounded cache from the hash of a word to its ids.
 
-    The tokenizer drops white space and never joins characters across it, so a
-    text's ids are its words' ids one after another.
+    The tokenizer drops white space and never joins characters across it, nor
+    across the cuts of ``_parts``, so a text's ids are its parts' ids one after
+    another.  Words are found by 64-bit hash; of ``room`` cached words and n
+    looked up, about room * n / 2**64 are taken for another.
     """
 
-    def __init__(self, path: str, room: int = 250_000):
+    def __init__(self, path: str, room: int = 600_000):
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
-        self.tokenizer, self.room, self.cache = Tokenizer.from_file(path), room, {}
-
-    def words(self, texts: list[str]) -> Iterator[list[bytes]]:
-        """For each text the ids of its words, as little-endian 32-bit numbers."""
-        split = [t.split(" ") for t in texts]
-        new = set().union(*split) - self.cache.keys()
-        if new:
-            if len(self.cache) + len(new) > self.room:
-                self.cache.clear()
-                new = set().union(*split)
-            self._learn([w for w in new if len(w) <= 200])
-        for words in split:
-            try:
-                yield [self.cache[w] for w in words]
-            except KeyError:
-                yield [self.cache[w] if w in self.cache else self._one(w) for w in words]
-
-    def ids(self, texts: list[str], closing: int, at_once: int = 256) -> Iterator[np.ndarray]:
-        end = np.array([closing], dtype="<u4").tobytes()
-        for at in range(0, len(texts), at_once):
-            for parts in self.words(texts[at : at + at_once]):
-                yield np.frombuffer(b"".join(parts) + end, dtype="<u4")
-
-    def _one(self, word: str) -> bytes:
-        return np.array(self.tokenizer.encode(word, add_special_tokens=False).ids, dtype="<u4").tobytes()
-
-    def _learn(self, words: list[str]) -> None:
-        """Encode words all at once; a token belongs to the word that its first character lies in."""
+        self.tokenizer, self.room = Tokenizer.from_file(path), room
+        self._clear()
+
+    def _clear(self) -> None:
+        self.keys, self.first, self.size, self.flat = np.zeros(0, tx.U), np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, "<u4")
+
+    def ids(self, texts: list[bytes], closing: int) -> Iterator[np.ndarray]:
+        """The ids of each text, with the closing id."""
+        for a, b in tx.chunks(texts, 1 << 21):
+            yield from self._chunk(texts[a:b], closing)
+
+    def _chunk(self, texts: list[bytes], closing: int) -> Iterator[np.ndarray]:
+        buf, at = tx.joined(texts)
+        special = any(b"<|" in t for t in texts)  # the names of special tokens hold cuts, and their letters' case counts
+        low = buf if special else tx.LOWER[buf]
+        start, end = _parts(low, not special)
+        key, one, number = np.unique(tx.Prefix(tx.BYTE[low]).of(start, end), return_index=True, return_inverse=True)
+        place = self._places(key, low.tobytes(), start[one], end[one])
+        size, first = self.size[place][number], self.first[place][number]
+        upto = np.cumsum(size)
+        all_ids = self.flat[np.repeat(first - upto + size, size) + np.arange(upto[-1] if len(upto) else 0)]
+        ends = np.concatenate(([0], upto))[np.searchsorted(start, at)].tolist()
+        close = np.array([closing], dtype="<u4")
+        for a, b in zip(ends[:-1], ends[1:], strict=True):
+            yield np.concatenate((all_ids[a:b], close))
+
+    def _places(self, key: np.ndarray, raw: bytes, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+        if len(self.keys) > self.room:
+            self._clear()
+        place = np.searchsorted(self.keys, key)
+        known = np.zeros(len(key), dtype=bool)
+        inside = place < len(self.keys)
+        known[inside] = self.keys[place[inside]] == key[inside]
+        if not known.all():
+            new = ~known
+            ids, size = self._encode([raw[a:b].decode("utf-8", "replace") for a, b in zip(start[new].tolist(), end[new].tolist(), strict=True)])
+            order = np.argsort(keys := np.concatenate((self.keys, key[new])), kind="stable")
+            first = np.concatenate((self.first, len(self.flat) + np.cumsum(size) - size))
+            self.keys, self.first, self.size, self.flat = keys[order], first[order], np.concatenate((self.size, size))[order], np.concatenate((self.flat, ids))
+            place = np.searchsorted(self.keys, key)
+        return place
+
+    def _encode(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of words, encoded all at once, and how many each has; an id belongs to the word that its first character lies in."""
         found = self.tokenizer.encode(" ".join(words), add_special_tokens=False)
-        raw = np.array(found.ids, dtype="<u4").tobytes()
         begin = np.zeros(len(words) + 1, dtype=np.int64)
         np.cumsum(np.fromiter((len(w) + 1 for w in words), dtype=np.int64, count=len(words)), out=begin[1:])
-        first = (4 * np.searchsorted(np.fromiter((o[0] for o in found.offsets), dtype=np.int64, count=len(found.ids)), begin)).tolist()
-        self.cache.update((w, raw[a:b]) for w, a, b in zip(words, first[:-1], first[1:], strict=True))
+        ids = np.array(found.ids, dtype="<u4")
+        return ids, np.diff(np.searchsorted(np.fromiter((o[0] for o in found.offsets), dtype=np.int64, count=len(ids)), begin))
+
+
+_encoders: dict[str, Encoder] = {}
+
+
+def encoder(path: str) -> Encoder:
+    """One encoder for each process and vocabulary, so that tasks share the cache."""
+    if path not in _encoders:
+        _encoders[path] = Encoder(path)
+    return _encoders[path]
 
 
 def pack(tokens: np.ndarray, loss: np.ndarray, limits: Limits = Limits(), cut: bool = True, block: int = 2048) -> Iterator[tuple[int, int, int, int, int]]:
@@ -179,15 +229,14 @@ def packed(docs: DataFrame, tokenizer: str, closing: int = 1, limits: Limits = L
     """One row for each piece of each document's ids. All of a document's tokens bear loss."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = Encoder(tokenizer)
+        own = encoder(tokenizer)
         base = TaskContext.get().partitionId() << 36
 
         for batch in batches:
-            ids, size = batch.column("doc_id").to_pylist(), []
-            arrays: list[np.ndarray] = []
+            ids = batch.column("doc_id").to_pylist()
             texts = batch.column("text")
             for at in range(0, len(texts), block):
-                arrays = list(encoder.ids([t.as_py().decode("utf-8", "replace") for t in texts[at : at + block]], closing))
+                arrays = list(own.ids(texts[at : at + block].to_pylist(), closing))
                 size = np.array([len(a) for a in arrays], dtype=np.int64)
                 out: list[tuple] = []
                 top = -1
