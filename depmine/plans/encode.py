@@ -71,12 +71,12 @@ def encode(df: DataFrame, null_equal: bool = True, dense: bool = False) -> Encod
     names = df.columns
     clean = df.toDF(*(f"v{i}" for i in range(len(names))))
     clean = clean.select(*(groupable(clean[f.name], f.dataType).alias(f.name) for f in clean.schema.fields))
-    out = clean.withColumn("row_id", F.monotonically_increasing_id()).persist()
-    rows = out.count()
+    base = clean.withColumn("row_id", F.monotonically_increasing_id()).persist()
+    rows, out = base.count(), base
     held = []
     for i in range(len(names)):
         v = f"v{i}"
-        repeated = out.groupBy(F.col(v).alias("d")).agg(F.count(F.lit(1)).alias("k")).where("k > 1")
+        repeated = base.groupBy(F.col(v).alias("d")).agg(F.count(F.lit(1)).alias("k")).where("k > 1")
         if not null_equal:
             repeated = repeated.where(F.col("d").isNotNull())
         if dense:
@@ -85,10 +85,10 @@ def encode(df: DataFrame, null_equal: bool = True, dense: bool = False) -> Encod
             words = _numbered(repeated.select(F.col("d"))) if _plain(clean.schema[v].dataType) else repeated.select("d", F.row_number().over(_one_window("d")).cast("long").alias("code"))
         else:
             words = repeated.select("d", F.when(F.xxhash64("d") == 0, F.lit(1)).otherwise(F.xxhash64("d")).cast("long").alias("code"))
-        out = out.join(words.toDF(f"d{i}", f"c{i}"), F.col(v).eqNullSafe(F.col(f"d{i}")), "left").drop(f"d{i}")
+        out = out.join(words.toDF(f"d{i}", f"c{i}"), F.col(v).eqNullSafe(F.col(f"d{i}")), "left").drop(f"d{i}", v)
     codes = out.select("row_id", *(F.coalesce(F.col(f"c{i}"), F.lit(0)).cast("long").alias(f"c{i}") for i in range(len(names)))).persist()
     codes.count()
-    for h in held:
+    for h in (*held, base):
         h.unpersist()
     return EncodedTable(codes, list(names), rows)
 
