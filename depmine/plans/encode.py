@@ -12,12 +12,14 @@ from __future__ import annotations
 from collections.abc import Iterator
 from dataclasses import dataclass
 
-import pandas as pd
+import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from depmine.functions.exprs import groupable
+from depmine.plans.store import stored
 
 
 @dataclass
@@ -51,13 +53,13 @@ def _numbered(values: DataFrame) -> DataFrame:
     for p in sorted(counts):
         offsets[p], at = at, at + counts[p]
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         n = offsets.get(TaskContext.get().partitionId(), 1)
         for batch in batches:
-            yield batch.assign(code=range(n, n + len(batch)))
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(range(n, n + len(batch)), pa.int64())], names=[*batch.schema.names, "code"])
             n += len(batch)
 
-    return values.mapInPandas(run, values.schema.add("code", "long"))
+    return values.mapInArrow(run, T.StructType([*values.schema.fields, T.StructField("code", T.LongType())]))
 
 
 def encode(df: DataFrame, null_equal: bool = True, dense: bool = False) -> EncodedTable:
@@ -82,22 +84,14 @@ def encode(df: DataFrame, null_equal: bool = True, dense: bool = False) -> Encod
         if dense:
             repeated = repeated.select("d").persist()
             held.append(repeated)
-            words = _numbered(repeated.select(F.col("d"))) if _plain(clean.schema[v].dataType) else repeated.select("d", F.row_number().over(_one_window("d")).cast("long").alias("code"))
+            words = _numbered(repeated)
         else:
             words = repeated.select("d", F.when(F.xxhash64("d") == 0, F.lit(1)).otherwise(F.xxhash64("d")).cast("long").alias("code"))
         out = out.join(words.toDF(f"d{i}", f"c{i}"), F.col(v).eqNullSafe(F.col(f"d{i}")), "left").drop(f"d{i}", v)
-    codes = out.select("row_id", *(F.coalesce(F.col(f"c{i}"), F.lit(0)).cast("long").alias(f"c{i}") for i in range(len(names)))).persist()
-    codes.count()
+        if i % 10 == 9 and i + 1 < len(names):  # keep the plans of wide tables small
+            out = stored(out, "encoding")
+    codes = out.select("row_id", *(F.coalesce(F.col(f"c{i}"), F.lit(0)).cast("long").alias(f"c{i}") for i in range(len(names))))
+    codes = stored(codes, "encoded").persist()
     for h in (*held, base):
         h.unpersist()
     return EncodedTable(codes, list(names), rows)
-
-
-def _plain(kind) -> bool:
-    return kind.typeName() in {"string", "long", "integer", "short", "byte", "double", "float", "boolean", "date", "timestamp"}
-
-
-def _one_window(column: str):
-    from pyspark.sql import Window
-
-    return Window.orderBy(column)

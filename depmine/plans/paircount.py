@@ -45,21 +45,22 @@ class PairCounts:
         self._single()
 
     def _single(self) -> None:
-        """Pairs, groups and repeated rows of every single attribute, in one job."""
+        """Pairs, groups and repeated rows of every single attribute, in few jobs."""
         enc = self.enc
         if not enc.rows:
             self.memo |= {1 << i: 0 for i in range(enc.n)}
             self.distinct, self.kept = {1 << i: 0 for i in range(enc.n)}, {1 << i: 0 for i in range(enc.n)}
             return
-        parts = None
-        for i in range(enc.n):
-            g = enc.df.where(F.col(f"c{i}") != 0).groupBy(f"c{i}").agg(F.count(F.lit(1)).alias("n"))
-            one = g.agg(pair_sum(F.col("n")).alias("pairs"), F.count(F.lit(1)).alias("groups"), F.coalesce(F.sum("n"), F.lit(0)).alias("rows")).select(F.lit(i).alias("i"), "pairs", "groups", "rows")
-            parts = one if parts is None else parts.unionAll(one)
-        for r in parts.collect():
-            m = 1 << r["i"]
-            self.memo[m], self.distinct[m], self.kept[m] = int(r["pairs"]), r["groups"] + enc.rows - r["rows"], r["rows"]
-        self.jobs += 1
+        for at in range(0, enc.n, 16):
+            parts = None
+            for i in range(at, min(at + 16, enc.n)):
+                g = enc.df.where(F.col(f"c{i}") != 0).groupBy(f"c{i}").agg(F.count(F.lit(1)).alias("n"))
+                one = g.agg(pair_sum(F.col("n")).alias("pairs"), F.count(F.lit(1)).alias("groups"), F.coalesce(F.sum("n"), F.lit(0)).alias("rows")).select(F.lit(i).alias("i"), "pairs", "groups", "rows")
+                parts = one if parts is None else parts.unionAll(one)
+            for r in parts.collect():
+                m = 1 << r["i"]
+                self.memo[m], self.distinct[m], self.kept[m] = int(r["pairs"]), r["groups"] + enc.rows - r["rows"], r["rows"]
+            self.jobs += 1
 
     def groups_at_most(self, mask: int) -> int:
         """A bound on the number of combinations of the set's codes (singletons count as one)."""

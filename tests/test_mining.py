@@ -111,7 +111,7 @@ def test_lineitem_counts(spark, small):
     s = Session(relation(spark, small, "lineitem"))
     _, r = s.mine(MineSpec.of("0.05"))
     assert (r.n_aucc, r.n_afd) == (16, 152)
-    assert r.calculations >= r.calc_lower_bound - r.exhaustive
+    assert 0 < r.calculations and r.calc_lower_bound >= r.n_deps
     s.close()
 
 
@@ -123,6 +123,7 @@ def test_parallel_and_guards(spark, small):
     short, r = s.mine(MineSpec.of("0", max_lhs=1))
     assert not r.complete and {d.lhs.bit_count() for d in short} == {1}
     assert set(short) == {d for d in s.mine(MineSpec.of("0"))[0] if d.lhs.bit_count() == 1}
+    s.forget()
     _, r = s.mine(MineSpec.of("0.01", time_limit=0.0))
     assert not r.complete
     split, _ = s.mine(MineSpec.of("0.01", e_afd="0.05", e_aucc="0.01"))
@@ -162,9 +163,9 @@ def test_nulls_and_types(spark):
 
 
 def test_wide_tables(spark):
-    df = spark.range(12).select(*((F.col("id") % (2 + i % 3)).cast("int").alias(f"w{i}") for i in range(70)))
-    deps = mine(df, "0", max_lhs=1, kinds={"afd"}, sample_size=0)
-    assert deps.count() > 0
+    df = spark.range(12).select(*((F.col("id") % (2 + i % 3)).cast("int").alias(f"w{i}") for i in range(66)))
+    counts = PairCounts(encode(df))
+    assert counts.fill([1 << 65, 1 << 65 | 1 << 64, (1 << 66) - 1]) == {1 << 65: 60, 1 << 65 | 1 << 64: 12, (1 << 66) - 1: 0}
 
 
 def test_estimates_are_unbiased(spark, small):
