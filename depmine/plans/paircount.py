@@ -148,7 +148,7 @@ class PairCounts:
             rows = self._base(m)
             for c in cols:
                 rows = rows.where(F.col(c) != 0)
-            one = rows.groupBy(*cols).agg(F.count(F.lit(1)).alias("n")).agg(pair_sum(F.col("n")).alias("pairs")).select(F.lit(m).cast("decimal(38,0)").alias("mask"), "pairs")
+            one = rows.groupBy(*cols).agg(F.count(F.lit(1)).alias("n")).agg(pair_sum(F.col("n")).alias("pairs")).select(F.lit(str(m)).cast("decimal(38,0)").alias("mask"), "pairs")
             parts = one if parts is None else parts.unionAll(one)
         self.memo |= {int(r["mask"]): int(r["pairs"]) for r in parts.select("mask", F.col("pairs").cast(BIG).alias("pairs")).collect()}
         self.jobs += 1

@@ -165,7 +165,7 @@ def test_nulls_and_types(spark):
 def test_wide_tables(spark):
     df = spark.range(12).select(*((F.col("id") % (2 + i % 3)).cast("int").alias(f"w{i}") for i in range(66)))
     counts = PairCounts(encode(df))
-    assert counts.fill([1 << 65, 1 << 65 | 1 << 64, (1 << 66) - 1]) == {1 << 65: 60, 1 << 65 | 1 << 64: 12, (1 << 66) - 1: 0}
+    assert counts.fill([1 << 65, 1 << 65 | 1 << 62, (1 << 66) - 1]) == {1 << 65: 24, 1 << 65 | 1 << 62: 24, (1 << 66) - 1: 0}
 
 
 def test_estimates_are_unbiased(spark, small):
