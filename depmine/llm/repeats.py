@@ -190,10 +190,10 @@ def blocks(docs: DataFrame, at: Layout) -> DataFrame:
 
     @F.pandas_udf("int")
     def label(doc_id: pd.Series) -> pd.Series:
-        known = doc_id.fillna(np.iinfo(np.int64).min).to_numpy(dtype=np.int64)
+        known = doc_id.to_numpy(dtype=np.int64)
         return pd.Series(labels[np.searchsorted(bounds, known, side="left")])
 
-    return docs.withColumn("block", label("doc_id")).repartition(partitions(docs.sparkSession), "block")
+    return docs.withColumn("block", label(F.coalesce(F.col("doc_id"), F.lit(-(1 << 63)).cast("long")))).repartition(partitions(docs.sparkSession), "block")
 
 
 class Block:
@@ -203,18 +203,26 @@ class Block:
         ids, texts = table.column("doc_id").to_pylist(), table.column("text").to_pylist()
         self.order = sorted(range(len(ids)), key=lambda i: (ids[i] is not None, ids[i], texts[i]))
         self.ids, self.texts = [ids[i] for i in self.order], [texts[i] for i in self.order]
-        self.units, self.p = units, p
+        self.make, self.p = units, p
         self.ranges = list(tx.chunks(self.texts))
-        found = [e for _, _, e in self.chunks()]
-        self.starts = np.cumsum([0, *(len(e.first) for e in found)])
-        cat = lambda name: np.concatenate([getattr(e, name) for e in found]) if found else np.zeros(0, U)
-        self.core, self.context = cat("core"), cat("context")
-
-    def chunks(self) -> Iterator[tuple[Units, tx.Prefix, Entries]]:
+        found = []
+        for u in self.units():
+            e = entries(u, tx.Prefix(u.values), p)
+            found.append((e.first.astype(np.int32), e.last.astype(np.int32), e.core, e.context) if len(u.values) < 1 << 31 else (e.first, e.last, e.core, e.context))
+        self.starts = np.cumsum([0, *(len(f[0]) for f in found)])
+        self.first, self.last, self.core, self.context = (np.concatenate([f[j] for f in found]) if found else np.zeros(0, U if j > 1 else np.int32) for j in range(4))
+
+    def units(self) -> Iterator[Units]:
+        """Each chunk's units, made anew: only entries are held."""
         for a, b in self.ranges:
-            u = self.units(self.texts[a:b])
-            prefix = tx.Prefix(u.values)
-            yield u, prefix, entries(u, prefix, self.p)
+            yield self.make(self.texts[a:b])
+
+    def windows(self, i: int, which: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Entry numbers and starts of the windows of chunk i's entries where ``which`` (by entry of the block) holds."""
+        own = np.flatnonzero(which[self.starts[i] : self.starts[i + 1]]) + self.starts[i]
+        first = self.first[own].astype(np.int64)
+        size = self.last[own] - first + 1
+        return np.repeat(own, size), np.repeat(first - np.cumsum(size) + size, size) + np.arange(size.sum())
 
 
 @dataclass
@@ -271,14 +279,13 @@ def _returned(flags: pa.Table, kind: int, d: Distinct, bucket_number: dict[int,
 def _opened(b: Block, opened: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Windows of the opened entries: entry number, start (chunk place), hash."""
     numbers, starts, hashes = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)], [np.zeros(0, U)]
-    for i, (_, prefix, e) in enumerate(b.chunks()):
-        own = np.flatnonzero(opened[b.starts[i] : b.starts[i + 1]])
-        if len(own):
-            size = e.last[own] - e.first[own] + 1
-            s = np.repeat(e.first[own] - np.cumsum(size) + size, size) + np.arange(size.sum())
-            numbers.append(np.repeat(own + b.starts[i], size))
-            starts.append(s)
-            hashes.append(prefix.of(s, s + b.p.width))
+    for i, u in enumerate(b.units()):
+        number, at = b.windows(i, opened)
+        if len(at):
+            prefix = tx.Prefix(u.values)
+            numbers.append(number)
+            starts.append(at)
+            hashes.append(prefix.of(at, at + b.p.width))
     return np.concatenate(numbers), np.concatenate(starts), np.concatenate(hashes)
 
 
@@ -316,6 +323,7 @@ def marked_repeats(
         return _rows(key[0].as_py(), bucket_labels, parts())
 
     def dictionary(key: tuple[pa.Scalar, ...], table: pa.Table) -> pa.Table:
+        tx.relax()
         rows = sorted(zip(table.column("block").to_pylist(), table.column("payload").to_pylist(), strict=True), key=lambda r: at.of(r[0]))
         both = [np.frombuffer(x, dtype=U).reshape(2, -1) for _, x in rows]
         core, context = (np.concatenate([x[j] for x in both]) for j in (0, 1))
@@ -363,6 +371,7 @@ def marked_repeats(
         return _rows(key[0].as_py(), bucket_labels, (_marked(value[own], d.many[own]).tobytes() for own in (d.deal[d.at[i] : d.at[i + 1]] for i in range(at.buckets))))
 
     def window_order(key: tuple[pa.Scalar, ...], table: pa.Table) -> pa.Table:
+        tx.relax()
         rows = sorted(zip(table.column("block").to_pylist(), table.column("payload").to_pylist(), strict=True), key=lambda r: at.of(r[0]))
         each = [np.frombuffer(x, dtype=U) for _, x in rows]
         h = np.concatenate(each)
@@ -380,15 +389,14 @@ def marked_repeats(
     def mark(key, table: pa.Table, flags: pa.Table) -> pa.Table | None:
         if not table.num_rows:
             return None
+        tx.relax()
         b, marked, number, start, h, d = state(key, table, flags)
         (repeated,) = _returned(flags, 2, d, bucket_number, 1)
         again = repeated[d.number] | (d.many[d.number] if every else ~d.first)
         number, start = number[again], start[again]
         out = []
-        for i, ((lo, hi), (u, _, e)) in enumerate(zip(b.ranges, b.chunks(), strict=True)):
-            own = np.flatnonzero(marked[b.starts[i] : b.starts[i + 1]])
-            size = e.last[own] - e.first[own] + 1
-            whole = np.repeat(e.first[own] - np.cumsum(size) + size, size) + np.arange(size.sum())
+        for i, ((lo, hi), u) in enumerate(zip(b.ranges, b.units(), strict=True)):
+            _, whole = b.windows(i, marked)
             single = start[(number >= b.starts[i]) & (number < b.starts[i + 1])]
             out.append(finish(b.ids[lo:hi], b.texts[lo:hi], u, np.unique(np.concatenate([whole, single]))))
         return pa.Table.from_batches(out)
