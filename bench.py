@@ -17,7 +17,7 @@ from depmine.queries import QUERIES  # noqa: E402
 from depmine.sources.views import relation  # noqa: E402
 from depmine.workloads import METHODS  # noqa: E402
 
-TABLES = ("part", "orders", "events", "cust_geo", "order_geo")
+TABLES = ("part", "orders", "events", "cust_geo")
 SINGLE = ("cube_pairs_lineitem7", "partition_stats_lineitem", "encode_lineitem", "repairs_dirty")
 
 
@@ -42,16 +42,16 @@ def main() -> None:
         for e in ("0.01", "0.05"):
             for method in ("separate-and-conquer", "level-wise"):
                 session.forget()
-                _, r = METHODS[method](session, MineSpec.of(e, time_limit=120))
+                _, r = METHODS[method](session, MineSpec.of(e, time_limit=60))
                 key = f"{method.replace(' ', '_')}_{t}_{e}"
                 times[key] = round(r.seconds, 2)
                 measures[key] = {"deps": r.n_deps, "calculations": r.calculations, "estimates": r.estimates, "jobs": r.spark_jobs, "complete": r.complete, "phases": {k: round(v, 2) for k, v in r.phases.items()}}
         session.close()
     session = Session(relation(spark, sf_dir, "lineitem8"))
     times["encode_lineitem8"] = round(session.encode_seconds, 2)
-    for k in (0, 10, 1000, 10_000):
+    for k in (0, 1000, 10_000):
         session.forget()
-        _, r = session.mine(MineSpec.of("0.01", sample_size=k, time_limit=150))
+        _, r = session.mine(MineSpec.of("0.01", sample_size=k, time_limit=90))
         times[f"mine_lineitem8_sample_{k}"] = round(r.seconds, 2)
         measures[f"mine_lineitem8_sample_{k}"] = {"deps": r.n_deps, "calculations": r.calculations, "bound": r.calc_lower_bound, "jobs": r.spark_jobs, "complete": r.complete}
     session.close()
