@@ -7,6 +7,7 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from depmine.attrset import bits
 
@@ -21,14 +22,14 @@ def mask_names(columns: list[str]):
     return named
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(T.LongType())
 def agreeing_pairs(values: pd.Series) -> int:
     """Ordered pairs of equal values of one group: for small groups; the native form aggregates twice."""
     n = values.value_counts(dropna=False)
     return int((n * (n - 1)).sum())
 
 
-@F.udtf(returnType="part: long")
+@F.udtf(returnType=T.StructType([T.StructField("part", T.LongType())]))
 class Subsets:
     """All proper non-empty subsets of a mask of at most 16 attributes."""
 
