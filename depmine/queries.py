@@ -6,7 +6,7 @@ import tempfile
 from collections.abc import Callable
 from itertools import combinations
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from depmine import operators, sources
@@ -398,23 +398,27 @@ def op(name: str, sql: str | None, table: str, *columns: str):
     return add
 
 
-N = F.count(F.lit(1)).alias("n")
+
+def rows_n() -> Column:
+    return F.count(F.lit(1)).alias("n")
+
+
 
 op("scan", "SELECT n_nationkey, n_name FROM nation", "nation", "n_nationkey", "n_name")(lambda d: d)
 op("projection", "SELECT o_orderkey, CAST(year(o_orderdate) AS BIGINT) AS y FROM orders", "orders")(lambda d: d.select("o_orderkey", F.year("o_orderdate").cast("long").alias("y")))
 op("filter", "SELECT l_orderkey, l_linenumber FROM lineitem WHERE l_quantity BETWEEN 10 AND 20 AND l_returnflag IN ('A', 'R')", "lineitem")(lambda d: d.where(F.col("l_quantity").between(10, 20) & F.col("l_returnflag").isin("A", "R")).select("l_orderkey", "l_linenumber"))
 op("like", "SELECT c_custkey FROM customer WHERE c_mktsegment LIKE 'B%' AND c_name IS NOT NULL", "customer")(lambda d: d.where(F.col("c_mktsegment").like("B%") & F.col("c_name").isNotNull()).select("c_custkey"))
-op("null_safe", "SELECT count(*) AS n FROM nation WHERE nullif(n_regionkey, 1) IS NOT DISTINCT FROM NULL", "nation")(lambda d: d.where(F.nullif(F.col("n_regionkey"), F.lit(1)).eqNullSafe(F.lit(None))).agg(N))
-op("hash_agg", "SELECT l_returnflag, l_linestatus, count(*) AS n FROM lineitem GROUP BY ALL", "lineitem")(lambda d: d.groupBy("l_returnflag", "l_linestatus").agg(N))
+op("null_safe", "SELECT count(*) AS n FROM nation WHERE nullif(n_regionkey, 1) IS NOT DISTINCT FROM NULL", "nation")(lambda d: d.where(F.nullif(F.col("n_regionkey"), F.lit(1)).eqNullSafe(F.lit(None))).agg(rows_n()))
+op("hash_agg", "SELECT l_returnflag, l_linestatus, count(*) AS n FROM lineitem GROUP BY ALL", "lineitem")(lambda d: d.groupBy("l_returnflag", "l_linestatus").agg(rows_n()))
 op("distinct_counts", "SELECT count(DISTINCT p_brand) AS brands, count(DISTINCT p_type) AS types FROM part", "part")(lambda d: d.agg(F.countDistinct("p_brand").alias("brands"), F.countDistinct("p_type").alias("types")))
 op("approx_distinct", None, "lineitem")(lambda d: d.agg(F.approx_count_distinct("l_partkey", 0.02).alias("parts")))
-op("cube", "SELECT l_returnflag, l_linestatus, CAST(GROUPING(l_returnflag) * 2 + GROUPING(l_linestatus) AS BIGINT) AS gid, count(*) AS n FROM lineitem GROUP BY CUBE (l_returnflag, l_linestatus)", "lineitem")(lambda d: d.cube("l_returnflag", "l_linestatus").agg(F.grouping_id().alias("gid"), N))
-op("rollup", "SELECT o_orderstatus, o_orderpriority, count(*) AS n FROM orders GROUP BY ROLLUP (o_orderstatus, o_orderpriority)", "orders")(lambda d: d.rollup("o_orderstatus", "o_orderpriority").agg(N))
-op("two_level", "SELECT c_nationkey, count(*) AS segments, CAST(sum(n) AS BIGINT) AS n FROM (SELECT c_nationkey, c_mktsegment, count(*) AS n FROM customer GROUP BY ALL) GROUP BY ALL", "customer")(lambda d: d.groupBy("c_nationkey", "c_mktsegment").agg(N).groupBy("c_nationkey").agg(F.count(F.lit(1)).alias("segments"), F.sum("n").alias("n")))
-op("having", "SELECT o_custkey, count(*) AS n FROM orders GROUP BY ALL HAVING count(*) > 10", "orders")(lambda d: d.groupBy("o_custkey").agg(N).where("n > 10"))
+op("cube", "SELECT l_returnflag, l_linestatus, CAST(GROUPING(l_returnflag) * 2 + GROUPING(l_linestatus) AS BIGINT) AS gid, count(*) AS n FROM lineitem GROUP BY CUBE (l_returnflag, l_linestatus)", "lineitem")(lambda d: d.cube("l_returnflag", "l_linestatus").agg(F.grouping_id().alias("gid"), rows_n()))
+op("rollup", "SELECT o_orderstatus, o_orderpriority, count(*) AS n FROM orders GROUP BY ROLLUP (o_orderstatus, o_orderpriority)", "orders")(lambda d: d.rollup("o_orderstatus", "o_orderpriority").agg(rows_n()))
+op("two_level", "SELECT c_nationkey, count(*) AS segments, CAST(sum(n) AS BIGINT) AS n FROM (SELECT c_nationkey, c_mktsegment, count(*) AS n FROM customer GROUP BY ALL) GROUP BY ALL", "customer")(lambda d: d.groupBy("c_nationkey", "c_mktsegment").agg(rows_n()).groupBy("c_nationkey").agg(F.count(F.lit(1)).alias("segments"), F.sum("n").alias("n")))
+op("having", "SELECT o_custkey, count(*) AS n FROM orders GROUP BY ALL HAVING count(*) > 10", "orders")(lambda d: d.groupBy("o_custkey").agg(rows_n()).where("n > 10"))
 op("conditional_sum", "SELECT count(*) FILTER (WHERE l_tax > 0.04) AS high, CAST(sum(CASE WHEN l_discount = 0 THEN 1 ELSE 0 END) AS BIGINT) AS full_price FROM lineitem", "lineitem")(lambda d: d.agg(F.count_if(F.col("l_tax") > 0.04).alias("high"), F.sum(F.when(F.col("l_discount") == 0, 1).otherwise(0)).alias("full_price")))
 op("decimal_sum", "SELECT CAST(sum(CAST(l_partkey AS HUGEINT) * l_partkey) AS BIGINT) AS s FROM lineitem", "lineitem")(lambda d: d.agg(F.sum((F.col("l_partkey").cast("decimal(19,0)") * F.col("l_partkey").cast("decimal(19,0)")).cast("decimal(38,0)")).cast("long").alias("s")))
-op("pivot", "SELECT user_id, count(*) FILTER (WHERE event_type = 'click') AS click, count(*) FILTER (WHERE event_type = 'view') AS view FROM events WHERE event_type IN ('click', 'view') GROUP BY user_id", "events")(lambda d: d.where(F.col("event_type").isin("click", "view")).groupBy("user_id").pivot("event_type", ["click", "view"]).agg(N).na.fill(0))
+op("pivot", "SELECT user_id, count(*) FILTER (WHERE event_type = 'click') AS click, count(*) FILTER (WHERE event_type = 'view') AS view FROM events WHERE event_type IN ('click', 'view') GROUP BY user_id", "events")(lambda d: d.where(F.col("event_type").isin("click", "view")).groupBy("user_id").pivot("event_type", ["click", "view"]).agg(rows_n()).na.fill(0))
 op("max_by", "SELECT n_regionkey, max_by(n_name, n_nationkey) AS last FROM nation GROUP BY ALL", "nation")(lambda d: d.groupBy("n_regionkey").agg(F.max_by("n_name", "n_nationkey").alias("last")))
 _BY_CUST = "OVER (PARTITION BY o_custkey ORDER BY o_totalprice DESC, o_orderkey)"
 op("ranking", f"SELECT o_orderkey, CAST(row_number() {_BY_CUST} AS BIGINT) AS rn, CAST(dense_rank() {_BY_CUST} AS BIGINT) AS dr, CAST(ntile(3) {_BY_CUST} AS BIGINT) AS t FROM orders", "orders")(lambda d: d.select("o_orderkey", *(f.over(Window.partitionBy("o_custkey").orderBy(F.desc("o_totalprice"), "o_orderkey")).cast("long").alias(a) for f, a in ((F.row_number(), "rn"), (F.dense_rank(), "dr"), (F.ntile(3), "t")))))
@@ -432,7 +436,7 @@ op("dates", "SELECT o_orderkey, date_trunc('month', o_orderdate) AS m, CAST(mont
 op("math", "SELECT p_partkey, round(ln(p_retailprice), 6) AS l, round(sqrt(p_size), 6) AS r, sign(p_size - 25) AS s FROM part", "part")(lambda d: d.select("p_partkey", F.round(F.ln("p_retailprice"), 6).alias("l"), F.round(F.sqrt("p_size"), 6).alias("r"), F.signum(F.col("p_size") - 25).cast("int").alias("s")))
 op("bits", "SELECT p_partkey, CAST(p_partkey & 12 AS BIGINT) AS a, CAST(p_partkey | 3 AS BIGINT) AS o, CAST(bit_count(p_partkey) AS BIGINT) AS c FROM part", "part")(lambda d: d.select("p_partkey", F.col("p_partkey").bitwiseAND(F.lit(12)).alias("a"), F.col("p_partkey").bitwiseOR(F.lit(3)).alias("o"), F.bit_count("p_partkey").cast("long").alias("c")))
 op("arrays", "SELECT n_nationkey, array_to_string(list_sort([n_name, 'x', CAST(n_regionkey AS VARCHAR)]), ',') AS s, list_contains([1, 2], n_regionkey) AS has FROM nation", "nation")(lambda d: d.select("n_nationkey", F.array_join(F.array_sort(F.array(F.col("n_name"), F.lit("x"), F.col("n_regionkey").cast("string"))), ",").alias("s"), F.array_contains(F.array(F.lit(1), F.lit(2)), F.col("n_regionkey")).alias("has")))
-op("explode", "SELECT vec_id, CAST(count(*) AS BIGINT) AS n FROM (SELECT vec_id, unnest(embedding) AS x FROM embeddings) GROUP BY ALL", "embeddings")(lambda d: d.select("vec_id", F.explode("embedding").alias("x")).groupBy("vec_id").agg(N))
+op("explode", "SELECT vec_id, CAST(count(*) AS BIGINT) AS n FROM (SELECT vec_id, unnest(embedding) AS x FROM embeddings) GROUP BY ALL", "embeddings")(lambda d: d.select("vec_id", F.explode("embedding").alias("x")).groupBy("vec_id").agg(rows_n()))
 op("maps", "SELECT r_regionkey, r_name AS v FROM region", "region")(lambda d: d.select("r_regionkey", F.create_map("r_regionkey", "r_name").alias("m")).select("r_regionkey", F.explode(F.map_entries("m")).alias("e")).select("r_regionkey", F.col("e.value").alias("v")))
 op("conditional", "SELECT c_custkey, CASE WHEN c_acctbal < 0 THEN 'debt' ELSE coalesce(nullif(c_mktsegment, 'BUILDING'), 'none') END AS k, greatest(c_nationkey, 10) AS g FROM customer", "customer")(lambda d: d.select("c_custkey", F.when(F.col("c_acctbal") < 0, "debt").otherwise(F.coalesce(F.nullif(F.col("c_mktsegment"), F.lit("BUILDING")), F.lit("none"))).alias("k"), F.greatest("c_nationkey", F.lit(10)).alias("g")))
 op("hash", "SELECT n_nationkey, sha256(n_name) AS s FROM nation", "nation")(lambda d: d.select("n_nationkey", F.sha2("n_name", 256).alias("s")))
@@ -460,7 +464,7 @@ two("broadcast_join", "SELECT c_custkey, n_name FROM customer JOIN nation ON c_n
 two("left_semi", "SELECT c_custkey FROM customer WHERE c_custkey IN (SELECT o_custkey FROM orders)", "customer", "orders")(lambda c, o: c.join(o, c.c_custkey == o.o_custkey, "left_semi").select("c_custkey"))
 two("left_anti", "SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders)", "customer", "orders")(lambda c, o: c.join(o, c.c_custkey == o.o_custkey, "left_anti").select("c_custkey"))
 two("full_outer", "SELECT n_nationkey, s_suppkey FROM nation FULL JOIN supplier ON n_nationkey = s_nationkey", "nation", "supplier")(lambda n, s: n.join(s, n.n_nationkey == s.s_nationkey, "full_outer").select("n_nationkey", "s_suppkey"))
-two("theta_join", "SELECT count(*) AS n FROM nation a JOIN nation b ON a.n_nationkey < b.n_nationkey", "nation", "nation")(lambda a, b: a.select(F.col("n_nationkey").alias("x")).join(b.select(F.col("n_nationkey").alias("y")), F.col("x") < F.col("y")).agg(N))
+two("theta_join", "SELECT count(*) AS n FROM nation a JOIN nation b ON a.n_nationkey < b.n_nationkey", "nation", "nation")(lambda a, b: a.select(F.col("n_nationkey").alias("x")).join(b.select(F.col("n_nationkey").alias("y")), F.col("x") < F.col("y")).agg(rows_n()))
 two("group_self_join", "SELECT a.n_nationkey AS x, b.n_nationkey AS y FROM nation a JOIN nation b ON a.n_regionkey = b.n_regionkey AND a.n_nationkey < b.n_nationkey", "nation", "nation")(lambda a, b: a.select("n_regionkey", F.col("n_nationkey").alias("x")).join(b.select("n_regionkey", F.col("n_nationkey").alias("y")), "n_regionkey").where("x < y").select("x", "y"))
 two("cross", "SELECT a.r_regionkey AS x, b.r_regionkey AS y FROM region a, region b", "region", "region")(lambda a, b: a.select(F.col("r_regionkey").alias("x")).crossJoin(b.select(F.col("r_regionkey").alias("y"))))
 two("as_of", "SELECT a.event_id, max(b.ts) AS last FROM events a LEFT JOIN events b ON a.user_id = b.user_id AND b.event_type = 'purchase' AND b.ts <= a.ts GROUP BY a.event_id", "events", "events")(lambda a, b: operators.as_of_join(a.select("event_id", "user_id", "ts"), b.where("event_type = 'purchase'").select("user_id", F.col("ts").alias("rt")), ["user_id"], "ts", "rt", ["rt"]).select("event_id", F.col("asof_rt").alias("last")))
