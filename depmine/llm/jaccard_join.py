@@ -2,17 +2,21 @@
 
 A document is the set of its shingles.  All sets are ordered by one global
 order, rarest shingle first, by counts over all documents in a table of fixed
-size (so the order is an estimate, but the same for every document).  If two
-sets have a Jaccard similarity of ``num/den`` or more, then for every l their
-prefixes of ``n - ceil(n * num / den) + l`` shingles share at least l shingles.
-Each document takes the smallest l whose estimated number of candidates is
-within a limit that grows with l; a pair has to share as many prefix shingles
-as the smaller l of the two before it is verified.
+size (so the order is an estimate, but the same for every document).  Two sets of n1
+and n2 shingles with a Jaccard similarity of ``num/den`` or more have an overlap
+of o = ceil(num * (n1 + n2) / (num + den)) at least, so for every l their first
+n1 - o + l and n2 - o + l shingles share l or more.  A document's prefix has to
+serve for its smallest possible partner; each prefix shingle carries the size of
+the largest partner that it can still count for, so a shingle late in the prefix
+meets much smaller sets only.  Each document lengthens its prefix, by the l that
+its size allows and its estimated number of candidates asks for; a pair has to
+share as many counting shingles as the smaller l of the two before it is
+verified.
 
 Identical sets are one node.  Prefix shingles are dealt to buckets in packed
-form; those that only one set has end there.  Groups of a few sets give their
-pairs at once.  Larger groups - copies by the thousand - give linear numbers of
-pairs (to a leader and along the sizes) in rounds: verified links merge sets
+form; those that only one set has end there.  Groups of at most FEW sets give
+their pairs at once.  Larger groups - copies by the thousand - give linear
+numbers of pairs (to a leader) in rounds: verified links merge sets
 into components, and only groups that still span several components go on.
 Pairs across components that are left after ``rounds`` rounds are all verified,
 so no link between components is missed; links within a component are not
@@ -29,7 +33,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from depmine.llm import text as tx
@@ -71,6 +75,14 @@ INFO = "doc_id long, n_shingles long, key long, slice int, counts binary"
 SLICES = 64
 
 
+def _slices(batches: Iterator[pa.RecordBatch], rows: int = 512) -> Iterator[list[bytes]]:
+    """The texts of batches, some at a time: a batch may be many megabytes."""
+    for batch in batches:
+        column = batch.column("text")
+        for at in range(0, len(column), rows):
+            yield column.slice(at, rows).to_pylist()
+
+
 def census(docs: DataFrame, size: int) -> DataFrame:
     """doc_id, n_shingles, key of every document; and each task's counts of shingles in the counter table, in slices."""
 
@@ -86,6 +98,7 @@ def census(docs: DataFrame, size: int) -> DataFrame:
                 counts += np.bincount((h >> U(64 - BITS)).astype(np.int64), minlength=1 << BITS)
             none = [None] * len(texts)
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n), pa.array(keys), pa.array(none, pa.int32()), pa.array(none, pa.binary())], names=names)
+        tx.relax()
         none = [None] * SLICES
         parts = [c.astype(np.uint32).tobytes() for c in np.split(counts, SLICES)]
         yield pa.RecordBatch.from_arrays([pa.array(none, pa.int64()), pa.array(none, pa.int64()), pa.array(none, pa.int64()), pa.array(range(SLICES), pa.int32()), pa.array(parts, pa.binary())], names=names)
@@ -110,8 +123,8 @@ def counter_table(info: DataFrame) -> np.ndarray:
     return out.ravel()
 
 
-def prefixes(h: np.ndarray, first: np.ndarray, counts: np.ndarray, num: int, den: int, limit: float, most: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Prefix shingles of all sets, the set of each, and l of each set."""
+def prefixes(h: np.ndarray, first: np.ndarray, counts: np.ndarray, num: int, den: int, limit: float, most: int) -> tuple[np.ndarray, ...]:
+    """Prefix shingles of all sets; of each the set and the largest partner it counts for; l of each set."""
     n = np.diff(first)
     doc = np.repeat(np.arange(len(n)), n)
     often = counts[(h >> U(64 - BITS)).astype(np.int64)]
@@ -121,20 +134,23 @@ def prefixes(h: np.ndarray, first: np.ndarray, counts: np.ndarray, num: int, den
     candidates = np.zeros(len(h) + 1)
     np.cumsum(np.maximum(often - 2 * noise, 0), out=candidates[1:])
     overlap = -(-n * num // den)
-    ell = np.ones(len(n), dtype=np.int64)
+    ell = np.maximum(1, np.minimum(1 + n // 64, 3))
     for step in range(1, most):
         reach = np.minimum(n - overlap + step, n)
         cost = candidates[first[:-1] + reach] - candidates[first[:-1]]
-        ell = np.where((ell == step) & (cost > limit * 4 ** (step - 1)) & (step < overlap), step + 1, ell)
-    length = np.where(n > 0, np.minimum(n - overlap + ell, n), 0)
-    take = np.arange(len(h)) - np.repeat(first[:-1], n) < np.repeat(length, n)
-    return h[take], doc[take], ell
+        ell = np.where((ell == step) & (cost > limit * 4 ** (step - 1)), step + 1, ell)
+    ell = np.minimum(ell, np.maximum(overlap, 1))
+    at = np.arange(len(h)) - np.repeat(first[:-1], n) + 1
+    # the pair's overlap may be n - at + l at most: num * (n + partner) <= (num + den) * (n - at + l)
+    partner = ((num + den) * (n[doc] - at + ell[doc]) - num * n[doc]) // num
+    take = partner * den >= num * n[doc]
+    return h[take], doc[take], partner[take], ell
 
 
-def _pack(bucket: np.ndarray, h: np.ndarray, key: np.ndarray, size: np.ndarray, ell: np.ndarray, labels: list[int]) -> pa.RecordBatch:
-    """Items by bucket; in each the sets with their counts, then the shingles."""
+def _pack(bucket: np.ndarray, h: np.ndarray, key: np.ndarray, size: np.ndarray, ell: np.ndarray, partner: np.ndarray, labels: list[int]) -> pa.RecordBatch:
+    """Items by bucket; in each the sets with their counts, then the shingles and partner sizes."""
     order = np.lexsort((key, bucket))
-    bucket, h, key, size, ell = (x[order] for x in (bucket, h, key, size, ell))
+    bucket, h, key, size, ell, partner = (x[order] for x in (bucket, h, key, size, ell, partner))
     at = np.searchsorted(bucket, np.arange(len(labels) + 1))
     out = []
     for i, label in enumerate(labels):
@@ -143,7 +159,7 @@ def _pack(bucket: np.ndarray, h: np.ndarray, key: np.ndarray, size: np.ndarray,
             k = key[a:b]
             new = np.flatnonzero(np.concatenate(([True], k[1:] != k[:-1])))
             count = np.diff(np.append(new, b - a)).astype(np.uint32)
-            out.append((label, b"".join([np.uint32(len(new)).tobytes(), k[new].tobytes(), size[a:b][new].astype(np.uint32).tobytes(), ell[a:b][new].astype(np.uint8).tobytes(), count.tobytes(), h[a:b].tobytes()])))
+            out.append((label, b"".join([np.uint32(len(new)).tobytes(), k[new].tobytes(), size[a:b][new].astype(np.uint32).tobytes(), ell[a:b][new].astype(np.uint8).tobytes(), count.tobytes(), h[a:b].tobytes(), partner[a:b].astype(np.uint32).tobytes()])))
     return pa.RecordBatch.from_arrays([pa.array([x[0] for x in out], pa.int32()), pa.array([x[1] for x in out], pa.binary())], names=["bucket", "items"])
 
 
@@ -156,39 +172,51 @@ def _unpack(raw: bytes) -> tuple[np.ndarray, ...]:
         at += n * np.dtype(kind).itemsize
     key, size, ell, count = parts
     number = np.repeat(np.arange(n), count)
-    return key[number], size[number].astype(np.int64), ell[number], np.frombuffer(raw, U, len(number), at)
+    h = np.frombuffer(raw, U, len(number), at)
+    partner = np.frombuffer(raw, np.uint32, len(number), at + 8 * len(number))
+    return key[number], size[number].astype(np.int64), ell[number].astype(np.int64), h, partner.astype(np.int64)
 
 
 CANDIDATES = "a long, b long, shared int, needed int, members binary"
-FEW = 6
+FEW = 8
 
 
 def _groups(raws: list[bytes]) -> tuple[np.ndarray, ...]:
+    """Sets that share a shingle and can be partners of some other: key, size, l, largest partner; group beginnings and sizes."""
     parts = [_unpack(r) for r in raws]
-    key, size, ell, h = (np.concatenate([p[j] for p in parts]) for j in range(4))
+    key, size, ell, h, partner = (np.concatenate([p[j] for p in parts]) for j in range(5))
     order = np.lexsort((key, size, h))
-    key, size, ell, h = key[order], size[order], ell[order], h[order]
+    key, size, ell, h, partner = (x[order] for x in (key, size, ell, h, partner))
     new = np.ones(len(h), dtype=bool)
     new[1:] = (h[1:] != h[:-1]) | (key[1:] != key[:-1])
-    key, size, ell, h = key[new], size[new], ell[new], h[new]
-    at = np.flatnonzero(np.concatenate(([True], h[1:] != h[:-1])))
-    return key, size, ell, at, np.diff(np.append(at, len(h)))
-
-
-def _pair_rows(a: np.ndarray, b: np.ndarray, needed: np.ndarray) -> tuple[np.ndarray, ...]:
-    """Distinct pairs a < b with the number of times that they occur."""
+    while True:
+        key, size, ell, h, partner = (x[new] for x in (key, size, ell, h, partner))
+        at = np.flatnonzero(np.concatenate(([True], h[1:] != h[:-1]))) if len(h) else np.zeros(0, np.int64)
+        m = np.diff(np.append(at, len(h)))
+        # the smallest of a group is its first; the largest partner of any bounds the sizes
+        new = (partner >= np.repeat(size[at], m)) & (size <= np.repeat(np.maximum.reduceat(partner, at), m)) & np.repeat(m > 1, m) if len(h) else np.zeros(0, bool)
+        if new.all():
+            return key, size, ell, partner, at, m
+
+
+def _pair_rows(a: np.ndarray, b: np.ndarray, need: np.ndarray, times: np.ndarray) -> tuple[np.ndarray, ...]:
+    """Distinct pairs a < b, what they need, and how often they occur."""
     low, high = np.minimum(a, b), np.maximum(a, b)
     order = np.lexsort((high, low))
-    low, high, needed = low[order], high[order], needed[order]
+    low, high, need, times = low[order], high[order], need[order], times[order]
     new = np.flatnonzero(np.concatenate(([True], (low[1:] != low[:-1]) | (high[1:] != high[:-1])))) if len(low) else np.zeros(0, np.int64)
-    return low[new], high[new], np.diff(np.append(new, len(low))), needed[new]
+    return low[new], high[new], need[new], np.add.reduceat(times, new) if len(new) else times[:0]
 
 
-def candidates(docs: DataFrame, counts: np.ndarray, size: int, num: int, den: int, limit: float = 64.0, most: int = 4, flush: int = 1 << 20) -> DataFrame:
-    """Pairs of sets in small groups with the number of prefix shingles they share there; members of larger groups."""
+def candidates(docs: DataFrame, counts: np.ndarray, size: int, num: int, den: int, limit: float = 64.0, most: int = 4, flush: int = 1 << 18) -> DataFrame:
+    """Pairs of sets in small groups with the number of prefix shingles they share there; members of larger groups, and with ``needed`` 0 how often a set (a) has a leader (b) there.
+
+    A larger group's leader is the member with room for the largest partners: its own rare shingles are fewest, so it lies in the middle.
+    """
     spark = docs.sparkSession
     n = partitions(spark)
-    labels = even_labels(spark, n, n)
+    labels = even_labels(spark, 2 * n, n)
+    few_sets = FEW
     sent = spark.sparkContext.broadcast(counts)
 
     def deal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -197,11 +225,10 @@ def candidates(docs: DataFrame, counts: np.ndarray, size: int, num: int, den: in
         total = 0
 
         def packed() -> pa.RecordBatch:
-            h, key, sizes, ell = (np.concatenate([x[j] for x in held]) for j in range(4))
-            return _pack((h % U(len(labels))).astype(np.int64), h, key, sizes, ell, labels)
+            h, key, sizes, ell, partner = (np.concatenate([x[j] for x in held]) for j in range(5))
+            return _pack((h % U(len(labels))).astype(np.int64), h, key, sizes, ell, partner, labels)
 
-        for batch in batches:
-            texts = batch.column("text").to_pylist()
+        for texts in _slices(batches):
             for a, b in tx.chunks(texts):
                 h, first = shingle_sets(texts[a:b], size)
                 keys, n_of = set_keys(h, first), np.diff(first)
@@ -209,40 +236,53 @@ def candidates(docs: DataFrame, counts: np.ndarray, size: int, num: int, den: in
                 fresh[np.unique(keys, return_index=True)[1]] = True
                 fresh &= ~np.isin(keys, seen)
                 seen = np.concatenate((seen, keys[fresh]))
-                p, owner, ell = prefixes(h, first, sent.value, num, den, limit, most)
+                p, owner, partner, ell = prefixes(h, first, sent.value, num, den, limit, most)
                 keep = fresh[owner]
-                p, owner = p[keep], owner[keep]
-                held.append((p, keys[owner], n_of[owner], ell[owner]))
+                p, owner, partner = p[keep], owner[keep], partner[keep]
+                held.append((p, keys[owner], n_of[owner], ell[owner], partner))
                 total += len(p)
                 if total >= flush:
                     yield packed()
                     held, seen, total = [], np.zeros(0, np.int64), 0
+                    tx.relax()
         if total:
             yield packed()
+        held = []
+        tx.relax()
 
     def meet(key: tuple[pa.Scalar, ...], table: pa.Table) -> pa.Table:
-        k, size_, ell, at, m = _groups(table.column("items").to_pylist())
-        a, b, need = [], [], []
-        for width in range(2, FEW + 1):
-            for g in (at[m == width],):
-                for i in range(width):
-                    for j in range(i + 1, width):
-                        ok = size_[g + i] * den >= size_[g + j] * num
-                        a.append(k[g + i][ok])
-                        b.append(k[g + j][ok])
-                        need.append(np.minimum(ell[g + i], ell[g + j])[ok])
-        low, high, shared, needed = _pair_rows(np.concatenate(a), np.concatenate(b), np.concatenate(need))
+        k, size_, ell, partner, at, m = _groups(table.column("items").to_pylist())
+        tx.relax()
+        none_yet = np.zeros(0, np.int64)
+        low, high, shared, need = none_yet, none_yet, none_yet, none_yet
+        for width in np.unique(m[(m > 1) & (m <= few_sets)]).tolist():
+            i, j = np.triu_indices(width, 1)
+            g = at[m == width]
+            for c in range(0, len(g), 1 + 500_000 // len(i)):
+                x, y = (g[c : c + 1 + 500_000 // len(i), None] + i).ravel(), (g[c : c + 1 + 500_000 // len(i), None] + j).ravel()
+                ok = (size_[x] <= partner[y]) & (size_[y] <= partner[x])
+                x, y = x[ok], y[ok]
+                few = _pair_rows(k[x], k[y], np.minimum(ell[x], ell[y]), np.ones(len(x), np.int64))
+                low, high, need, shared = _pair_rows(*(np.concatenate(z) for z in zip((low, high, need, shared), few, strict=True)))
         big: dict[bytes, int] = {}
-        for s, width in zip(at[m > FEW].tolist(), m[m > FEW].tolist(), strict=True):
-            raw = k[s : s + width].tobytes() + size_[s : s + width].tobytes() + ell[s : s + width].astype(np.int64).tobytes()
+        follower, leader = [none_yet], [none_yet]
+        for s, width in zip(at[m > few_sets].tolist(), m[m > few_sets].tolist(), strict=True):
+            raw = k[s : s + width].tobytes() + size_[s : s + width].tobytes() + ell[s : s + width].tobytes() + partner[s : s + width].tobytes()
             big[raw] = big.get(raw, 0) + 1
+            top = s + int((partner[s : s + width] / size_[s : s + width]).argmax())
+            ok = s + np.flatnonzero((size_[s : s + width] <= partner[top]) & (size_[top] <= partner[s : s + width]) & (k[s : s + width] != k[top]))
+            follower.append(k[ok])
+            leader.append(np.full(len(ok), k[top]))
+        star, votes = np.unique(np.stack([np.concatenate(follower), np.concatenate(leader)]), axis=1, return_counts=True)
+        low, high = np.concatenate((low, star[0])), np.concatenate((high, star[1]))
+        shared, need = np.concatenate((shared, votes)), np.concatenate((need, np.zeros(len(votes), np.int64)))
         none = [None] * len(big)
         return pa.table(
             {
                 "a": pa.concat_arrays([pa.array(low), pa.array(none, pa.int64())]),
                 "b": pa.concat_arrays([pa.array(high), pa.array(none, pa.int64())]),
                 "shared": pa.concat_arrays([pa.array(shared.astype(np.int32)), pa.array(list(big.values()), pa.int32())]),
-                "needed": pa.concat_arrays([pa.array(needed.astype(np.int32)), pa.array(none, pa.int32())]),
+                "needed": pa.concat_arrays([pa.array(need.astype(np.int32)), pa.array(none, pa.int32())]),
                 "members": pa.concat_arrays([pa.nulls(len(low), pa.binary()), pa.array(list(big), pa.binary())]),
             }
         )
@@ -251,58 +291,86 @@ def candidates(docs: DataFrame, counts: np.ndarray, size: int, num: int, den: in
 
 
 def _lists(groups: DataFrame) -> DataFrame:
-    """id of the group, shared, and one row for each member: key, n, ell."""
+    """id of the group, shared, and one row for each member: key, n, ell, partner."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for raw, shared in zip(batch.column("members").to_pylist(), batch.column("shared").to_pylist(), strict=True):
-                x = np.frombuffer(raw, np.int64).reshape(3, -1)
-                code = int(tx.mix(np.array([np.bitwise_xor.reduce(tx.mix(x[0].astype(U) + tx._C1)) + U(shared)], dtype=U))[0] >> U(1))
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(x.shape[1], code)), pa.array(np.full(x.shape[1], shared, np.int32)), *(pa.array(r) for r in x)], names=["id", "shared", "key", "n", "ell"])
+                x = np.frombuffer(raw, np.int64).reshape(4, -1)
+                code = int(tx.mix(np.array([np.bitwise_xor.reduce(tx.mix(x[0].astype(U) + tx.mix(x[3].astype(U)))) + U(shared)], dtype=U))[0] >> U(1))
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(x.shape[1], code)), pa.array(np.full(x.shape[1], shared, np.int32)), *(pa.array(r) for r in x)], names=["id", "shared", "key", "n", "ell", "partner"])
 
-    return groups.select("members", "shared").mapInArrow(run, "id long, shared int, key long, n long, ell long")
+    return groups.select("members", "shared").mapInArrow(run, "id long, shared int, key long, n long, ell long, partner long")
 
 
-def _star_pairs(lists: DataFrame, turn: int, num: int, den: int) -> DataFrame:
-    """Pairs of each group's member with a leader of the group that changes with ``turn``: distinct a < b."""
-    order = F.xxhash64(F.lit(turn), F.col("key"))
-    leaders = lists.groupBy("id").agg(F.min_by(F.struct("key", "n", "label"), order).alias("l"))
-    rows = lists.join(leaders, "id").where((F.col("label") != F.col("l.label")) & (F.least("n", F.col("l.n")) * den >= F.greatest("n", F.col("l.n")) * num))
-    return rows.select(F.least("key", "l.key").alias("a"), F.greatest("key", "l.key").alias("b")).distinct()
+def _best_leaders(votes: DataFrame, turn: int) -> DataFrame:
+    """Each set (key) with the leader of most votes: distinct pairs a < b."""
+    total = votes.groupBy("key", "leader").agg(F.sum("votes").alias("votes"))
+    best = total.groupBy("key").agg(F.max_by("leader", F.struct("votes", F.xxhash64(F.lit(turn), F.col("leader")))).alias("leader"))
+    return best.select(F.least("key", "leader").alias("a"), F.greatest("key", "leader").alias("b")).distinct()
 
 
-def verified(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
-    """The pairs (a, b) whose sets are similar enough."""
-    left, right = sets.select(F.col("key").alias("a"), F.col("items").alias("x")), sets.select(F.col("key").alias("b"), F.col("items").alias("y"))
+def _star_pairs(lists: DataFrame, turn: int) -> DataFrame:
+    """Each set with a leader of its groups, any by ``turn``, from another component."""
+    leaders = lists.groupBy("id").agg(F.min_by(F.struct("key", "n", "label", "partner"), F.xxhash64(F.lit(turn), F.col("key"))).alias("l"))
+    rows = lists.join(leaders, "id").where((F.col("label") != F.col("l.label")) & (F.col("n") <= F.col("l.partner")) & (F.col("l.n") <= F.col("partner")))
+    return _best_leaders(rows.select("key", F.col("l.key").alias("leader"), F.col("shared").alias("votes")), turn)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            keep = []
-            for x, y in zip(batch.column("x"), batch.column("y"), strict=True):
-                p, q = _wide(x.as_buffer()), _wide(y.as_buffer())
-                both = len(p) + len(q)
-                every = np.sort(np.concatenate((p, q)))
-                common = int((every[1:] == every[:-1]).sum())
-                keep.append(den * common >= num * (both - common))
-            yield pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b")], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    return pairs.select("a", "b").join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
+def verified(pairs: DataFrame, sets: DataFrame, num: int, den: int, few_pairs: int = 500_000) -> DataFrame:
+    """The pairs (a, b) whose sets are similar enough.
+
+    Up to ``few_pairs`` pairs (16 bytes each, counted before) are broadcast to pick the sets that are needed before anything is shuffled.
+    """
+    x, y = sets.select(F.col("key").alias("a"), F.col("items").alias("x")), sets.select(F.col("key").alias("b"), F.col("items").alias("y"))
+    common = F.size(F.array_intersect("x", "y"))
+    if pairs.limit(few_pairs + 1).count() <= few_pairs:
+        left, right = x.join(F.broadcast(pairs.select("a", "b")), "a"), y.join(F.broadcast(pairs.select("b").distinct()), "b", "left_semi")
+    else:
+        left, right = pairs.select("a", "b").join(x, "a"), y
+    return left.join(right, "b").where(common * (num + den) >= (F.size("x") + F.size("y")) * num).select("a", "b")
 
 
-def _narrow(h: np.ndarray) -> bytes:
-    """The upper 48 bits of each hash, packed."""
-    return np.ascontiguousarray((h >> U(16)).astype("<u8").view(np.uint8).reshape(-1, 8)[:, :6]).tobytes()
+def _across(lists: DataFrame, rest: DataFrame) -> DataFrame:
+    """Pairs a < b of members of one group that lie in different components, with enough shared shingles; ``rest``: a, b, shared, needed of pairs that small groups have.
 
+    What a member meets in a group - members of larger key, other components -
+    travels as one packed row, and its rows from all groups are counted
+    together, so pairs become rows only once they qualify.
+    """
+
+    def meet(key: tuple[pa.Scalar, ...], table: pa.Table) -> pa.Table:
+        k, n, ell, partner, label = (table.column(c).to_numpy() for c in ("key", "n", "ell", "partner", "label"))
+        shared = table.column("shared")[0].as_py()
+        out = []
+        for i in range(len(k)):
+            ok = (label != label[i]) & (n <= partner[i]) & (n[i] <= partner) & (k > k[i])
+            if ok.any():
+                out.append((int(k[i]), np.stack([k[ok], np.minimum(ell[ok], ell[i]), np.full(ok.sum(), shared)]).tobytes()))
+        return pa.table({"x": pa.array([o[0] for o in out], pa.int64()), "met": pa.array([o[1] for o in out], pa.binary())})
+
+    def count(key: tuple[pa.Scalar, ...], table: pa.Table) -> pa.Table:
+        x = key[0].as_py()
+        k, need, shared = np.concatenate([np.frombuffer(m, np.int64).reshape(3, -1) for m in table.column("met").to_pylist()], axis=1)
+        other, number = np.unique(k, return_inverse=True)
+        total = np.bincount(number, weights=shared)
+        least = np.full(len(other), 1 << 30)
+        np.minimum.at(least, number, need)
+        other = other[total >= least]
+        return pa.table({"a": np.minimum(other, x), "b": np.maximum(other, x)})
+
+    def single(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            rows = np.stack([batch.column(c).to_numpy().astype(np.int64) for c in ("b", "needed", "shared")], axis=1)
+            yield pa.RecordBatch.from_arrays([batch.column("a"), pa.array([r.tobytes() for r in rows], pa.binary())], names=["x", "met"])
 
-def _wide(raw) -> np.ndarray:
-    six = np.frombuffer(raw, np.uint8).reshape(-1, 6)
-    out = np.zeros((len(six), 8), dtype=np.uint8)
-    out[:, :6] = six
-    return out.view("<u8").ravel()
+    met = lists.groupBy("id").applyInArrow(meet, "x long, met binary")
+    own = rest.join(met.select(F.col("x").alias("a")).distinct(), "a", "left_semi").mapInArrow(single, "x long, met binary")
+    return met.union(own).groupBy("x").applyInArrow(count, "a long, b long").distinct()
 
 
 def whole_sets(docs: DataFrame, wanted: DataFrame, size: int) -> DataFrame:
-    """key and items (packed hashes) of the documents in ``wanted`` (doc_id, key)."""
+    """key and items (shingle hashes) of the documents in ``wanted`` (doc_id, key); repeated rows give their set again, which verifies the same pairs again."""
     rows = raw_text(docs).join(wanted.withColumnRenamed("doc_id", "w_doc"), F.col("doc_id") == F.col("w_doc")).select("doc_id", "text", "key")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -311,13 +379,15 @@ def whole_sets(docs: DataFrame, wanted: DataFrame, size: int) -> DataFrame:
             for a, b in tx.chunks(texts):
                 h, first = shingle_sets(texts[a:b], size)
                 own = set_keys(h, first) == key[a:b]  # doc_id may be repeated with another text
-                items = [_narrow(h[s:e]) for s, e in zip(first[:-1].tolist(), first[1:].tolist(), strict=True)]
-                yield pa.RecordBatch.from_arrays([pa.array(key[a:b]), pa.array(items, pa.binary())], names=["key", "items"]).filter(pa.array(own))
+                items = pa.ListArray.from_arrays(pa.array(first.astype(np.int32)), pa.array(h.view(np.int64)))
+                yield pa.RecordBatch.from_arrays([pa.array(key[a:b]), items], names=["key", "items"]).filter(pa.array(own))
+            del texts
+            tx.relax()
 
-    return rows.mapInArrow(run, "key long, items binary").dropDuplicates(["key"])
+    return rows.mapInArrow(run, "key long, items array<long>")
 
 
-def linked(docs: DataFrame, size: int = 5, num: int = 3, den: int = 4, rounds: int = 4) -> DataFrame:
+def linked(docs: DataFrame, size: int = 5, num: int = 3, den: int = 4, rounds: int = 2) -> DataFrame:
     """doc_id, n_shingles, component_id of every document."""
     docs = docs.select("doc_id", "text")
     info = written(census(docs, size), "info")
@@ -325,10 +395,10 @@ def linked(docs: DataFrame, size: int = 5, num: int = 3, den: int = 4, rounds: i
     classes = rows.where("n_shingles > 0").groupBy("key").agg(F.min("doc_id").alias("node"))
     found = written(candidates(docs, counter_table(info), size, num, den), "candidates")
 
-    small = found.where(F.col("members").isNull()).groupBy("a", "b").agg(F.sum("shared").alias("shared"), F.min("needed").alias("needed"))
+    small = found.where(F.col("members").isNull() & (F.col("needed") > 0)).groupBy("a", "b").agg(F.sum("shared").alias("shared"), F.min("needed").alias("needed"))
     enough = F.col("shared") >= F.col("needed")
     lists = written(_lists(found.where(F.col("members").isNotNull())), "lists")
-    first = small.where(enough).select("a", "b").union(_star_pairs(lists.withColumn("label", F.col("key")), 0, num, den)).distinct()
+    first = small.where(enough).select("a", "b").union(_best_leaders(found.where("needed = 0").select(F.col("a").alias("key"), F.col("b").alias("leader"), F.col("shared").alias("votes")), 0)).distinct()
     pairs = written(first, "pairs")
     keys = pairs.select(F.col("a").alias("key")).union(pairs.select(F.col("b").alias("key"))).union(lists.select("key")).distinct()
     sets = written(whole_sets(docs, classes.join(keys, "key").select(F.col("node").alias("doc_id"), "key"), size), "sets")
@@ -345,14 +415,12 @@ def linked(docs: DataFrame, size: int = 5, num: int = 3, den: int = 4, rounds: i
         if lists.isEmpty():
             break
         if turn < rounds:
-            more = _star_pairs(lists, turn, num, den)
+            more = _star_pairs(lists, turn)
         else:  # all that is left, across components
-            x, y = lists.alias("x"), lists.alias("y")
-            across = x.join(y, F.col("x.id") == F.col("y.id")).where((F.col("x.key") < F.col("y.key")) & (F.col("x.label") != F.col("y.label")) & (F.least("x.n", "y.n") * den >= F.greatest("x.n", "y.n") * num))
-            rest = across.select(F.col("x.key").alias("a"), F.col("y.key").alias("b"), F.col("x.shared").alias("shared"), F.least("x.ell", "y.ell").cast("int").alias("needed"))
-            more = rest.union(small.where(~enough).select("a", "b", "shared", "needed")).groupBy("a", "b").agg(F.sum("shared").alias("shared"), F.min("needed").alias("needed")).where(enough).select("a", "b")
-        new = written(verified(more.join(pairs, ["a", "b"], "left_anti"), sets, num, den), "links")
-        pairs = written(pairs.union(more).distinct(), "pairs")
+            more = _across(lists, small.where(~enough).select("a", "b", F.col("shared").cast("int").alias("shared"), "needed"))
+        more = written(more.join(pairs, ["a", "b"], "left_anti"), "pairs")
+        new = written(verified(more, sets, num, den), "links")
+        pairs = pairs.union(more)
         lists = lists.drop("label")
         if not new.isEmpty():
             links = links.union(new)

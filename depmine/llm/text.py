@@ -68,6 +68,19 @@ class Prefix:
         return mix((self.sums[end] - self.sums[start]) * self.back[start])
 
 
+def relax() -> None:
+    """Give freed memory back to the system: worker processes are kept between tasks, and allocators hold on to what large arrays used."""
+    import ctypes
+
+    import pyarrow as pa
+
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):
+        pass  # another C library
+
+
 def chunks(texts: Sequence[bytes], limit: int = 1 << 20) -> Iterator[tuple[int, int]]:
     """Ranges of documents of about ``limit`` bytes, one document at least."""
     start = total = 0
