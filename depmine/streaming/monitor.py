@@ -15,10 +15,15 @@ def open_stream(spark: SparkSession, path: str, files_per_trigger: int = 1) -> D
     return spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger).option("pathGlobFilter", name).parquet(folder)
 
 
+def _timed(stream: DataFrame, time: str, late: str) -> DataFrame:
+    """Under a watermark, which needs a timestamp with time zone."""
+    return stream.withColumn(time, F.col(time).cast("timestamp")).withWatermark(time, late)
+
+
 def windowed_error(stream: DataFrame, time: str, lhs: list[str], rhs: str, width: str, late: str, slide: str | None = None) -> DataFrame:
     """window_start, rows, viol, total of lhs -> rhs in each time window: chained aggregations under one watermark."""
     w = F.window(time, width, slide) if slide else F.window(time, width)
-    fine = stream.withWatermark(time, late).groupBy(w.alias("w"), *lhs, rhs).agg(F.count(F.lit(1)).alias("n"))
+    fine = _timed(stream, time, late).groupBy(w.alias("w"), *lhs, rhs).agg(F.count(F.lit(1)).alias("n"))
     coarse = fine.groupBy("w", *lhs).agg(F.sum("n").alias("n"), F.sum(F.col("n") * F.col("n")).alias("same"))
     out = coarse.groupBy("w").agg(F.sum("n").alias("rows"), F.sum(F.col("n") * F.col("n") - F.col("same")).alias("viol"))
     return out.select(F.col("w.start").alias("window_start"), "rows", "viol", (F.col("rows") * F.col("rows") - F.col("rows")).alias("total"))
@@ -26,12 +31,12 @@ def windowed_error(stream: DataFrame, time: str, lhs: list[str], rhs: str, width
 
 def sessions(stream: DataFrame, time: str, key: str, gap: str, late: str) -> DataFrame:
     """key, start, rows of sessions: spells of one key without a longer pause."""
-    return stream.withWatermark(time, late).groupBy(F.session_window(time, gap).alias("s"), key).agg(F.count(F.lit(1)).alias("rows")).select(key, F.col("s.start").alias("start"), "rows")
+    return _timed(stream, time, late).groupBy(F.session_window(time, gap).alias("s"), key).agg(F.count(F.lit(1)).alias("rows")).select(key, F.col("s.start").alias("start"), "rows")
 
 
 def deduplicated(stream: DataFrame, keys: list[str], time: str, late: str) -> DataFrame:
     """One row for each key within the watermark."""
-    return stream.withWatermark(time, late).dropDuplicatesWithinWatermark(keys)
+    return _timed(stream, time, late).dropDuplicatesWithinWatermark(keys)
 
 
 class IncrementalPairs:
