@@ -286,24 +286,29 @@ def training_windows(texts: list[bytes], half: int = 7, others: int = 3, seed: i
     return np.stack(xs), y
 
 
-def train(docs: DataFrame, bound: int = 4000, most: int = 3000, **options) -> Field | None:
-    """Fit on at most ``bound`` documents and ``most`` windows."""
+def train(docs: DataFrame, bound: int = 4000, most: int = 3000) -> Field | None:
+    """Fit on at most ``bound`` documents and ``most`` windows, in one task that gets no more than these."""
     count = docs.count()
     if not count:
         return None
     place = F.pmod(F.xxhash64(F.col("doc_id")), F.lit(1 << 30))
-    near = docs.where(place < int((1 << 30) * min(1.0, 1.1 * bound / count)))
-    texts = []
-    for r in raw_text(near).orderBy(F.xxhash64("doc_id"), "doc_id", "text").toLocalIterator():
-        if len(texts) < bound:
-            texts.append(bytes(r["text"]))
-    x, y = training_windows(texts)
-    if not (y == B).any():
+    near = raw_text(docs.where(place < int((1 << 30) * min(1.0, 1.1 * bound / count))))
+
+    def run(key: tuple[pa.Scalar, ...], table: pa.Table) -> pa.Table:
+        rows = sorted(zip(table.column("h").to_pylist(), table.column("text").to_pylist(), strict=True))[:bound]
+        x, y = training_windows([t for _, t in rows])
+        has = (y == B).any(axis=1)
+        if not has.any():
+            return pa.table({"emit": pa.array([], pa.binary()), "move": pa.array([], pa.binary()), "start": pa.array([], pa.binary())})
+        keep = np.flatnonzero(has)[: most // 2]
+        pick = np.sort(np.concatenate([keep, np.flatnonzero(~has)[: most - len(keep)]]))
+        f = fit(x[pick], y[pick])
+        return pa.table({"emit": [f.emit.tobytes()], "move": [f.move.tobytes()], "start": [f.start.tobytes()]})
+
+    fitted = near.select(F.xxhash64("doc_id").alias("h"), "text").groupBy(F.lit(1).alias("one")).applyInArrow(run, "emit binary, move binary, start binary").collect()
+    if not fitted:
         return None
-    keep = np.flatnonzero((y == B).any(axis=1))[: most // 2]
-    rest = np.flatnonzero(~(y == B).any(axis=1))[: most - len(keep)]
-    pick = np.sort(np.concatenate([keep, rest]))
-    return fit(x[pick], y[pick], **options)
+    return Field(np.frombuffer(bytes(fitted[0]["emit"]), np.float32).reshape(-1, 3), np.frombuffer(bytes(fitted[0]["move"])).reshape(3, 3), np.frombuffer(bytes(fitted[0]["start"])))
 
 
 # --- scanning --------------------------------------------------------------------
