@@ -245,6 +245,8 @@ def packed(docs: DataFrame, tokenizer: str, closing: int = 1, limits: Limits = L
                     out.append((ids[at + i], start, length, crc, int(size[i]), base + sequence, offset))
                     top = max(top, sequence)
                 base += top + 1
+                del arrays
+                tx.relax()
                 yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*out, strict=True)], names=[c.split()[0] for c in SCHEMA.split(", ")])
 
     return raw_text(docs).mapInArrow(run, SCHEMA)

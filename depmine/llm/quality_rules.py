@@ -89,6 +89,7 @@ def measure(docs: DataFrame, *keep: str) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             rows = measured(batch.column("text").to_pylist())
+            tx.relax()
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *(batch.column(c) for c in keep), *(pa.array(rows[:, i]) for i in range(rows.shape[1]))], names=["doc_id", *keep, *MEASURES])
 
     kinds = dict(src.dtypes)

@@ -367,6 +367,7 @@ def scan(docs: DataFrame, field: Field | None) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             found = scanned(batch.column("text").to_pylist(), sent.value)
+            tx.relax()
             base = [[s for s in f if s[1] < 3] for f in found]
             n = [pa.array([sum(s[1] == k for s in f) for f in found], pa.int64()) for k in range(4)]
             sha = pa.array([hashlib.sha256(_text(f).encode()).hexdigest() for f in base], pa.string())
@@ -395,6 +396,7 @@ def masked(docs: DataFrame, field: Field | None) -> DataFrame:
             raw = column.cast(pa.binary()).to_pylist()
             known = [t or b"" for t in raw]
             found = scanned(known, sent.value)
+            tx.relax()
             new = [None if r is None else hide(t, f) if f else t.decode("utf-8", "replace") for r, t, f in zip(raw, known, found, strict=True)]
             arrays = list(batch.columns)
             arrays[place] = pa.array(new, column.type)
