@@ -8,8 +8,9 @@ mergeable quantile sketch of each ratio - counts in logarithmic buckets, so a
 quantile has a bounded relative error, merging is addition, and the result does
 not depend on the order of merging - gives quartiles, and a document fails when
 it lies beyond ``median + fence * max(quartile range, floor)``.  The thresholds
-of a group with fewer than ``least`` documents are those of its language, or of
-the whole corpus.
+of a group with fewer than ``least`` documents are those of its language, or,
+if that has fewer as well, of the whole corpus, however small: every document
+that passes the base rules is judged.
 
 Defined cases: null text has no words and fails the base rules; null language
 or source form groups of their own; repeated rows count each time; a table
@@ -140,14 +141,15 @@ def thresholds(measures: DataFrame, keys: list[str], fence: float = 8.0) -> Data
 def judge(measures: DataFrame, least: int = 30, fence: float = 8.0) -> DataFrame:
     """The measures (with lang and source) with base_failed and kept.
 
-    One threshold row for each language and source; both joins are left to
-    the optimizer, which broadcasts them when small.
+    One threshold row for each language and source; these joins are left to
+    the optimizer, which broadcasts them when small.  The corpus has one row.
     """
     narrow = thresholds(measures, ["lang", "source"], fence).where(F.col("n") >= least).select("lang", "source", F.col("limits").alias("narrow"))
     wide = thresholds(measures, ["lang"], fence).where(F.col("n") >= least).select("lang", F.col("limits").alias("wide"))
+    whole = thresholds(measures, [], fence).select(F.col("limits").alias("whole"))
     m, a, b = measures.alias("m"), narrow.alias("a"), wide.alias("b")
-    both = m.join(a, F.col("m.lang").eqNullSafe(F.col("a.lang")) & F.col("m.source").eqNullSafe(F.col("a.source")), "left").join(b, F.col("m.lang").eqNullSafe(F.col("b.lang")), "left")
-    limits = F.coalesce(F.col("a.narrow"), F.col("b.wide"))
+    both = m.join(a, F.col("m.lang").eqNullSafe(F.col("a.lang")) & F.col("m.source").eqNullSafe(F.col("a.source")), "left").join(b, F.col("m.lang").eqNullSafe(F.col("b.lang")), "left").crossJoin(F.broadcast(whole))
+    limits = F.coalesce(F.col("a.narrow"), F.col("b.wide"), F.col("whole"))
     fails = F.lit(False)
     for r in RATIOS:
         fails = fails | F.coalesce(_ratio(r) > limits[r], F.lit(False))

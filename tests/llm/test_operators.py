@@ -221,6 +221,30 @@ def test_quality_rules(docs, none):
     assert kept.columns == docs.columns and 0 < kept.count() < docs.count()
 
 
+def quality_measures(groups):
+    """Rows of measures that pass the base rules: (lang, source, documents, symbols in 100 words) for each group."""
+    plain = [(lang, source, 100, 480 + 5 * (i % 8), symbols, 10, 0, 0) for lang, source, n, symbols in groups for i in range(n)]
+    return [(i, *row) for i, row in enumerate(plain)]
+
+
+MEASURED = "doc_id long, lang string, source string, n_words long, word_chars long, n_symbols long, n_lines long, n_dup_lines long, n_repeat_words long"
+
+
+def test_quality_rules_rare_language(spark):
+    """With the default ``least``: a language, or null, of too few documents is judged by the whole corpus."""
+    from depmine.llm import quality_rules as q
+
+    rows = quality_measures([("en", "s0", 40, 0), ("en", "s1", 3, 0), ("en", "s1", 2, 150), ("xx", "s0", 12, 0), ("xx", "s0", 2, 150), ("xx", None, 1, 90), (None, "s2", 3, 0), (None, None, 1, 120)])
+    few = [r for r in rows if r[1] in ("xx", None)]
+    for some in (rows, few):  # also a corpus that is smaller than ``least`` itself
+        rates = sorted(r[5] / r[3] for r in some)
+        q1, q2, q3 = (rates[-(-len(rates) * i // 4) - 1] for i in (1, 2, 3))
+        assert 8 * max(q3 - q1, 0.05) < 0.9
+        want = {r[0]: r[5] / r[3] <= q2 + 8 * max(q3 - q1, 0.05) for r in some}
+        assert {r["doc_id"]: r["kept"] for r in q.judge(spark.createDataFrame(some, MEASURED)).collect()} == want
+        assert not all(want.values())
+
+
 def test_quantile_sketch_merges(spark):
     from depmine.llm import quality_rules as q
 
