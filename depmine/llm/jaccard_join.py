@@ -24,7 +24,13 @@ needed.  Verification intersects the whole sets.
 
 Defined cases: null or blank text has no shingles and is linked with nothing;
 a text with fewer words than a shingle is one shingle of all its words; repeated
-rows are identical sets; a table without rows gives no rows.
+rows are identical sets; a table without rows gives no rows.  A null doc_id is
+no number to name a component by and comes after all others: rows without
+doc_id take part in links by their texts like all rows, a component has the
+smallest doc_id that is not null, and one of such rows alone has component_id
+null.  ``representatives`` keeps, of a component of such rows alone, those of
+one text's set, the least set key; of other components the rows of the smallest
+doc_id; and every row without shingles.
 """
 
 from __future__ import annotations
@@ -71,7 +77,7 @@ def set_keys(h: np.ndarray, first: np.ndarray) -> np.ndarray:
     return (tx.mix(total[first[1:]] - total[first[:-1]] + np.diff(first).astype(U)) >> U(1)).astype(np.int64)
 
 
-INFO = "doc_id long, n_shingles long, key long, slice int, counts binary"
+INFO = "doc_id long, hash long, n_shingles long, key long, slice int, counts binary"
 SLICES = 64
 
 
@@ -83,8 +89,12 @@ def _slices(batches: Iterator[pa.RecordBatch], rows: int = 512) -> Iterator[list
             yield column.slice(at, rows).to_pylist()
 
 
+def _text_hash() -> Column:
+    return F.xxhash64(F.coalesce(F.col("text").cast("binary"), F.lit(b"")))
+
+
 def census(docs: DataFrame, size: int) -> DataFrame:
-    """doc_id, n_shingles, key of every document; and each task's counts of shingles in the counter table, in slices."""
+    """doc_id, n_shingles, key of every document, and the text's hash where it has no doc_id; and each task's counts of shingles in the counter table, in slices."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         counts = np.zeros(1 << BITS, dtype=np.int64)
@@ -97,13 +107,14 @@ def census(docs: DataFrame, size: int) -> DataFrame:
                 n[a:b], keys[a:b] = np.diff(first), set_keys(h, first)
                 counts += np.bincount((h >> U(64 - BITS)).astype(np.int64), minlength=1 << BITS)
             none = [None] * len(texts)
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n), pa.array(keys), pa.array(none, pa.int32()), pa.array(none, pa.binary())], names=names)
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("hash"), pa.array(n), pa.array(keys), pa.array(none, pa.int32()), pa.array(none, pa.binary())], names=names)
         tx.relax()
         none = [None] * SLICES
         parts = [c.astype(np.uint32).tobytes() for c in np.split(counts, SLICES)]
-        yield pa.RecordBatch.from_arrays([pa.array(none, pa.int64()), pa.array(none, pa.int64()), pa.array(none, pa.int64()), pa.array(range(SLICES), pa.int32()), pa.array(parts, pa.binary())], names=names)
+        yield pa.RecordBatch.from_arrays([*[pa.array(none, pa.int64())] * 4, pa.array(range(SLICES), pa.int32()), pa.array(parts, pa.binary())], names=names)
 
-    return raw_text(docs).mapInArrow(run, INFO)
+    src = raw_text(docs)
+    return src.select("doc_id", "text", F.when(F.col("doc_id").isNull(), _text_hash()).alias("hash")).mapInArrow(run, INFO)
 
 
 def counter_table(info: DataFrame) -> np.ndarray:
@@ -370,28 +381,36 @@ def _across(lists: DataFrame, rest: DataFrame) -> DataFrame:
 
 
 def whole_sets(docs: DataFrame, wanted: DataFrame, size: int) -> DataFrame:
-    """key and items (shingle hashes) of the documents in ``wanted`` (doc_id, key); repeated rows give their set again, which verifies the same pairs again."""
-    rows = raw_text(docs).join(wanted.withColumnRenamed("doc_id", "w_doc"), F.col("doc_id") == F.col("w_doc")).select("doc_id", "text", "key")
+    """key and items (shingle hashes) of the documents in ``wanted`` (doc_id, key); repeated rows give their set again, which verifies the same pairs again.
+
+    A set that only rows without doc_id have (doc_id null in ``wanted``) is found by its key among the sets of those rows, and comes once.
+    """
+    src = raw_text(docs)
+    rows = src.join(wanted.withColumnRenamed("doc_id", "w_doc"), F.col("doc_id") == F.col("w_doc")).select("doc_id", "text", "key")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            texts, key = batch.column("text").to_pylist(), batch.column("key").to_numpy()
+            texts = batch.column("text").to_pylist()
+            key = batch.column("key").to_numpy() if "key" in batch.schema.names else None
             for a, b in tx.chunks(texts):
                 h, first = shingle_sets(texts[a:b], size)
-                own = set_keys(h, first) == key[a:b]  # doc_id may be repeated with another text
+                keys = set_keys(h, first)
+                own = keys == key[a:b] if key is not None else np.diff(first) > 0  # doc_id may be repeated with another text
                 items = pa.ListArray.from_arrays(pa.array(first.astype(np.int32)), pa.array(h.view(np.int64)))
-                yield pa.RecordBatch.from_arrays([pa.array(key[a:b]), items], names=["key", "items"]).filter(pa.array(own))
+                yield pa.RecordBatch.from_arrays([pa.array(keys), items], names=["key", "items"]).filter(pa.array(own))
             del texts
             tx.relax()
 
-    return rows.mapInArrow(run, "key long, items array<long>")
+    schema = "key long, items array<long>"
+    bare = src.where("doc_id is null").mapInArrow(run, schema).join(wanted.where("doc_id is null").select("key"), "key", "left_semi")
+    return rows.mapInArrow(run, schema).union(bare.groupBy("key").agg(F.any_value("items").alias("items")))
 
 
-def linked(docs: DataFrame, size: int = 5, num: int = 3, den: int = 4, rounds: int = 2) -> DataFrame:
-    """doc_id, n_shingles, component_id of every document."""
+def grouped(docs: DataFrame, size: int = 5, num: int = 3, den: int = 4, rounds: int = 2) -> DataFrame:
+    """doc_id, hash (of the text, where doc_id is null), n_shingles, key, head (the least key of the component), component_id of every document."""
     docs = docs.select("doc_id", "text")
     info = written(census(docs, size), "info")
-    rows = info.where(F.col("slice").isNull()).select("doc_id", "n_shingles", "key")
+    rows = info.where(F.col("slice").isNull()).select("doc_id", "hash", "n_shingles", "key")
     classes = rows.where("n_shingles > 0").groupBy("key").agg(F.min("doc_id").alias("node"))
     found = written(candidates(docs, counter_table(info), size, num, den), "candidates")
 
@@ -401,7 +420,8 @@ def linked(docs: DataFrame, size: int = 5, num: int = 3, den: int = 4, rounds: i
     first = small.where(enough).select("a", "b").union(_best_leaders(found.where("needed = 0").select(F.col("a").alias("key"), F.col("b").alias("leader"), F.col("shared").alias("votes")), 0)).distinct()
     pairs = written(first, "pairs")
     keys = pairs.select(F.col("a").alias("key")).union(pairs.select(F.col("b").alias("key"))).union(lists.select("key")).distinct()
-    sets = written(whole_sets(docs, classes.join(keys, "key").select(F.col("node").alias("doc_id"), "key"), size), "sets")
+    wanted = written(classes.join(keys, "key").select(F.col("node").alias("doc_id"), "key"), "wanted")
+    sets = written(whole_sets(docs, wanted, size), "sets")
     links = written(verified(pairs, sets, num, den), "links")
 
     def labels(all_links: DataFrame) -> DataFrame:
@@ -428,12 +448,28 @@ def linked(docs: DataFrame, size: int = 5, num: int = 3, den: int = 4, rounds: i
 
     named = classes.join(by_key.withColumnRenamed("node", "key"), "key", "left")
     least = named.where(F.col("component").isNotNull()).groupBy("component").agg(F.min("node").alias("least"))
-    final = written(named.join(least, "component", "left").select("key", F.coalesce("least", "node").alias("least")), "classes")
+    final = written(named.join(least, "component", "left").select("key", F.coalesce("component", "key").alias("head"), F.coalesce("least", "node").alias("least")), "classes")
     out = rows.alias("r").join(final.alias("f"), (F.col("r.key") == F.col("f.key")) & (F.col("r.n_shingles") > 0), "left")
-    return out.select("r.doc_id", "r.n_shingles", F.coalesce("f.least", "r.doc_id").alias("component_id"))
+    return out.select("r.doc_id", "r.hash", "r.n_shingles", "r.key", "f.head", F.coalesce("f.least", "r.doc_id").alias("component_id"))
+
+
+def linked(docs: DataFrame, **options) -> DataFrame:
+    """doc_id, n_shingles, component_id of every document."""
+    return grouped(docs, **options).select("doc_id", "n_shingles", "component_id")
 
 
 def representatives(docs: DataFrame, **options) -> DataFrame:
-    """The rows of docs without the near-duplicates of a document of smaller doc_id; of rows with one doc_id all stay or go."""
-    kept = linked(docs, **options).where("component_id = doc_id").select(F.col("doc_id").alias("k_doc")).distinct()
-    return docs.join(kept, F.col("doc_id").cast("long").eqNullSafe(F.col("k_doc")), "left_semi")
+    """The rows of docs without the near-duplicates of a document of smaller doc_id; of rows with one doc_id all stay or go.
+
+    Rows without doc_id come back by their text's hash. Of those that only have each other, one stays: of the head's set, the
+    least by a hash of the whole row; partial aggregation keeps groups of copies out of single tasks.
+    """
+    found = grouped(docs, **options)
+    number, row = F.col("doc_id").cast("long"), F.struct(*(F.col(f"`{c}`") for c in docs.columns))
+    kept = found.where("component_id = doc_id").select(F.col("doc_id").alias("k_doc")).distinct()
+    out = docs.join(kept, number == F.col("k_doc"), "left_semi")
+    bare = docs.where(number.isNull()).select(_text_hash().alias("__h"), row.alias("__row"))
+    lone = found.where("doc_id is null and (n_shingles = 0 or component_id is null and key = head)").select(F.col("hash").alias("__h"), F.when(F.col("n_shingles") > 0, F.col("key")).alias("__key")).distinct()
+    bare = bare.join(lone, "__h")
+    one = bare.where("__key is not null").groupBy("__key").agg(F.min_by("__row", F.xxhash64(F.to_json("__row"))).alias("__row"))
+    return out.union(bare.where("__key is null").select("__row.*")).union(one.select("__row.*"))

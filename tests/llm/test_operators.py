@@ -304,6 +304,55 @@ def test_jaccard_join(docs, none, monkeypatch):
     assert q.linked(none).count() == 0
 
 
+def without_ids():
+    """Rows with and without doc_id: lone texts, blank ones, copies, a set without doc_id between two that are linked only through it."""
+    rng = random.Random(21)
+    vocabulary = ["".join(rng.choice("abcdefghijklmnop") for _ in range(rng.randint(3, 7))) for _ in range(3000)]
+    prose = lambda n: [rng.choice(vocabulary) for _ in range(n)]
+    middle, lone, twice = prose(120), prose(90), prose(200)
+    left, right = [*middle[:-12], *prose(12)], [*prose(12), *middle[12:]]
+    rows = [(7, left), (3, right), (None, middle), (None, middle), (11, prose(80)), (None, lone), (None, prose(70)), (None, twice), (None, twice), (None, [*twice[:-3], "other", *twice[-2:]]), (None, ["two", "words"]), (5, prose(60)), (None, prose(60))]
+    rows = [(i, " ".join(w)) for i, w in rows]
+    rows += [(5, rows[-2][1]), (None, rows[-2][1]), (None, None), (None, ""), (13, None)]
+    return [(i, t, "en", "s0", len(t or ""), "no", n, "s", "w", 2) for n, (i, t) in enumerate(rows)]
+
+
+def one_of_each_group(rows):
+    """By brute force: rows that stay for sure (as a multiset), and groups of rows without doc_id of which one stays; component ids."""
+    sets = []
+    for _, text, *_ in rows:
+        w = words((text or "").translate(ABC))
+        sets.append(frozenset(tuple(w[i : i + 5]) for i in range(len(w) - 4)) if len(w) >= 5 else frozenset([tuple(w)] if w else []))
+    group = list(range(len(rows)))
+    for i, x in enumerate(sets):
+        for j, y in enumerate(sets[:i]):
+            if 4 * len(x & y) >= 3 * len(x | y) > 0:
+                group = [group[j] if g == group[i] else g for g in group]
+    least = {g: min((r[0] for r, h in zip(rows, group, strict=True) if h == g and r[0] is not None), default=None) for g in group}
+    sure = collections.Counter(tuple(r) for r, g, x in zip(rows, group, sets, strict=True) if not x or r[0] is not None and r[0] == least[g])
+    open_ = collections.defaultdict(list)
+    for r, g, x in zip(rows, group, sets, strict=True):
+        if x and least[g] is None:
+            open_[g].append(tuple(r))
+    return sure, list(open_.values()), collections.Counter((r[0], len(x), least[g]) for r, g, x in zip(rows, group, sets, strict=True))
+
+
+def test_jaccard_join_without_ids(spark, monkeypatch):
+    from depmine.llm import jaccard_join as q
+
+    rows = without_ids()
+    docs = spark.createDataFrame(rows, SCHEMA).repartition(3)
+    sure, groups, components = one_of_each_group(rows)
+    assert (7, 116, 3) in components and (None, 116, 3) in components and sorted(map(len, groups)) == [1, 1, 1, 1, 3]
+    assert collections.Counter(tuple(r) for r in q.linked(docs).collect()) == components
+    kept = q.representatives(docs)
+    assert kept.columns == docs.columns
+    rest = collections.Counter(tuple(r) for r in kept.collect())
+    assert sure <= rest
+    rest -= sure
+    assert rest.total() == len(groups) and all(sum(rest[r] for r in g) == 1 for g in groups)
+
+
 def test_components(spark):
     from depmine.llm.components import components
 
@@ -432,6 +481,35 @@ def test_pipeline(spark, small):
     assert corpus_pipeline.run(spark, small).count() > 0
 
 
+def test_pipeline_without_ids(spark, small):
+    """The stages, rows without doc_id among them, against brute force; stages keep or mask rows for their texts only."""
+    import corpus_pipeline
+    from depmine.llm.frames import documents
+
+    rows = without_ids()
+    passage = max((r["text"] or "" for r in documents(spark, small, "benchmark").collect()), key=len)
+    extra = " ".join(f"{a}{b}" for b in "bcdfghklmn" for a in "aeiou")
+    leaked = (None, f"{extra} {passage} end", "en", "s0", 1, "no", 100, "s", "w", 2)
+    secret = (None, " ".join(f"{b}{a}" for a in "aeiou" for b in "bcdfghklmnp") + ' password = "hunter2xyz" ok', "en", "s0", 1, "no", 101, "s", "w", 2)
+    rows += [leaked, secret]
+    stages = dict(corpus_pipeline.STAGES)
+    run = lambda name, df: stages[name](spark, df, small).cache()
+    held = lambda df: collections.Counter(tuple(r) for r in df.collect())
+    docs = run("quality_rules", spark.createDataFrame(rows, SCHEMA).repartition(3))
+    assert held(docs) == collections.Counter(tuple(r) for r in rows if len(words(r[1])) >= 50)
+    docs = run("jaccard_join", docs)
+    sure, groups, _ = one_of_each_group([r for r in rows if len(words(r[1])) >= 50])
+    rest = held(docs)
+    assert sure <= rest and (rest - sure).total() == len(groups) and all(sum((rest - sure)[r] for r in g) == 1 for g in groups)
+    docs = run("decontamination", docs)
+    assert held(docs) == rest - collections.Counter([leaked])
+    docs = run("secret_scan", docs)
+    assert len(held(docs)) == len(rest) - 1 and sum(r["doc_id"] is None for r in docs.collect()) == sum(r[0] is None for r in rest.elements()) - 1
+    assert "hunter2xyz" not in " ".join(r["text"] for r in docs.collect())
+    packed = run("packing", docs).groupBy("doc_id").agg(F.sum("length").alias("n"), F.countDistinct("ids_crc32").alias("d")).collect()
+    assert {r["doc_id"] for r in packed} == {r["doc_id"] for r in docs.collect()}
+
+
 def test_registered():
     import __spark_entry__ as entry
 
