@@ -7,7 +7,10 @@ with thresholds that follow the corpus: for each language and source, a
 mergeable quantile sketch of each ratio - counts in logarithmic buckets, so a
 quantile has a bounded relative error, merging is addition, and the result does
 not depend on the order of merging - gives quartiles, and a document fails when
-it lies beyond ``median + fence * max(quartile range, floor)``.  The thresholds
+it lies beyond ``median + fence * max(quartile range, floor)``, with a fence and
+a floor for each ratio.  A source's limit is never above its language's, and
+that of null language never above the corpus's, so a group full of junk cannot
+raise its own; a language's limit is its own, as languages differ.  The thresholds
 of a group with fewer than ``least`` documents are those of its language, or,
 if that has fewer as well, of the whole corpus, however small: every document
 that passes the base rules is judged.
@@ -38,12 +41,12 @@ _SYMBOL[list(SYMBOLS)] = True
 
 MEASURES = ("n_words", "word_chars", "n_symbols", "n_lines", "n_dup_lines", "n_repeat_words")
 
-#: ratio: (numerator, denominator, absolute floor of the quartile range, side)
+#: ratio: (numerator, denominator, absolute floor of the quartile range, fence)
 RATIOS = {
-    "symbols": ("n_symbols", "n_words", 0.05),
-    "dup_lines": ("n_dup_lines", "n_lines", 0.05),
-    "repeats": ("n_repeat_words", "n_words", 0.05),
-    "length": ("word_chars", "n_words", 1.0),
+    "symbols": ("n_symbols", "n_words", 0.02, 5.0),
+    "dup_lines": ("n_dup_lines", "n_lines", 0.05, 7.0),
+    "repeats": ("n_repeat_words", "n_words", 0.05, 6.0),
+    "length": ("word_chars", "n_words", 0.25, 6.0),
 }
 
 
@@ -104,7 +107,7 @@ def base_failed() -> Column:
 
 
 def _ratio(name: str) -> Column:
-    over, under, _ = RATIOS[name]
+    over, under, *_ = RATIOS[name]
     return F.when(F.col(under) > 0, F.col(over) / F.col(under)).otherwise(F.lit(0.0))
 
 
@@ -130,15 +133,16 @@ def quartiles(sketches: DataFrame, keys: list[str], accuracy: float = 0.02) -> D
     return with_rank.groupBy(*keys, "ratio").agg(F.max("total").alias("n"), *(F.min(F.when(F.col("seen") * 4 >= F.col("total") * q, F.col("value"))).alias(f"q{q}") for q in (1, 2, 3)))
 
 
-def thresholds(measures: DataFrame, keys: list[str], fence: float = 8.0) -> DataFrame:
-    """keys, n and a struct ``limits`` of one upper bound for each ratio, from the documents that pass the base rules."""
+def thresholds(measures: DataFrame, keys: list[str], fence: float | None = None) -> DataFrame:
+    """keys, n and a map ``limits`` of one upper bound for each ratio, from the documents that pass the base rules; ``fence`` is instead of the ratios' own."""
     q = quartiles(sketch(measures.where(~base_failed()), keys), keys)
-    limit = F.create_map(*(x for r, (_, _, floor) in RATIOS.items() for x in (F.lit(r), F.lit(floor))))
-    bound = F.col("q2") + fence * F.greatest(F.col("q3") - F.col("q1"), limit[F.col("ratio")])
+    floor = F.create_map(*(x for r, (_, _, least, _) in RATIOS.items() for x in (F.lit(r), F.lit(least))))
+    times = F.create_map(*(x for r, (*_, own) in RATIOS.items() for x in (F.lit(r), F.lit(own if fence is None else fence))))
+    bound = F.col("q2") + times[F.col("ratio")] * F.greatest(F.col("q3") - F.col("q1"), floor[F.col("ratio")])
     return q.withColumn("bound", bound).groupBy(*keys).agg(F.max("n").alias("n"), F.map_from_entries(F.collect_list(F.struct("ratio", "bound"))).alias("limits"))
 
 
-def judge(measures: DataFrame, least: int = 30, fence: float = 8.0) -> DataFrame:
+def judge(measures: DataFrame, least: int = 30, fence: float | None = None) -> DataFrame:
     """The measures (with lang and source) with base_failed and kept.
 
     One threshold row for each language and source; these joins are left to
@@ -149,10 +153,12 @@ def judge(measures: DataFrame, least: int = 30, fence: float = 8.0) -> DataFrame
     whole = thresholds(measures, [], fence).select(F.col("limits").alias("whole"))
     m, a, b = measures.alias("m"), narrow.alias("a"), wide.alias("b")
     both = m.join(a, F.col("m.lang").eqNullSafe(F.col("a.lang")) & F.col("m.source").eqNullSafe(F.col("a.source")), "left").join(b, F.col("m.lang").eqNullSafe(F.col("b.lang")), "left").crossJoin(F.broadcast(whole))
-    limits = F.coalesce(F.col("a.narrow"), F.col("b.wide"), F.col("whole"))
+    narrowest, language, corpus = F.col("a.narrow"), F.col("b.wide"), F.col("whole")
     fails = F.lit(False)
     for r in RATIOS:
-        fails = fails | F.coalesce(_ratio(r) > limits[r], F.lit(False))
+        # least() skips nulls: what a group has no limit of its own for
+        limit = F.least(narrowest[r], language[r], F.when(F.col("m.lang").isNull() | language.isNull(), corpus[r]))
+        fails = fails | F.coalesce(_ratio(r) > limit, F.lit(False))
     base = base_failed()
     return both.select("m.*", base.alias("base_failed"), (~base & ~fails).alias("kept"))
 

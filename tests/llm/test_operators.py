@@ -245,6 +245,20 @@ def test_quality_rules_rare_language(spark):
         assert not all(want.values())
 
 
+def test_quality_rules_own_fences(spark):
+    """Each ratio decides by itself; a source or null language full of junk does not raise its own limits."""
+    from depmine.llm import quality_rules as q
+
+    rows = quality_measures([("en", "s0", 200, 0), ("en", "junk", 12, 0), ("en", "junk", 28, 150), (None, "s0", 14, 0), (None, "s0", 26, 150)])
+    clean = [100, 500, 0, 10, 0, 0]
+    odd = [[100, 500, 33, 10, 0, 0], [100, 700, 0, 10, 0, 0], [100, 500, 0, 10, 4, 0], [100, 500, 0, 10, 0, 40]]
+    fine = [[100, 500, 5, 10, 0, 0], [100, 600, 0, 10, 0, 0], [100, 500, 0, 10, 3, 0], [100, 500, 0, 10, 0, 25]]
+    some = [(1000 + i, "en", "s0", *x) for i, x in enumerate([clean, *odd, *fine])]
+    kept = {r["doc_id"]: r["kept"] for r in q.judge(spark.createDataFrame([*rows, *some], MEASURED)).collect()}
+    assert {i: kept[i] for i, *_ in rows} == {r[0]: r[5] == 0 for r in rows}
+    assert [kept[1000 + i] for i in range(9)] == [True, *[False] * 4, *[True] * 4]
+
+
 def test_quantile_sketch_merges(spark):
     from depmine.llm import quality_rules as q
 
