@@ -28,7 +28,7 @@ SCHEMA = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 s
 
 def units(texts: list[bytes]) -> Units:
     buf, at = tx.joined(texts)
-    return Units(tx.BYTE[buf], at[:-1], at[1:] - 1)
+    return Units(buf, at[:-1], at[1:] - 1)
 
 
 def parse_of(width: int) -> Parse:

@@ -68,8 +68,9 @@ class Encoder:
 
     The tokenizer drops white space and never joins characters across it, nor
     across the cuts of ``_parts``, so a text's ids are its parts' ids one after
-    another.  Words are found by 64-bit hash; of ``room`` cached words and n
-    looked up, about room * n / 2**64 are taken for another.
+    another.  Words are found by their hashes and then compared with the cached
+    word itself; where two different words ever share a hash, the chunk's texts
+    go to the tokenizer as they are.
     """
 
     def __init__(self, path: str, room: int = 600_000):
@@ -83,6 +84,7 @@ class Encoder:
 
     def _clear(self) -> None:
         self.keys, self.first, self.size, self.flat = np.zeros(0, tx.U), np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, "<u4")
+        self.word, self.length, self.bytes = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.uint8)
 
     def ids(self, texts: list[bytes], closing: int) -> Iterator[np.ndarray]:
         """The ids of each text, with the closing id."""
@@ -94,29 +96,46 @@ class Encoder:
         special = any(b"<|" in t for t in texts)  # the names of special tokens hold cuts, and their letters' case counts
         low = buf if special else tx.LOWER[buf]
         start, end = _parts(low, not special)
-        key, one, number = np.unique(tx.Prefix(tx.BYTE[low]).of(start, end), return_index=True, return_inverse=True)
-        place = self._places(key, low.tobytes(), start[one], end[one])
+        key, one, number = np.unique(tx.Prefix(low).of(start, end), return_index=True, return_inverse=True)
+        close = np.array([closing], dtype="<u4")
+        place = self._places(key, low, start[one], end[one]) if self._alike(low, start, end - start, low, start[one][number], (end - start)[one][number]) else None
+        if place is None:
+            for t in texts:
+                yield np.append(np.array(self.tokenizer.encode(t.decode("utf-8", "replace"), add_special_tokens=False).ids, dtype="<u4"), close)
+            return
         size, first = self.size[place][number], self.first[place][number]
         upto = np.cumsum(size)
         all_ids = self.flat[np.repeat(first - upto + size, size) + np.arange(upto[-1] if len(upto) else 0)]
         ends = np.concatenate(([0], upto))[np.searchsorted(start, at)].tolist()
-        close = np.array([closing], dtype="<u4")
         for a, b in zip(ends[:-1], ends[1:], strict=True):
             yield np.concatenate((all_ids[a:b], close))
 
-    def _places(self, key: np.ndarray, raw: bytes, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+    @staticmethod
+    def _alike(buf: np.ndarray, start: np.ndarray, size: np.ndarray, other: np.ndarray, at: np.ndarray, length: np.ndarray) -> bool:
+        return bool((size == length).all()) and bool(tx.same_bytes(buf, start, other, at, size).all())
+
+    def _places(self, key: np.ndarray, low: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray | None:
+        """Where in the cache the words low[start:end] are, by key; None if a cached word of that key is another."""
         if len(self.keys) > self.room:
             self._clear()
         place = np.searchsorted(self.keys, key)
         known = np.zeros(len(key), dtype=bool)
         inside = place < len(self.keys)
         known[inside] = self.keys[place[inside]] == key[inside]
+        at = place[known]
+        if not self._alike(low, start[known], (end - start)[known], self.bytes, self.word[at], self.length[at]):
+            return None
         if not known.all():
             new = ~known
-            ids, size = self._encode([raw[a:b].decode("utf-8", "replace") for a, b in zip(start[new].tolist(), end[new].tolist(), strict=True)])
+            raw = low.tobytes()
+            words = [raw[a:b] for a, b in zip(start[new].tolist(), end[new].tolist(), strict=True)]
+            ids, size = self._encode([w.decode("utf-8", "replace") for w in words])
+            length = (end - start)[new]
             order = np.argsort(keys := np.concatenate((self.keys, key[new])), kind="stable")
-            first = np.concatenate((self.first, len(self.flat) + np.cumsum(size) - size))
-            self.keys, self.first, self.size, self.flat = keys[order], first[order], np.concatenate((self.size, size))[order], np.concatenate((self.flat, ids))
+            self.first = np.concatenate((self.first, len(self.flat) + np.cumsum(size) - size))[order]
+            self.word = np.concatenate((self.word, len(self.bytes) + np.cumsum(length) - length))[order]
+            self.length, self.size = np.concatenate((self.length, length))[order], np.concatenate((self.size, size))[order]
+            self.keys, self.flat, self.bytes = keys[order], np.concatenate((self.flat, ids)), np.concatenate((self.bytes, np.frombuffer(b"".join(words), dtype=np.uint8)))
             place = np.searchsorted(self.keys, key)
         return place
 

@@ -43,7 +43,7 @@ def features(texts: list[bytes], bits: int) -> tuple[np.ndarray, np.ndarray]:
     keep[1:] = (shape[1:] != shape[:-1]) | ((shape[1:] != 97) & (shape[1:] != 65) & (shape[1:] != 57))
     at = np.zeros(len(shape) + 1, dtype=np.int64)
     np.cumsum(keep, out=at[1:])
-    p = tx.Prefix(tx.BYTE[shape[keep]])
+    p = tx.Prefix(shape[keep])
     start = w.start
     shapes = p.of(at[start] - (~keep[start]), at[w.end]) if n else np.zeros(0, np.uint64)
     words = w.hash

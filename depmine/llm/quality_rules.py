@@ -66,10 +66,17 @@ def measured(texts: list[bytes]) -> np.ndarray:
         start, stop = start[busy], stop[busy]
         doc = np.searchsorted(w.at, start, side="right") - 1
         key = tx.mix(w.prefix.of(start, stop) + doc.astype(np.uint64) * tx._C1)
-        distinct = np.unique(key, return_index=True)[1]
+        distinct, number = np.unique(key, return_index=True, return_inverse=True)[1:]
         lines = np.bincount(doc, minlength=b - a)
         out[a:b, 3] = lines
         out[a:b, 4] = lines - np.bincount(doc[distinct], minlength=b - a)
+        again = np.flatnonzero(distinct[number] != np.arange(len(key)))
+        size, like = (stop - start)[again], distinct[number[again]]
+        alike = size == (stop - start)[like]
+        alike[alike] = tx.same_bytes(w.buf, start[again][alike], w.buf, start[like][alike], size[alike])
+        for d in np.unique(doc[again][~alike]).tolist():  # lines that only share a hash
+            own = [line for line in texts[a + d].split(b"\n") if line.strip(b" \t\n\x0b\x0c\r")]
+            out[a + d, 4] = len(own) - len(set(own))
         # words in 3-word windows that occur twice or more in the document
         n = len(w)
         if n >= 3:

@@ -87,11 +87,11 @@ def _sliding_min(x: np.ndarray, width: int) -> np.ndarray:
     return x if size == width else np.minimum(x[: len(x) - (width - size)], x[width - size :])
 
 
-def triggers(prefix: tx.Prefix, n: int, p: Parse) -> np.ndarray:
+def triggers(values: np.ndarray, p: Parse) -> np.ndarray:
     """Where trigger contexts begin, document borders aside."""
-    if n < p.context:
+    if len(values) < p.context:
         return np.zeros(0, np.int64)
-    g = tx.mix((prefix.sums[p.gram :] - prefix.sums[: -p.gram]) * prefix.back[: n - p.gram + 1])
+    g = tx.grams(values, p.gram)
     side = _sliding_min(g, p.reach)
     m = len(g) - 2 * p.reach
     middle = g[p.reach : p.reach + m]
@@ -111,7 +111,7 @@ class Entries:
 def entries(u: Units, prefix: tx.Prefix, p: Parse) -> Entries:
     """All windows of the chunk, each in one entry, in order of place."""
     n = len(u.values)
-    at = triggers(prefix, n, p)
+    at = triggers(u.values, p)
     doc = np.searchsorted(u.low, at, side="right") - 1
     # empty documents share their beginning with the next one; the last such has the units
     keep = at + p.context <= u.high[doc]

@@ -2,8 +2,11 @@
 
 Documents are handled as bytes objects; a *chunk* is a run of whole documents
 joined by newlines, so that a few megabytes are processed by each numpy call.
-Hashes are 64 bit: prefix sums of mixed values times powers of an odd base, so
-the hash of any substring is one subtraction and one product.
+Substring hashes are polynomials modulo the prime 2**61 - 1 in a random base:
+prefix sums of values times powers of the base, so the hash of any substring is
+one subtraction and one product.  Two different strings of up to n values share
+one for at most n of the 2**61 bases, whatever their structure (a power of two
+as the modulus would let structured strings meet in every base).
 """
 
 from __future__ import annotations
@@ -14,8 +17,10 @@ import numpy as np
 
 U = np.uint64
 _C1, _C2, _C3 = U(0x9E3779B97F4A7C15), U(0xBF58476D1CE4E5B9), U(0x94D049BB133111EB)
-BASE = 0x5851F42D4C957F2D
-INVERSE = pow(BASE, -1, 1 << 64)
+PRIME = (1 << 61) - 1
+_P = U(PRIME)
+BASE = 0x13F9E28C6B5A70D7 % PRIME
+INVERSE = pow(BASE, -1, PRIME)
 
 SPACE = np.zeros(256, dtype=bool)
 SPACE[[0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D]] = True
@@ -33,39 +38,131 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x
 
 
-#: One random-looking value for each byte.
-BYTE = mix((np.arange(1, 257, dtype=np.uint64)) * _C1)
+#: Values that are worked on at once, so that what lies between two steps stays in the processor's cache.
+STRIP = 1 << 14
+
+
+def _strips(n: int) -> Iterator[slice]:
+    return (slice(i, min(i + STRIP, n)) for i in range(0, n, STRIP))
+
+
+def _fold(x: np.ndarray) -> np.ndarray:
+    """x modulo PRIME up to one more PRIME: below 2**61 + 8."""
+    return (x & _P) + (x >> U(61))
+
+
+def _reduced(x: np.ndarray) -> np.ndarray:
+    """x modulo PRIME, for x below 2**63."""
+    x = _fold(x)
+    x -= (x >= _P) * _P
+    return x
+
+
+def times(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """a * b modulo PRIME, for a and b below PRIME."""
+    low, mid = U((1 << 31) - 1), U((1 << 30) - 1)
+    a1, a0, b1, b0 = a >> U(31), a & low, b >> U(31), b & low
+    cross = a1 * b0
+    cross += a0 * b1
+    a1 *= b1
+    a1 <<= U(1)
+    a1 += cross >> U(30)
+    cross &= mid
+    cross <<= U(31)
+    a1 += cross
+    a0 *= b0
+    a1 += a0
+    return _reduced(a1)
+
 
 _powers: tuple[np.ndarray, np.ndarray] = (np.ones(1, U), np.ones(1, U))
 
 
 def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    """BASE**i and BASE**-i for i < n, grown on demand."""
+    """BASE**i and BASE**-i modulo PRIME for i < n, grown on demand; kept up to a few million."""
     global _powers
-    if len(_powers[0]) < n:
-        size = 1 << (n - 1).bit_length()
-        both = []
-        for base in (BASE, INVERSE):
-            steps = np.full(size, base, dtype=U)
-            steps[0] = 1
-            both.append(np.cumprod(steps, dtype=U))
-        if size > 1 << 24:
-            return both[0], both[1]
+    if len(_powers[0]) >= n:
+        return _powers
+    both = []
+    for base, x in zip((BASE, INVERSE), _powers, strict=True):
+        while len(x) < n:
+            x = np.concatenate((x, times(x, U(pow(base, len(x), PRIME)))))
+        both.append(x)
+    if n <= 1 << 22:
         _powers = (both[0], both[1])
-    return _powers
+    return both[0], both[1]
 
 
 class Prefix:
-    """Substring hashes of one sequence of uint64 values."""
+    """Substring hashes of one sequence of bytes or uint64 values, whose terms are summed up in two halves that cannot overflow."""
 
     def __init__(self, values: np.ndarray):
-        self.forward, self.back = powers(len(values) + 1)
-        self.sums = np.zeros(len(values) + 1, dtype=U)
-        np.cumsum(values * self.forward[: len(values)], dtype=U, out=self.sums[1:])
+        n = len(values)
+        forward, self.back = powers(n + 1)
+        small = values.dtype == np.uint8 and n <= 1 << 24  # the sums stay below 2**24 * 2**8 * 2**31
+        self.shift = U(31 if small else 30)
+        self.high, self.low = np.zeros(n + 1, dtype=U), np.zeros(n + 1, dtype=U)
+        lower = (U(1) << self.shift) - U(1)
+        high = low = U(0)
+        for part in _strips(n):
+            v, f, out = values[part].astype(U), forward[part], slice(part.start + 1, part.stop + 1)
+            if values.dtype == np.uint8:
+                v += U(1)
+            if small:
+                over, under = f >> self.shift, f & lower
+                over *= v
+                under *= v
+            else:
+                v = times(_reduced(v), f)
+                over, under = v >> self.shift, v & lower
+            over[0] += high
+            under[0] += low
+            np.cumsum(over, out=self.high[out])
+            np.cumsum(under, out=self.low[out])
+            high, low = self.high[part.stop], self.low[part.stop]
 
     def of(self, start: np.ndarray, end: np.ndarray) -> np.ndarray:
         """Hashes of values[start:end]."""
-        return mix((self.sums[end] - self.sums[start]) * self.back[start])
+        out = np.empty(len(start), dtype=U)
+        up, rest = self.shift, U(61) - self.shift
+        for part in _strips(len(start)):
+            a, b = start[part], end[part]
+            high, low = _reduced(self.high[b] - self.high[a]), self.low[b] - self.low[a]
+            turned = (high & ((U(1) << rest) - U(1))) << up
+            turned += high >> rest
+            turned += _fold(low)
+            out[part] = mix(times(_reduced(turned), self.back[a]))
+        return out
+
+
+def grams(values: np.ndarray, width: int) -> np.ndarray:
+    """A hash of each ``width`` neighbouring values, by joining halves; n - width + 1 of them. Up to eight bytes are told apart exactly."""
+    packed = values.dtype == np.uint8 and width <= 8
+
+    def join(a: np.ndarray, b: np.ndarray, size: int) -> np.ndarray:
+        return a | (b << U(8 * size)) if packed else mix(a * _C1 + b)
+
+    n = max(0, len(values) - width + 1)
+    out = np.empty(n, dtype=U)
+    for part in _strips(n):
+        v = values[part.start : part.stop + width - 1].astype(U)
+        one = v if packed else mix(v + _C1)
+        h, size = one, 1
+        for bit in bin(width)[3:]:
+            h, size = join(h[:-size], h[size:], size), 2 * size
+            if bit == "1":
+                h, size = join(h[:-1], one[size:], size), size + 1
+        out[part] = mix(h) if packed else h
+    return out
+
+
+def same_bytes(a: np.ndarray, at: np.ndarray, b: np.ndarray, to: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """Whether a[at:at + size] equals b[to:to + size], for each of the (not empty) places."""
+    if not len(size):
+        return np.zeros(0, dtype=bool)
+    first = np.cumsum(size) - size
+    step = np.arange(int(first[-1] + size[-1]))
+    return np.logical_and.reduceat(a[np.repeat(at - first, size) + step] == b[np.repeat(to - first, size) + step], first)
 
 
 def relax() -> None:
@@ -119,7 +216,7 @@ class Words:
         self.start, self.end = spans(SPACE[self.buf])
         #: first word of each document, with the end
         self.first = np.searchsorted(self.start, self.at)
-        self.prefix = Prefix(BYTE[LOWER[self.buf] if lower else self.buf]) if hashed else None
+        self.prefix = Prefix(LOWER[self.buf] if lower else self.buf) if hashed else None
         self.hash = self.prefix.of(self.start, self.end) if hashed else None
 
     def __len__(self) -> int:

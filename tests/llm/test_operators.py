@@ -529,3 +529,59 @@ def test_registered():
 
     names = entry.queries()
     assert "pipeline" in names and all(any(n.startswith(f"op{i}_") for n in names) for i in range(1, 11))
+
+
+def alternating(n, a="a", b="b"):
+    """The word that doubles by its own complement: polynomial hashes modulo a power of two cannot tell it from its complement."""
+    w = a
+    while len(w) < n:
+        w += w.translate(str.maketrans(a + b, b + a))
+    return w
+
+
+def test_structured_strings(monkeypatch):
+    from depmine import _tokenizer_assets
+
+    from depmine.llm import jaccard_join, packing, quality_rules, repeats
+    from depmine.llm import text as tx
+
+    encoder = packing.Encoder(_tokenizer_assets.path("word_bpe_49k.json"))
+    for n in (512, 1024, 2048, 4096):
+        x, y = alternating(n), alternating(n, "b", "a")
+        t = f"{x} {y}"
+        assert next(encoder.ids([t.encode()], 1)).tolist() == [*encoder.tokenizer.encode(t, add_special_tokens=False).ids, 1]
+        assert quality_rules.measured([f"{x}\n{y}\n{x}\n".encode()])[0][:5].tolist() == [3, 3 * n, 0, 3, 1]
+        h, first = jaccard_join.shingle_sets([x.encode(), y.encode(), x.encode()], 5)
+        keys = jaccard_join.set_keys(h, first)
+        assert keys[0] == keys[2] != keys[1]
+        hashes = tx.Words([t.encode()]).hash
+        assert hashes[0] != hashes[1]
+    assert len(repeats.triggers(np.frombuffer(alternating(4096).encode(), np.uint8), repeats.Parse(100, 8, 14, 32))) > 0
+    # what rests on equal words and lines compares them: hashes of few values change nothing
+    texts = [(r[1] or "").encode() for r in ROWS[:80]]
+    want, measures = [a.tolist() for a in encoder.ids(texts, 1)], quality_rules.measured(texts)
+    real = tx.Prefix.of
+    monkeypatch.setattr(tx.Prefix, "of", lambda self, a, b: real(self, a, b) % np.uint64(61))
+    fresh = packing.Encoder(_tokenizer_assets.path("word_bpe_49k.json"))
+    assert [a.tolist() for a in fresh.ids(texts, 1)] == want
+    assert (quality_rules.measured(texts)[:, :5] == measures[:, :5]).all()
+
+
+def test_prefix_hashes():
+    from depmine.llm import text as tx
+
+    rng = np.random.default_rng(2)
+    a, b = (rng.integers(0, tx.PRIME, 500, dtype=np.uint64) for _ in range(2))
+    a[:9] = b[:9] = tx.PRIME - 1
+    assert [int(x) * int(y) % tx.PRIME for x, y in zip(a, b, strict=True)] == tx.times(a, b).tolist()
+    v = rng.integers(0, 256, 40_000).astype(np.uint8)
+    v[20_000:] = v[:20_000]
+    wide = a[v % 250]
+    for values in (v, wide):
+        p = tx.Prefix(values)
+        start, size = rng.integers(0, 10_000, 300), rng.integers(0, 9_000, 300)
+        assert (p.of(start, start + size) == p.of(start + 20_000, start + 20_000 + size)).all()
+        assert len(set(p.of(start, start + 9_000).tolist())) == len(set(start.tolist()))
+        for width in (1, 3, 8, 35):
+            g = tx.grams(values, width)
+            assert len(g) == len(v) - width + 1 and (g[: 20_000 - width] == g[20_000 : 40_000 - width]).all()
