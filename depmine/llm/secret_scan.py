@@ -8,16 +8,23 @@ favours O by more than all transitions around it can gain is O in the best
 sequence, so decoding runs over the stretches between such words only and is
 still exact.
 
-The field is trained here, by maximum likelihood, on windows of words around
-the patterns' matches and around other words, from at most ``bound`` documents
-(those with the smallest hashes of doc_id, a documented bound); all whole texts
-are scanned.  Its weights are a few hundred numbers and are sent to all tasks.
+The field is trained here, by maximum likelihood, on windows of words of a
+bounded sample of documents (``frames.sampled``; the bounds are parameters); all
+whole texts are scanned.  The patterns' own matches would teach it the patterns
+only, so most of what it learns from is made up: random keys, encoded strings,
+pass phrases and key blocks put between the words of sampled texts, half of them
+without any telling word near them, and beside them look-alikes that are no
+secrets (addresses, links, dates, numbers, names).  In half of the windows the
+features that name the patterns' own marks are blanked.  ``margin`` is taken off
+the tags of secrets, which are far rarer in texts than in the windows.  Texts of
+fewer words than a window are not learned from.  The weights are a few hundred
+numbers and are sent to all tasks.
 
 Spans are code points, end exclusive.  Pattern spans always stay; spans of the
 field that overlap none of them are added, under the kind ``field``.
 
-Defined cases: null text is empty and has no span; a sample without any match
-gives a field that adds nothing; repeated rows are scanned each.
+Defined cases: null text is empty and has no span; a sample without a text that
+is long enough gives a field that adds nothing; repeated rows are scanned each.
 """
 
 from __future__ import annotations
@@ -33,7 +40,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from depmine.llm import text as tx
-from depmine.llm.frames import raw_text
+from depmine.llm.frames import raw_text, sampled
 
 KINDS = ("assign", "access", "hex", "field")
 # Fixed patterns of the contract.
@@ -77,7 +84,12 @@ _DIGIT, _LOWER, _UPPER = (_table(x) for x in ("0123456789", "abcdefghijklmnopqrs
 _SECRET = _DIGIT | _LOWER | _UPPER | _table("+/_.=-")
 _JOIN = _table("=:")
 _HIGH = np.arange(256) >= 128
-N_SHAPE = 22
+_VOWEL = _table("aeiouyAEIOUY")
+_ADDRESS = _table("@")
+#: Classes whose changes within a word are counted: digits, small letters, capitals, all else.
+_KIND = np.full(256, 3, dtype=np.uint8)
+_KIND[_DIGIT], _KIND[_LOWER], _KIND[_UPPER] = 0, 1, 2
+N_SHAPE = 29
 N_FILE = 4
 N_FEATURES = N_SHAPE + 9 + N_FILE
 
@@ -87,11 +99,15 @@ def emissions_input(texts: list[bytes]) -> tuple[tx.Words, np.ndarray]:
     w = tx.Words(texts, hashed=False)
     n = len(w)
     counts = []
-    for table in (_DIGIT, _LOWER, _UPPER, _HEX, _SECRET, _JOIN, _HIGH):
+    kind = _KIND[w.buf]
+    change = np.zeros(len(kind), dtype=bool)
+    change[1:] = kind[1:] != kind[:-1]
+    change[w.start] = False
+    for mark in (*(t[w.buf] for t in (_DIGIT, _LOWER, _UPPER, _HEX, _SECRET, _JOIN, _HIGH, _VOWEL, _ADDRESS)), change):
         upto = np.zeros(len(w.buf) + 1, dtype=np.int32)
-        np.cumsum(table[w.buf], out=upto[1:])
+        np.cumsum(mark, out=upto[1:])
         counts.append(upto[w.end] - upto[w.start])
-    digit, lower, upper, hexa, secret, join, high = counts
+    digit, lower, upper, hexa, secret, join, high, vowel, address, changes = counts
     size = (w.end - w.start).astype(np.int32)
     keyword = np.zeros(n, dtype=bool)
     raw = w.buf.tobytes()
@@ -122,6 +138,13 @@ def emissions_input(texts: list[bytes]) -> tuple[tx.Words, np.ndarray]:
         keyword & (join > 0) & (size >= 12),
         digit == size,
         (size >= 16) & (digit >= 3) & (secret >= size - 6) & (lower + upper >= 6),
+        address > 0,
+        changes >= 3,
+        changes >= 6,
+        4 * changes >= size,
+        5 * vowel < lower + upper,
+        (size >= 12) & (changes >= 4) & (address == 0),
+        (size >= 20) & (changes >= 8) & (address == 0) & (secret >= size - 4),
     ]
     for j, f in enumerate(shape):
         x[:, 6 + j] = f
@@ -216,7 +239,7 @@ class Field:
             out[starts[:k] + step - 1] = tag[:k]
 
 
-def fit(x: np.ndarray, y: np.ndarray, steps: int = 120, rate: float = 0.2, l2: float = 1e-3) -> Field:
+def fit(x: np.ndarray, y: np.ndarray, steps: int = 100, rate: float = 0.2, l2: float = 1e-3) -> Field:
     """Maximum likelihood over windows x (windows, length, features) with tags y, by Adam; forward-backward for all windows at once."""
     n, length, k = x.shape
     barred = np.zeros((3, 3))
@@ -225,8 +248,8 @@ def fit(x: np.ndarray, y: np.ndarray, steps: int = 120, rate: float = 0.2, l2: f
     theta = [np.zeros((k + 1, 3)), np.zeros((3, 3)), np.zeros(3)]
     m, v = [np.zeros_like(t) for t in theta], [np.zeros_like(t) for t in theta]
     one = np.eye(3)[y]
-    xb = np.concatenate([x, np.ones((n, length, 1), x.dtype)], axis=2)
-    goal = [np.einsum("nlk,nlt->kt", xb, one), np.einsum("nls,nlt->st", one[:, :-1], one[:, 1:]), one[:, 0].sum(axis=0)]
+    xb = np.concatenate([x, np.ones((n, length, 1), x.dtype)], axis=2).reshape(n * length, k + 1).astype(np.float64)
+    goal = [xb.T @ one.reshape(n * length, 3), np.einsum("nls,nlt->st", one[:, :-1], one[:, 1:]), one[:, 0].sum(axis=0)]
 
     def lse(a, axis):
         top = a.max(axis=axis, keepdims=True)
@@ -234,7 +257,7 @@ def fit(x: np.ndarray, y: np.ndarray, steps: int = 120, rate: float = 0.2, l2: f
 
     for t in range(1, steps + 1):
         emit, move, start = theta[0], theta[1] + barred, theta[2] + no_start
-        e = xb @ emit
+        e = (xb @ emit).reshape(n, length, 3)
         f, g = np.empty((length, n, 3)), np.zeros((length, n, 3))
         f[0] = start + e[:, 0]
         for i in range(1, length):
@@ -246,7 +269,7 @@ def fit(x: np.ndarray, y: np.ndarray, steps: int = 120, rate: float = 0.2, l2: f
         pairs = np.zeros((3, 3))
         for i in range(length - 1):
             pairs += np.exp(f[i][:, :, None] + move + (e[:, i + 1] + g[i + 1])[:, None, :] - z[:, None, None]).sum(axis=0)
-        mean = [np.einsum("nlk,lnt->kt", xb, single), pairs, single[0].sum(axis=0)]
+        mean = [xb.T @ single.transpose(1, 0, 2).reshape(n * length, 3), pairs, single[0].sum(axis=0)]
         for j in range(3):
             grad = (goal[j] - mean[j]) / n - l2 * theta[j]
             m[j] = 0.9 * m[j] + 0.1 * grad
@@ -255,57 +278,138 @@ def fit(x: np.ndarray, y: np.ndarray, steps: int = 120, rate: float = 0.2, l2: f
     return Field(theta[0].astype(np.float32), theta[1] + barred, theta[2] + no_start)
 
 
-def training_windows(texts: list[bytes], half: int = 7, others: int = 3, seed: int = 5) -> tuple[np.ndarray, np.ndarray]:
-    """Windows of words around pattern matches, around words that look alike and around any words; tags of the words."""
+_ALNUM = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789"
+
+
+def _drawn(rng: np.random.Generator, chars: str, low: int, high: int) -> str:
+    return "".join(chars[i] for i in rng.integers(0, len(chars), rng.integers(low, high + 1)))
+
+
+def made_secret(rng: np.random.Generator) -> tuple[str, str, str]:
+    """What stands before a made-up secret, the secret, what stands after it."""
+    letters = _ALNUM[26:52]
+    kind = rng.integers(0, 8)
+    if kind == 0:
+        value = _drawn(rng, _ALNUM, 18, 64)
+    elif kind == 1:
+        value = _drawn(rng, _ALNUM + "+/", 22, 88) + "=" * int(rng.integers(0, 3))
+    elif kind == 2:
+        value = _drawn(rng, letters, 2, 5) + str(rng.choice(["_", "-"])) + _drawn(rng, _ALNUM, 18, 48)
+    elif kind == 3:
+        value = _drawn(rng, "0123456789ABCDEF", 24, 64)
+    elif kind == 4:
+        value = ".".join(_drawn(rng, _ALNUM + "-_", 16, 60) for _ in range(3))
+    elif kind == 5:
+        value = _drawn(rng, "0123456789abcdef", 32, 64)
+    elif kind == 6:
+        value = _drawn(rng, _ALNUM[:26] + _ALNUM[52:], 20, 40)
+    else:
+        value = "\n".join([_drawn(rng, _ALNUM + "+/", 64, 64) for _ in range(rng.integers(2, 5))] + [_drawn(rng, _ALNUM + "+/", 10, 60) + "="])
+        return "-----BEGIN KEY-----\n", value, "\n-----END KEY-----"
+    before, after = [("", ""), ("", "."), ("", ","), ('"', '"'), ("'", "'"), ("(", ")"), ("key=", ""), ("password: ", ""), ("secret is ", ""), ("Bearer ", ""), ("auth: ", ""), ("token ", ""), ("use ", ""), ("id ", "")][rng.integers(0, 14)]
+    return before, value, after
+
+
+def look_alike(rng: np.random.Generator) -> str:
+    """A word or some with digits or of unusual form that is no secret."""
+    letters, digits = _ALNUM[26:52], _ALNUM[52:]
+    word = _drawn(rng, letters, 3, 9)
+    forms = [
+        lambda: f"{word}.{_drawn(rng, digits, 1, 4)}@{_drawn(rng, letters, 3, 8)}{_drawn(rng, digits, 0, 1)}.example.com",
+        lambda: f"https://{word}.example.com/{_drawn(rng, letters, 3, 10)}/{_drawn(rng, digits, 1, 9)}?{word}={_drawn(rng, digits, 1, 5)}",
+        lambda: f"20{_drawn(rng, digits, 2, 2)}-{_drawn(rng, digits, 2, 2)}-{_drawn(rng, digits, 2, 2)}T{_drawn(rng, digits, 2, 2)}:{_drawn(rng, digits, 2, 2)}:00Z",
+        lambda: _drawn(rng, digits, 5, 24),
+        lambda: f"+{_drawn(rng, digits, 2, 2)}-{_drawn(rng, digits, 3, 3)}-{_drawn(rng, digits, 4, 8)}",
+        lambda: f"{word}-{_drawn(rng, digits, 1, 2)}.{_drawn(rng, digits, 1, 2)}.{_drawn(rng, digits, 1, 3)}",
+        lambda: f"{word}_{_drawn(rng, letters, 3, 9)}_{_drawn(rng, letters, 2, 9)}",
+        lambda: "".join(_drawn(rng, letters, 3, 8).title() for _ in range(rng.integers(2, 5))),
+        lambda: _drawn(rng, letters + _ALNUM[:26], 1, 1) * int(rng.integers(8, 60)),
+        lambda: f"/{word}/{_drawn(rng, letters, 3, 8)}{_drawn(rng, digits, 1, 2)}/{_drawn(rng, letters, 3, 8)}.txt",
+        lambda: _drawn(rng, _ALNUM[:26], 8, 20),
+        lambda: _drawn(rng, letters, 14, 30),
+        lambda: f"{word}=" + _drawn(rng, letters, 3, 9),
+        lambda: _drawn(rng, letters, 2, 3) + "," + _drawn(rng, digits, 1, 3) + "." + _drawn(rng, digits, 2, 2) + "$",
+        lambda: f"the {word} token is {_drawn(rng, letters, 3, 9)}",
+        lambda: f"{word}" + "#" * int(rng.integers(1, 6)) + "&&&",
+        lambda: _drawn(rng, _ALNUM, 3, 8),
+    ]
+    return forms[rng.integers(0, len(forms))]()
+
+
+def planted(text: bytes, rng: np.random.Generator) -> tuple[bytes, list[tuple[int, int]]]:
+    """The text with made-up secrets and look-alikes between its words; the secrets' places in bytes."""
+    start, _ = tx.spans(np.append(tx.SPACE[np.frombuffer(text, np.uint8)], True))
+    places = np.sort(rng.choice(start, min(len(start), 2 + len(start) // 60), replace=False)) if len(start) else np.zeros(0, np.int64)
+    out, at, size, spans = [], 0, 0, []
+    for i, place in enumerate(places.tolist()):
+        if i % 2:
+            before, value, after = "", " ".join(look_alike(rng) for _ in range(rng.integers(1, 5))), ""
+        else:
+            before, value, after = made_secret(rng)
+            first = size + place - at + len(before)
+            spans.append((first, first + len(value)))
+        piece = text[at:place] + f"{before}{value}{after} ".encode()
+        out.append(piece)
+        size += len(piece)
+        at = place
+    return b"".join([*out, text[at:]]), spans
+
+
+#: Features that stand for the patterns' own marks: long and all but hexadecimal, the access mark, the keyword by itself and near.
+_MARKS = [6 + 4, 6 + 8, 6 + 9, 6 + 13, N_SHAPE, N_SHAPE + 1, N_SHAPE + 2]
+
+
+def training_windows(texts: list[bytes], half: int = 7, others: int = 4, most: int = 4000, seed: int = 5) -> tuple[np.ndarray, np.ndarray]:
+    """Windows of words around secrets - the patterns' matches and planted ones -, around words that look alike and around any words; tags of the words. A third of them at most holds secrets that the patterns find."""
     rng = np.random.default_rng(seed)
-    xs, ys = [], []
-    for text in texts:
-        w, x = emissions_input([text])
-        if len(w) < 2 * half + 1:
-            continue
-        y = np.zeros(len(w), dtype=np.int8)
-        decoded = text.decode("utf-8", "replace")
-        plain = len(decoded) == len(text)
-        for _, _, end, secret in base_spans(decoded):
-            a = secret if plain else len(decoded[:secret].encode())
-            b = end if plain else len(decoded[:end].encode())
-            first, last = np.searchsorted(w.start, a, side="right") - 1, np.searchsorted(w.start, b - 1, side="right") - 1
-            y[first : last + 1] = I
-            y[first] = B
-        centres = set(np.flatnonzero(y == B).tolist())
-        alike = np.flatnonzero((x[:, 21] > 0) | (x[:, 15] > 0) | (x[:, 3:6].sum(axis=1) > 0) & (x[:, 6] > 0))
-        centres |= set(rng.permutation(alike)[:others].tolist()) | set(rng.integers(0, len(w), others).tolist())
-        for c in centres:
-            a = min(max(0, c - half), len(w) - 2 * half - 1)
-            ys.append(y[a : a + 2 * half + 1])
-            xs.append(x[a : a + 2 * half + 1])
-    if not xs:
+    kept: dict[str, list] = {"pattern": [], "planted": [], "other": []}
+    share = {"pattern": most // 6, "planted": most // 3, "other": most - most // 6 - most // 3}
+    for number, text in enumerate(texts):
+        if all(len(kept[k]) >= share[k] for k in ("planted", "other")):
+            break
+        for with_planted in (False, True):
+            raw, spans = planted(text, rng) if with_planted else (text, [])
+            w, x = emissions_input([raw])
+            if len(w) < 2 * half + 1:
+                continue
+            y, own = np.zeros(len(w), dtype=np.int8), np.zeros(len(w), dtype=bool)
+            decoded = raw.decode("utf-8", "replace")
+            plain = len(decoded) == len(raw)
+            found = [(secret, end) if plain else (len(decoded[:secret].encode()), len(decoded[:end].encode())) for _, _, end, secret in base_spans(decoded)]
+            for a, b in [*found, *spans]:
+                first, last = np.searchsorted(w.start, a, side="right") - 1, np.searchsorted(w.start, b - 1, side="right") - 1
+                y[first : last + 1] = I
+                y[first] = B
+                own[first] = (a, b) in spans
+            alike = np.flatnonzero((y == O) & ((x[:, 21] > 0) | (x[:, 15] > 0) | (x[:, 23] > 0) | (x[:, 3:6].sum(axis=1) > 0)))
+            picks = {"pattern": np.flatnonzero((y == B) & ~own), "planted": np.flatnonzero((y == B) & own), "other": np.concatenate([rng.permutation(alike)[:others], rng.integers(0, len(w), 2)])}
+            if with_planted and number % 2:
+                x[:, _MARKS] = 0
+            for kind, centres in picks.items():
+                for c in centres.tolist()[: share[kind] - len(kept[kind])]:
+                    a = min(max(0, c - half), len(w) - 2 * half - 1)
+                    kept[kind].append((x[a : a + 2 * half + 1].copy(), y[a : a + 2 * half + 1].copy()))
+    windows = [pair for kind in kept.values() for pair in kind]
+    if not windows:
         return np.zeros((0, 2 * half + 1, N_FEATURES), np.float32), np.zeros((0, 2 * half + 1), np.int8)
-    y = np.stack(ys)
+    y = np.stack([b for _, b in windows])
     y[:, 0][y[:, 0] == I] = B
-    return np.stack(xs), y
+    return np.stack([a for a, _ in windows]), y
 
 
-def train(docs: DataFrame, bound: int = 4000, most: int = 3000) -> Field | None:
-    """Fit on at most ``bound`` documents and ``most`` windows, in one task that gets no more than these."""
-    count = docs.count()
-    if not count:
-        return None
-    place = F.pmod(F.xxhash64(F.col("doc_id")), F.lit(1 << 30))
-    near = raw_text(docs.where(place < int((1 << 30) * min(1.0, 1.1 * bound / count))))
+def train(docs: DataFrame, bound: int = 4000, most: int = 4000, most_bytes: int = 16 << 20, margin: float = 2.0) -> Field | None:
+    """Fit on at most ``bound`` documents of ``most_bytes`` in all and ``most`` windows of them, in one task that gets no more than these."""
+    near = sampled(raw_text(docs), bound, most_bytes)
 
     def run(key: tuple[pa.Scalar, ...], table: pa.Table) -> pa.Table:
-        rows = sorted(zip(table.column("h").to_pylist(), table.column("text").to_pylist(), strict=True))[:bound]
-        x, y = training_windows([t for _, t in rows])
-        has = (y == B).any(axis=1)
-        if not has.any():
+        x, y = training_windows(sorted(table.column("text").to_pylist(), key=lambda t: hashlib.sha256(t).digest()), most=most)
+        if not (y == B).any():
             return pa.table({"emit": pa.array([], pa.binary()), "move": pa.array([], pa.binary()), "start": pa.array([], pa.binary())})
-        keep = np.flatnonzero(has)[: most // 2]
-        pick = np.sort(np.concatenate([keep, np.flatnonzero(~has)[: most - len(keep)]]))
-        f = fit(x[pick], y[pick])
+        f = fit(x, y)
+        f.emit[-1, [B, I]] -= margin
         return pa.table({"emit": [f.emit.tobytes()], "move": [f.move.tobytes()], "start": [f.start.tobytes()]})
 
-    fitted = near.select(F.xxhash64("doc_id").alias("h"), "text").groupBy(F.lit(1).alias("one")).applyInArrow(run, "emit binary, move binary, start binary").collect()
+    fitted = near.select("text").groupBy(F.lit(1).alias("one")).applyInArrow(run, "emit binary, move binary, start binary").collect()
     if not fitted:
         return None
     return Field(np.frombuffer(bytes(fitted[0]["emit"]), np.float32).reshape(-1, 3), np.frombuffer(bytes(fitted[0]["move"])).reshape(3, 3), np.frombuffer(bytes(fitted[0]["start"])))
@@ -379,7 +483,9 @@ def scan(docs: DataFrame, field: Field | None) -> DataFrame:
 def masked(docs: DataFrame, field: Field | None) -> DataFrame:
     """docs with every secret in ``text`` replaced by MASK (of an assignment, its value); ``n_chars`` follows where it is a column."""
     sent = docs.sparkSession.sparkContext.broadcast(field)
-    place, with_size = docs.columns.index("text"), "n_chars" in docs.columns
+    docs_columns = list(docs.columns)
+    place, with_size = docs_columns.index("text"), "n_chars" in docs_columns
+    plain = docs.toDF(*(f"c{i}" for i in range(len(docs_columns))))  # names may be any
 
     def hide(text: bytes, spans: list[tuple[int, int, int, int]]) -> str:
         s, out, at = text.decode("utf-8", "replace"), [], 0
@@ -401,9 +507,9 @@ def masked(docs: DataFrame, field: Field | None) -> DataFrame:
             arrays = list(batch.columns)
             arrays[place] = pa.array(new, column.type)
             if with_size:
-                j = batch.schema.get_field_index("n_chars")
+                j = docs_columns.index("n_chars")
                 old = arrays[j].to_pylist()
                 arrays[j] = pa.array([len(t) if f and t is not None else o for t, f, o in zip(new, found, old, strict=True)], arrays[j].type)
             yield pa.RecordBatch.from_arrays(arrays, schema=batch.schema)
 
-    return docs.mapInArrow(run, docs.schema)
+    return plain.mapInArrow(run, plain.schema).toDF(*docs_columns)
