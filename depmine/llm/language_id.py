@@ -12,10 +12,9 @@ negative cross-entropies, its temperature fitted on part of the sample; a text
 is ``rejected`` when its cross-entropy is above what nearly all of the sample's
 texts in that language have.
 
-Training takes at most ``bound`` documents of each language (those with the
-smallest hashes of doc_id) and at most ``cut`` bytes of words in total of each,
-both documented bounds; all whole texts are scored.  The model's size is
-bounded with them, so it is broadcast.
+Training takes a bounded sample of each language (``frames.sampled``; documents,
+bytes of one language and bytes in all are parameters); all whole texts are
+scored.  The model's size is bounded with them, so it is broadcast.
 
 Defined cases: null text or text without a letter is ``und`` with score 0;
 languages unknown to the sample cannot be predicted; without any sample every
@@ -33,7 +32,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from depmine.llm import text as tx
-from depmine.llm.frames import raw_text
+from depmine.llm.frames import raw_text, sampled
 
 ORDER = 5
 MARK = 0x10FFFF + 1  # word boundary
@@ -275,20 +274,13 @@ def _calibrate(model: Model, samples: dict[str, list[bytes]]) -> None:
         model.scale = float(grid[int(np.argmin(loss))])
 
 
-def train(docs: DataFrame, learn: Column, bound: int = 800, **options) -> Model:
-    """Fit on at most ``bound`` documents of each language, from rows where ``learn`` holds and text and lang are not null."""
-    rows = docs.where(learn & F.col("lang").isNotNull() & F.col("text").isNotNull())
-    place = F.pmod(F.xxhash64(F.col("doc_id")), F.lit(1 << 30))
-    sizes = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).collect()}
-    if not sizes:
-        return fit({})
-    near = F.lit(False)
-    for lang, n in sorted(sizes.items()):
-        near = near | ((F.col("lang") == lang) & (place < int((1 << 30) * min(1.0, 0.9 * bound / n))))
+def train(docs: DataFrame, learn: Column, bound: int = 800, most_bytes: int = 5_000_000, all_bytes: int = 100_000_000, **options) -> Model:
+    """Fit on at most ``bound`` documents and ``most_bytes`` of each language, fewer bytes where all languages would have over ``all_bytes``, from rows where ``learn`` holds and text and lang are not null."""
+    rows = raw_text(docs.where(learn & F.col("lang").isNotNull() & F.col("text").isNotNull()), "lang")
+    n = rows.agg(F.countDistinct("lang").alias("n")).first()["n"]
     found: dict[str, list[bytes]] = {}
-    for r in raw_text(rows.where(near), "lang").orderBy(F.xxhash64("doc_id"), "doc_id").toLocalIterator():
-        if len(kept := found.setdefault(r["lang"], [])) < bound:
-            kept.append(bytes(r["text"]))
+    for r in sampled(rows, bound, min(most_bytes, all_bytes // max(1, n)), "lang").orderBy("doc_id", "text").collect():
+        found.setdefault(r["lang"], []).append(bytes(r["text"]))
     return fit(found, **options)
 
 

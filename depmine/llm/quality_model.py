@@ -5,12 +5,13 @@ shapes of its words (letters by case, digits, other bytes; runs shortened) and
 pairs of shapes (a word followed by itself is one feature whatever the word), each hashed into ``2**bits`` weights; a feature that occurs
 k times of n has the value k / sqrt(n), so a score is one sparse dot product.
 
-Training reads at most ``bound`` labelled documents (the ones with the smallest
-hashes of doc_id, a documented bound); scoring covers every whole text.  The
-weights are ``2**bits`` floats whatever the input, so they are broadcast.
+Training reads a bounded sample of labelled documents (``frames.sampled``; the
+bounds are parameters); scoring covers every whole text.  The weights are
+``2**bits`` floats whatever the input, so they are broadcast.
 
 Defined cases: null or empty text has no features and gets the score of the
-bias alone; null labels are not learned from; without any labelled row every
+bias alone; labels that are null or neither 0 nor 1, and those of a doc_id that
+is labelled both ways, are not learned from; without any labelled row every
 score is 0.5; repeated rows are scored each.
 """
 
@@ -25,7 +26,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from depmine.llm import text as tx
-from depmine.llm.frames import raw_text
+from depmine.llm.frames import raw_text, sampled
 
 _SHAPE = np.arange(256, dtype=np.uint8)
 _SHAPE[97:123] = ord("a")
@@ -104,10 +105,11 @@ def fit(texts: list[bytes], labels: np.ndarray, bits: int = 18, passes: int = 4,
     return Model(every[:n].astype(np.float32), float(every[n]), bits)
 
 
-def train(docs: DataFrame, labels: DataFrame, learn: Column, bound: int = 6000, **options) -> Model:
-    """Fit on at most ``bound`` rows of labels (doc_id, quality) for which ``learn`` holds."""
-    pick = labels.where(learn & F.col("quality").isNotNull()).select("doc_id", F.col("quality").cast("int").alias("quality")).dropDuplicates(["doc_id"]).orderBy(F.xxhash64("doc_id"), "doc_id").limit(bound)
-    rows = raw_text(docs).join(F.broadcast(pick), "doc_id").select("doc_id", "text", "quality").orderBy("doc_id").toPandas()
+def train(docs: DataFrame, labels: DataFrame, learn: Column, bound: int = 6000, most_bytes: int = 32 << 20, **options) -> Model:
+    """Fit on at most ``bound`` documents, of ``most_bytes`` in all, that rows of labels (doc_id, quality) for which ``learn`` holds mark."""
+    known = labels.where(learn & F.col("quality").isin(0, 1)).groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.min("quality").alias("quality"), F.max("quality").alias("other"))
+    marked = raw_text(docs).join(known.where("quality = other").select("doc_id", F.col("quality").cast("int").alias("quality")), "doc_id")
+    rows = sampled(marked, bound, most_bytes).toPandas().sort_values(["doc_id", "text"])
     return fit([bytes(t) for t in rows["text"]], rows["quality"].to_numpy(dtype=np.int64), **options)
 
 
