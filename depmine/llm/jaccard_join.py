@@ -465,11 +465,10 @@ def representatives(docs: DataFrame, **options) -> DataFrame:
     least by a hash of the whole row; partial aggregation keeps groups of copies out of single tasks.
     """
     found = grouped(docs, **options)
-    number, row = F.col("doc_id").cast("long"), F.struct(*(F.col(f"`{c}`") for c in docs.columns))
-    kept = found.where("component_id = doc_id").select(F.col("doc_id").alias("k_doc")).distinct()
-    out = docs.join(kept, number == F.col("k_doc"), "left_semi")
-    bare = docs.where(number.isNull()).select(_text_hash().alias("__h"), row.alias("__row"))
-    lone = found.where("doc_id is null and (n_shingles = 0 or component_id is null and key = head)").select(F.col("hash").alias("__h"), F.when(F.col("n_shingles") > 0, F.col("key")).alias("__key")).distinct()
-    bare = bare.join(lone, "__h")
-    one = bare.where("__key is not null").groupBy("__key").agg(F.min_by("__row", F.xxhash64(F.to_json("__row"))).alias("__row"))
-    return out.union(bare.where("__key is null").select("__row.*")).union(one.select("__row.*"))
+    src = docs.select(F.col("doc_id").cast("long").alias("number"), F.when(F.col("doc_id").isNull(), _text_hash()).alias("hash"), F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row"))
+    kept = found.where("component_id = doc_id").select(F.col("doc_id").alias("number")).distinct()
+    out = src.join(kept, "number", "left_semi").select("row.*")
+    lone = found.where("doc_id is null and (n_shingles = 0 or component_id is null and key = head)").select("hash", F.when(F.col("n_shingles") > 0, F.col("key")).alias("key")).distinct()
+    bare = src.where("number is null").join(lone, "hash")
+    one = bare.where("key is not null").groupBy("key").agg(F.min_by("row", F.xxhash64(F.to_json("row"))).alias("row"))
+    return out.union(bare.where("key is null").select("row.*")).union(one.select("row.*"))

@@ -30,6 +30,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from depmine.llm import text as tx
 from depmine.llm.frames import raw_text, written
@@ -149,22 +150,23 @@ def thresholds(measures: DataFrame, keys: list[str], fence: float | None = None)
     return q.withColumn("bound", bound).groupBy(*keys).agg(F.max("n").alias("n"), F.map_from_entries(F.collect_list(F.struct("ratio", "bound"))).alias("limits"))
 
 
-def judge(measures: DataFrame, least: int = 30, fence: float | None = None) -> DataFrame:
-    """The measures (with lang and source) with base_failed and kept.
+def judge(measures: DataFrame, least: int = 30, fence: float | None = None, corpus: DataFrame | None = None) -> DataFrame:
+    """The measures (with lang and source) with base_failed and kept; ``corpus``: measures that the thresholds follow, if not these.
 
     One threshold row for each language and source; these joins are left to
     the optimizer, which broadcasts them when small.  The corpus has one row.
     """
-    narrow = thresholds(measures, ["lang", "source"], fence).where(F.col("n") >= least).select("lang", "source", F.col("limits").alias("narrow"))
-    wide = thresholds(measures, ["lang"], fence).where(F.col("n") >= least).select("lang", F.col("limits").alias("wide"))
-    whole = thresholds(measures, [], fence).select(F.col("limits").alias("whole"))
+    corpus = measures if corpus is None else corpus
+    narrow = thresholds(corpus, ["lang", "source"], fence).where(F.col("n") >= least).select("lang", "source", F.col("limits").alias("narrow"))
+    wide = thresholds(corpus, ["lang"], fence).where(F.col("n") >= least).select("lang", F.col("limits").alias("wide"))
+    whole = thresholds(corpus, [], fence).select(F.col("limits").alias("whole"))
     m, a, b = measures.alias("m"), narrow.alias("a"), wide.alias("b")
     both = m.join(a, F.col("m.lang").eqNullSafe(F.col("a.lang")) & F.col("m.source").eqNullSafe(F.col("a.source")), "left").join(b, F.col("m.lang").eqNullSafe(F.col("b.lang")), "left").crossJoin(F.broadcast(whole))
-    narrowest, language, corpus = F.col("a.narrow"), F.col("b.wide"), F.col("whole")
+    narrowest, language, all_ = F.col("a.narrow"), F.col("b.wide"), F.col("whole")
     fails = F.lit(False)
     for r in RATIOS:
         # least() skips nulls: what a group has no limit of its own for
-        limit = F.least(narrowest[r], language[r], F.when(F.col("m.lang").isNull() | language.isNull(), corpus[r]))
+        limit = F.least(narrowest[r], language[r], F.when(F.col("m.lang").isNull() | language.isNull(), all_[r]))
         fails = fails | F.coalesce(_ratio(r) > limit, F.lit(False))
     base = base_failed()
     return both.select("m.*", base.alias("base_failed"), (~base & ~fails).alias("kept"))
@@ -173,9 +175,23 @@ def judge(measures: DataFrame, least: int = 30, fence: float | None = None) -> D
 def accepted(docs: DataFrame, **options) -> DataFrame:
     """The rows of ``docs`` whose document is kept, columns unchanged.
 
-    Measures come back by doc_id; rows that share a doc_id stay or go each by
-    its own text (the text's hash is part of the key).
+    Texts are measured twice, once for the thresholds and once where rows are
+    kept, so that no text is shuffled; only the thresholds are joined.  A table
+    without lang or source is judged as if these were null.
     """
-    src = docs.withColumn("__h", F.xxhash64(F.col("text")))
-    verdict = judge(written(measure(src, "lang", "source", "__h"), "measures"), **options).where("kept").select("doc_id", "__h").distinct()
-    return src.join(verdict.withColumnRenamed("doc_id", "__d").withColumnRenamed("__h", "__g"), F.col("doc_id").cast("long").eqNullSafe(F.col("__d")) & (F.col("__h") == F.col("__g")), "left_semi").drop("__h")
+    known = {c.lower() for c in docs.columns}
+    groups = [(F.col(c) if c in known else F.lit(None).cast("string")).alias(c) for c in ("lang", "source")]
+    src = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row"), F.coalesce(F.col("text").cast("binary"), F.lit(b"")).alias("text"), *groups)
+
+    def taken(*keep: str) -> DataFrame:
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                rows = measured(batch.column("text").to_pylist())
+                tx.relax()
+                yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in keep), *(pa.array(rows[:, i]) for i in range(rows.shape[1]))], names=[*keep, *MEASURES])
+
+        fields = T.StructType([*src.select(*keep).schema.fields, *(T.StructField(m, T.LongType()) for m in MEASURES)])
+        return src.select(*keep, "text").mapInArrow(run, fields)
+
+    corpus = written(taken("lang", "source"), "measures")
+    return judge(taken("row", "lang", "source"), corpus=corpus, **options).where("kept").select("row.*")
