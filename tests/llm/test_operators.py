@@ -105,6 +105,8 @@ def test_suffix_automaton(docs):
             assert n == longest
     reference = ROWS[9][1]
     found = {r["doc_id"]: r["spans"] for r in known_spans(docs, [reference], 35).collect()}
+    french = docs.sparkSession.createDataFrame([(1, "a mot\u00a0: b c"), (1, "z z"), (1, "z z")], "doc_id long, text string")
+    assert sorted(len(r["spans"]) for r in known_spans(french, ["x mot\u00a0: b"], 2).collect()) == [0, 0, 1]
     assert found[8 * 3] and found[9 * 3] == [(0, len(words(reference)))] or found[9 * 3][0]["start"] == 0
     assert not found[0]
 
@@ -178,6 +180,34 @@ def test_secret_scan(docs, none):
     assert secret_scan.scan(none, secret_scan.train(none)).count() == 0 and secret_scan.masked(none, None).columns == none.columns
 
 
+def test_secret_field_finds_unlabelled_secrets(docs):
+    """Precision and recall of the field's own spans, on forms of secrets and texts that it was not trained on."""
+    from depmine.llm import secret_scan
+
+    rng = random.Random(8)
+    field = secret_scan.train(docs.where("doc_id % 2 = 0"))
+    alnum = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789"
+    draw = lambda n, chars=alnum: "".join(rng.choice(chars) for _ in range(n))
+    forms = [lambda: "AIza" + draw(35), lambda: f"xoxb-{draw(12, '0123456789')}-{draw(24)}", lambda: f"sk_live_{draw(24)}", lambda: draw(40, alnum + "/+"), lambda: f"{draw(24)}.{draw(6)}.{draw(27, alnum + '_-')}", lambda: draw(32, "0123456789ABCDEF")]
+    plain = [r[1] for r in ROWS if r[0] % 2 and len(words(r[1])) > 60]
+    found = planted = right = added = 0
+    texts, places = [], []
+    for i in range(300):
+        w = rng.choice(plain).split()
+        secret = rng.choice(forms)()
+        at = rng.randrange(len(w))
+        texts.append(" ".join([*w[:at], rng.choice(["", "", "the key is", "use"]), secret, *w[at:]]))
+        places.append((texts[-1].index(secret), texts[-1].index(secret) + len(secret)))
+    clean = [" ".join([*words(t), f"{draw(5).lower()}.{i}@mail{i % 9}.example.com", f"https://a.example.com/{i}/{draw(6).lower()}", "2024-05-01T10:00:00Z", "12345678901234567890"]) for i, t in enumerate(plain)]
+    for spans, place in zip(secret_scan.scanned([t.encode() for t in texts + clean], field), [*places, *[None] * len(clean)], strict=True):
+        own = [(s, e) for s, kind, e, _ in spans if kind == 3]
+        planted += place is not None
+        found += place is not None and any(s <= place[0] and e >= place[1] for s, e in own)
+        added += len(own)
+        right += sum(place is not None and s < place[1] and e > place[0] for s, e in own)
+    assert found >= 0.85 * planted and right >= 0.95 * added
+
+
 def test_viterbi_is_exact():
     from depmine.llm.secret_scan import N_FEATURES, Field
 
@@ -283,12 +313,78 @@ def test_quality_model(spark, docs, none):
     assert (s[:10] > 0.5).all() and (s[10:] < 0.5).all()
     ids, first = q.features([b"", b"a b", b"a"], 18)
     assert np.diff(first).tolist() == [0, 6, 2] and len(ids) == 8
-    labels = spark.createDataFrame([(30 + 3 * i, i % 2, 0) for i in range(20)] + [(0, None, 0)], "doc_id long, quality int, toxic int")
+    labels = spark.createDataFrame([(30 + 3 * i, i % 2, 0) for i in range(20)] + [(0, None, 0), (30, 1, 0), (33, 7, 1)], "doc_id long, quality int, toxic int")
     out = q.score(docs, q.train(docs, labels, F.lit(True)))
     assert out.count() == docs.count() and out.where("score is null or score < 0 or score > 1").count() == 0
     assert q.score(none, q.train(none, labels, F.lit(True))).count() == 0
 
 
+def test_quality_model_is_ftrl():
+    """Weights and scores against the update rule in plain Python, one weight at a time."""
+    from depmine.llm import quality_model as q
+
+    rng = random.Random(14)
+    texts = [" ".join(rng.choice(["ab", "Cd", "e9", "##"]) for _ in range(rng.randint(0, 12))).encode() for _ in range(30)]
+    labels = [rng.randrange(2) for _ in texts]
+    alpha, beta, l1, l2, bits = 0.3, 1.0, 0.02, 1.0, 10
+    model = q.fit(texts, np.array(labels), bits=bits, passes=3)
+    z, g2, bias = collections.Counter(), collections.Counter(), 1 << bits
+
+    def weight(i):
+        sign = 1 if z[i] > 0 else -1
+        return 0.0 if abs(z[i]) <= l1 else -(z[i] - sign * l1) / ((beta + g2[i] ** 0.5) / alpha + l2)
+
+    def values(t):
+        ids = q.features([t], bits)[0].tolist()
+        return {**{i: n / len(ids) ** 0.5 for i, n in collections.Counter(ids).items()}, bias: 1.0}
+
+    order = np.random.default_rng(7)
+    for _ in range(3):
+        for k in order.permutation(len(texts)):
+            x = values(texts[k])
+            w = {i: weight(i) for i in x}
+            p = 1 / (1 + np.exp(-sum(w[i] * v for i, v in x.items())))
+            for i, v in x.items():
+                g = (p - labels[k]) * v * 0.5 / (labels.count(labels[k]) / len(labels))
+                z[i] += g - ((g2[i] + g * g) ** 0.5 - g2[i] ** 0.5) / alpha * w[i]
+                g2[i] += g * g
+    assert abs(model.bias - weight(bias)) < 1e-9 and all(abs(model.weights[i] - weight(i)) < 1e-6 for i in range(bias))
+    want = [1 / (1 + np.exp(-sum(weight(i) * v for i, v in values(t).items()))) for t in texts]
+    assert np.allclose(model.scores(texts), want, atol=1e-5)
+
+
+def test_samples_are_bounded(spark):
+    """Whatever is repeated, a sample has different rows within its bounds."""
+    from depmine.llm.frames import raw_text, sampled
+
+    rows = [(7, "same text", "en")] * 500 + [(7, f"text {i}", "en") for i in range(100)] + [(i, "x" * 400, "fr") for i in range(100)] + [(1, "y" * 5000, "fr"), (2, None, "fr"), (3, "", "en")]
+    docs = raw_text(spark.createDataFrame(rows, "doc_id long, text string, lang string").repartition(5), "lang")
+    for bound, most in ((30, 10_000), (1000, 4000), (1000, 1 << 20)):
+        out = [(r["doc_id"], bytes(r["text"]), r["lang"]) for r in sampled(docs, bound, most, "lang").collect()]
+        assert len(out) == len(set(out)) and set(out) <= {(i, (t or "").encode(), g) for i, t, g in rows if t}
+        for lang, n in (("en", 101), ("fr", 101)):
+            own = [t for _, t, g in out if g == lang]
+            assert 0 < len(own) <= min(bound, n) and sum(map(len, own)) <= most
+    assert len(sampled(docs, 1000, 1 << 20).collect()) == 202
+    assert sampled(docs.limit(0), 10, 1000).count() == 0 and sampled(docs.limit(0), 10, 1000, "lang").count() == 0
+
+
+CLASHES = ["k_doc", "__d", "__g", "__h", "row", "number", "hash", "key", "c_doc", "c_found", "c_words", "matches", "doc", "n_shingles", "component_id", "base_failed", "word_chars", "whole", "narrow", "sample_mark", "a.b"]
+
+
+def test_clashing_columns(docs, small, spark):
+    """Stages that keep rows keep them with any further columns."""
+    import corpus_pipeline
+
+    wide = docs.select("*", *(F.lit(i).alias(c) for i, c in enumerate(CLASHES)))
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        few, many = stage(spark, docs, small), stage(spark, wide, small)
+        assert many.columns == wide.columns, name
+        assert collections.Counter(tuple(r)[: len(docs.columns)] for r in many.collect()) == collections.Counter(tuple(r) for r in few.collect()), name
+    bare = docs.select("doc_id", "text")
+    assert dict(corpus_pipeline.STAGES)["quality_rules"](spark, bare, small).count() > 0
+
+
 def test_jaccard_join(docs, none, monkeypatch):
     from depmine.llm import jaccard_join as q
 
@@ -418,7 +514,8 @@ def test_decontamination(spark, docs, none):
 
     word = lambda t: re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", (t or "").translate(ABC))
     passage = words(ROWS[9][1])
-    items = [(1, " ".join(passage[5:25])), (2, "One"), (3, None), (4, ""), (5, "not in any document of these at all, surely no"), (10, " ".join(passage[:12]).upper()), (10, "b c")]
+    items = [(1, " ".join(passage[5:25])), (2, "One"), (3, None), (4, ""), (5, "not in any document of these at all, surely no"), (10, " ".join(passage[:12]).upper()), (10, "b c"), (20, " ".join(passage[30:40]))]
+    items += [*items, (20, " ".join(passage[30:40]))]  # repeated rows are one item
     bench = spark.createDataFrame(items, "item_id long, text string")
     windows = collections.defaultdict(set)
     for i, t in items:
@@ -440,10 +537,60 @@ def test_decontamination(spark, docs, none):
     clean = q.clean(docs, bench)
     assert clean.columns == docs.columns and clean.count() == sum(n for k, n in want.items() if not k[-1])
     assert q.report(docs, bench.limit(0)).where("contaminated").count() == 0 and q.report(none, bench).count() == 0
+    twice = docs.sparkSession.createDataFrame([(1, items[-1][1]), (None, "x " + items[-1][1]), (None, "y")], "doc_id long, text string")
+    assert sorted((r["n_words"], r["n_hit"]) for r in q.report(twice, bench.where("item_id = 20")).collect()) == [(1, 0), (10, 10), (11, 10)]
+    many = docs.sparkSession.createDataFrame([(1, "a " * 40 + "b")], "doc_id long, text string")
+    assert q.proximity_matches(many, docs.sparkSession.createDataFrame([(1, "a b")], "item_id long, text string"), slop=30).count() == 1
     near = q.proximity_matches(docs, bench)
     assert {r["doc_id"] for r in near.where("item_id = '1'").collect()} >= {8 * 3, 9 * 3}
 
 
+def test_language_model_is_kneser_ney():
+    """Log-probabilities against interpolated Kneser-Ney over plain dictionaries."""
+    from depmine.llm import language_id as q
+
+    rng = random.Random(12)
+    order = 4
+    samples = {lang: [" ".join("".join(rng.choice(letters) for _ in range(rng.randint(1, 6))) for _ in range(30)).encode() for _ in range(20)] for lang, letters in (("aa", "abcd"), ("bb", "cdeü"))}
+    model = q.fit(samples, order=order)
+    counted = {lang: [w.decode() for i, t in enumerate(s) if i % 5 for w in t.split()] for lang, s in samples.items()}
+    alphabet = {c for words_ in counted.values() for w in words_ for c in w} | {"$"}
+    uniform = 1 / (len(alphabet) + 1)
+    for j, lang in enumerate(model.langs):
+        raw, before = collections.Counter(), collections.defaultdict(set)
+        for w in counted[lang]:
+            line = ["^", *w, "$"]
+            for end in range(1, len(line)):
+                for n in range(1, min(order, end + 1) + 1):
+                    raw[tuple(line[end - n + 1 : end + 1])] += 1
+                    if n < order and n <= end:
+                        before[tuple(line[end - n + 1 : end + 1])].add(line[end - n])
+        count = {g: len(before[g]) if len(g) < order and before[g] else n for g, n in raw.items()}
+        total, kinds, discount = collections.Counter(), collections.Counter(), {}
+        for g, n in count.items():
+            total[g[:-1]] += n
+            kinds[g[:-1]] += 1
+        for n in range(1, order + 1):
+            ones, twos = (sum(c == k for g, c in count.items() if len(g) == n) for k in (1, 2))
+            discount[n] = min(0.95, max(0.1, ones / max(1.0, ones + 2.0 * twos)))
+
+        def probability(line, end, n):
+            if n == 0:
+                return uniform
+            g = tuple(line[end - n + 1 : end + 1])
+            lower = probability(line, end, n - 1)
+            if not total[g[:-1]]:
+                return lower
+            return max(count.get(g, 0) - discount[n], 0) / total[g[:-1]] + discount[n] * kinds[g[:-1]] / total[g[:-1]] * lower
+
+        tried = sorted({w for v in counted.values() for w in v})[:150] + ["zzz", "axb", "üü"]
+        logs, _ = model.word_logs([w.encode() for w in tried])
+        for w, found in zip(tried, logs[:, j], strict=True):
+            line = ["^", *w, "$"]
+            want = sum(np.log(probability(line, end, min(order, end + 1))) for end in range(1, len(line)))
+            assert abs(want - found) < 1e-9, (lang, w)
+
+
 def test_language_id(docs, none):
     from depmine.llm import language_id as q
 
