@@ -3,22 +3,20 @@
 An agree set is the set of columns on which two rows agree.  A sample is drawn
 from the ordered pairs of distinct rows that agree on its *focus* (all pairs,
 for the empty focus): groups by weight n * (n - 1), then two different rows.
-Draws are numbers below the total weight; prefix sums over partitions turn them
-into (group, i, j) and then into stored rows, in two scans for all foci at once,
-with nothing larger than the draws in any one place - no group is ranked or
-gathered, however large it is.
+All of it is one Spark job for all foci together, on the executors: a group's
+expected draws decide, with a hash of its key, how many it gets, so few groups
+are chosen, whatever their number, and these are broadcast; of a chosen group
+the rows with the smallest hashes stay, as many as its draws need, so no group
+is ranked or gathered, however large it is.  Where the population is no larger
+than the sample, the same job gives all of its pairs.
 """
 
 from __future__ import annotations
 
-import random
-from collections.abc import Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
-import pandas as pd
-from pyspark import TaskContext
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from depmine.functions.exprs import agree_mask
@@ -68,22 +66,6 @@ def _from_rows(focus: int, rows: list, population: int, exhaustive: bool) -> Agr
     return AgreeSample(focus, masks, counts, int(counts.sum()), population, exhaustive)
 
 
-def _keys(pdf: pd.DataFrame, positions: list[int]) -> np.ndarray:
-    """One 64-bit key for the codes of a focus; 0 for rows that agree with none."""
-    if not positions:
-        return np.ones(len(pdf), dtype=np.int64)
-    h = np.zeros(len(pdf), dtype=np.uint64)
-    alive = np.ones(len(pdf), dtype=bool)
-    for i in positions:
-        c = pdf[f"c{i}"].to_numpy()
-        alive &= c != 0
-        h = (h ^ c.astype(np.uint64)) * np.uint64(0x9E3779B97F4A7C15)
-        h ^= h >> np.uint64(29)
-        h *= np.uint64(0xBF58476D1CE4E5B9)
-    h |= np.uint64(1)
-    return np.where(alive, h.view(np.int64), 0)
-
-
 def exhaustive_sample(enc: EncodedTable, focus: int, population: int) -> AgreeSample:
     """All pairs that agree on the focus: for small populations; the sample is then the truth."""
     cols = enc.columns(focus)
@@ -99,134 +81,84 @@ def exhaustive_sample(enc: EncodedTable, focus: int, population: int) -> AgreeSa
     return _from_rows(focus, found, population, True)
 
 
-def focused_samples(enc: EncodedTable, wanted: dict[int, int], seed: int) -> dict[int, AgreeSample]:
-    """Samples by focus -> number of draws; all foci share two scans of the encoded rows."""
+def _share(seed: int, salt: str, *columns) -> Column:
+    """A number in [0, 1) that the columns decide."""
+    return F.pmod(F.xxhash64(F.lit(f"{salt}{seed}"), *columns), F.lit(1 << 53)) / float(1 << 53)
+
+
+def _key(enc: EncodedTable, focus: int) -> Column:
+    """Names a row's group; null for rows that agree with none."""
+    cols = [F.col(c) for c in enc.columns(focus)]
+    if len(cols) == 1:
+        return F.when(cols[0] != 0, cols[0])
+    whole = F.lit(True)
+    for c in cols:
+        whole = whole & (c != 0)
+    return F.when(whole, F.xxhash64(*cols)) if cols else F.lit(1).cast("long")
+
+
+def _sizes(enc: EncodedTable, foci: list[int]) -> DataFrame:
+    """focus, key, n of the groups of two rows and more: those of single attributes were counted by the encoding."""
     spark = enc.df.sparkSession
-    foci = sorted(wanted)
-    positions = {f: [i for i in range(enc.n) if f >> i & 1] for f in foci}
-    used = sorted({i for p in positions.values() for i in p})
-    rows = enc.df
+    parts = [spark.createDataFrame([(0, 1, enc.rows)], "focus long, key long, n long")] if 0 in foci else []
+    ones = [f.bit_length() - 1 for f in foci if f.bit_count() == 1]
+    if ones:
+        parts.append(enc.groups.where(F.col("i").isin(ones)).select(F.call_function("shiftleft", F.lit(1).cast("long"), F.col("i")).alias("focus"), F.col("code").alias("key"), "n"))
+    many = [F.struct(F.lit(f).cast("long").alias("focus"), _key(enc, f).alias("key")) for f in foci if f.bit_count() > 1]
+    if many:
+        each = enc.df.select(F.explode(F.array(*many)).alias("x")).where("x.key is not null")
+        parts.append(each.groupBy("x.focus", "x.key").agg(F.count(F.lit(1)).alias("n")).where("n > 1"))
+    out = parts[0]
+    for p in parts[1:]:
+        out = out.unionAll(p)
+    return out
 
-    def groups(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        # combine before the shuffle
-        for pdf in batches:
-            for f in foci:
-                if not positions[f]:
-                    yield pd.DataFrame({"focus": [f], "key": [1], "n": [len(pdf)]})
-                    continue
-                k = _keys(pdf, positions[f])
-                k, n = np.unique(k[k != 0], return_counts=True)
-                yield pd.DataFrame({"focus": f, "key": k, "n": n})
-
-    scan = rows.select("row_id", *(f"c{i}" for i in used))
-    sized = scan.mapInPandas(groups, "focus long, key long, n long").groupBy("focus", "key").agg(F.sum("n").alias("n")).where("n > 1").persist()
-    weight = (F.col("n").cast("double") * (F.col("n") - 1)).alias("w")
-    totals = {(r["focus"], r["p"]): r["w"] for r in sized.select("focus", F.spark_partition_id().alias("p"), weight).groupBy("focus", "p").agg(F.sum("w").alias("w")).collect()}
-    plan: dict[int, dict[int, list[float]]] = {}  # partition -> focus -> draws, as offsets into its weight
-    for f in foci:
-        parts = sorted(p for g, p in totals if g == f)
-        if not parts:
-            continue
-        ends = np.cumsum([totals[f, p] for p in parts])
-        rng = np.random.default_rng([seed, f % (1 << 32), f >> 32, wanted[f]])
-        draws = np.sort(rng.random(wanted[f]) * ends[-1])
-        which = np.minimum(np.searchsorted(ends, draws, side="right"), len(parts) - 1)
-        for j, p in enumerate(parts):
-            own = draws[which == j]
-            if len(own):
-                plan.setdefault(p, {})[f] = (own - (ends[j] - totals[f, p])).tolist()
-    sent = spark.sparkContext.broadcast(plan)
-
-    def choose(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        own = sent.value.get(TaskContext.get().partitionId(), {})
-        at = dict.fromkeys(own, 0.0)
-        for pdf in batches:
-            for f, draws in own.items():
-                part = pdf[pdf["focus"] == f]
-                if not len(part):
-                    continue
-                n = part["n"].to_numpy(dtype=np.float64)
-                ends = at[f] + np.cumsum(n * (n - 1))
-                d = np.array(draws)
-                mine = (d >= at[f]) & (d < ends[-1])
-                at[f] = ends[-1]
-                if mine.any():
-                    g = np.minimum(np.searchsorted(ends, d[mine], side="right"), len(part) - 1)
-                    yield pd.DataFrame({"focus": f, "key": part["key"].to_numpy()[g], "n": part["n"].to_numpy()[g]})
-
-    chosen = sized.mapInPandas(choose, "focus long, key long, n long").collect()
-    sized.unpersist()
-    # two different places in each chosen group
-    rng = random.Random(f"{seed}-{foci}")
-    places: dict[tuple[int, int], list[tuple[int, int]]] = {}
-    order: list[tuple[int, int, int, int]] = []
-    for r in sorted(chosen, key=lambda r: (r["focus"], r["key"], r["n"])):
-        i = rng.randrange(r["n"])
-        j = rng.randrange(r["n"] - 1)
-        order.append((r["focus"], r["key"], i, j + (j >= i)))
-    for d, (f, k, i, j) in enumerate(order):
-        places.setdefault((f, k), []).extend([(i, 2 * d), (j, 2 * d + 1)])
-    keys = {f: np.array(sorted(k for g, k in places if g == f), dtype=np.int64) for f in foci}
-    sent_keys = spark.sparkContext.broadcast(keys)
-
-    def local(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        p = TaskContext.get().partitionId()
-        held = {f: np.zeros(len(k), dtype=np.int64) for f, k in sent_keys.value.items()}
-        for pdf in batches:
-            for f, k in sent_keys.value.items():
-                if len(k):
-                    own = _keys(pdf, positions[f])
-                    at = np.minimum(np.searchsorted(k, own), len(k) - 1)
-                    held[f] += np.bincount(at[k[at] == own], minlength=len(k))
-        for f, n in held.items():
-            some = np.flatnonzero(n)
-            if len(some):
-                yield pd.DataFrame({"p": p, "focus": f, "key": sent_keys.value[f][some], "n": n[some]})
-
-    # where in which partition each place is: at most chosen groups x partitions numbers
-    where: dict[int, dict[int, dict[int, list[tuple[int, int]]]]] = {}
-    upto: dict[tuple[int, int], int] = {}
-    for r in sorted(scan.mapInPandas(local, "p int, focus long, key long, n long").collect(), key=lambda r: r["p"]):
-        at = upto.get((r["focus"], r["key"]), 0)
-        upto[r["focus"], r["key"]] = at + r["n"]
-        own = [(i - at, d) for i, d in places[r["focus"], r["key"]] if at <= i < at + r["n"]]
-        if own:
-            where.setdefault(r["p"], {}).setdefault(r["focus"], {})[r["key"]] = own
-    sent_where = spark.sparkContext.broadcast(where)
-    n_cols = enc.n
-
-    def pick(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        own = sent_where.value.get(TaskContext.get().partitionId(), {})
-        seen = {(f, k): 0 for f, by in own.items() for k in by}
-        for pdf in batches:
-            out = []
-            for f, by in own.items():
-                key = _keys(pdf, positions[f])
-                for k, places_ in by.items():
-                    at = np.flatnonzero(key == k)
-                    base = seen[f, k]
-                    for i, d in places_:
-                        if base <= i < base + len(at):
-                            out.append((d, at[i - base]))
-                    seen[f, k] = base + len(at)
-            if out:
-                part = pdf.iloc[[o[1] for o in out]][[f"c{i}" for i in range(n_cols)]].reset_index(drop=True)
-                part.insert(0, "d", [o[0] for o in out])
-                yield part
-
-    picked = rows.select("row_id", *(f"c{i}" for i in range(n_cols))).mapInPandas(pick, ", ".join(["d long", *(f"c{i} long" for i in range(n_cols))])).toPandas() if where else pd.DataFrame(columns=["d"])
-    out = {}
-    codes = np.zeros((2 * len(order), n_cols), dtype=np.int64)
-    if len(picked):
-        codes[picked["d"].to_numpy()] = picked[[f"c{i}" for i in range(n_cols)]].to_numpy()
-    left, right = codes[0::2], codes[1::2]
-    agree = (left == right) & (left != 0)
-    masks = (agree.astype(object) * [1 << i for i in range(n_cols)]).sum(axis=1) if len(order) else np.zeros(0)
-    masks = np.array(masks, dtype=np.int64)
-    of_focus = np.array([o[0] for o in order], dtype=np.int64)
+
+def focused_samples(enc: EncodedTable, wanted: dict[int, int], seed: int, population: dict[int, int] | None = None, whole: frozenset[int] = frozenset()) -> dict[int, AgreeSample]:
+    """Samples by focus -> number of draws; ``population``: pairs that agree on each focus, counted here where not given; ``whole``: foci whose pairs are all taken.
+
+    Expected draws are raised by four standard deviations and what is over at the end is left out at random, so a sample
+    has the draws wanted but in rare cases.  Two draws of one group may share a row.
+    """
+    foci = sorted(wanted)
+    sizes = _sizes(enc, foci)
+    weight = F.col("n").cast("double") * (F.col("n") - 1)
+    if population is None:
+        population = dict.fromkeys(foci, 0) | {r["focus"]: int(r["w"]) for r in sizes.groupBy("focus").agg(F.sum(weight).alias("w")).collect()}
+    foci = [f for f in foci if population[f]]
+    out = {f: AgreeSample(f, np.zeros(0, np.int64), np.zeros(0, np.int64), 0, population[f], f in whole) for f in wanted}
+    if not foci:
+        return out
+    rate = F.create_map(*(x for f in foci for x in (F.lit(f).cast("long"), F.lit((wanted[f] + 4 * wanted[f] ** 0.5 + 8) / population[f]))))
+    expected = rate[F.col("focus")] * weight
+    draws = F.floor(expected) + F.when(_share(seed, "group", "focus", "key") < expected - F.floor(expected), 1).otherwise(0)
+    all_pairs = F.col("focus").isin([f for f in foci if f in whole]) if whole else F.lit(False)
+    chosen = sizes.where(F.col("focus").isin(foci)).select("focus", "key", "n", F.when(all_pairs, F.lit(-1)).otherwise(draws).cast("long").alias("draws")).where("draws <> 0")
+    needed = 2 * F.col("draws") + 3 * F.sqrt(2.0 * F.col("draws")) + 6
+    chosen = chosen.select("focus", "key", "draws", F.when(F.col("draws") < 0, F.lit(1.0)).otherwise(needed / F.col("n")).alias("share"))
+    codes = [f"c{i}" for i in range(enc.n)]
+    each = enc.df.select("row_id", F.array(*codes).alias("codes"), F.explode(F.array(*(F.struct(F.lit(f).cast("long").alias("focus"), _key(enc, f).alias("key")) for f in foci))).alias("x")).where("x.key is not null").select("row_id", "codes", "x.*")
+    u = _share(seed, "row", "focus", "row_id")
+    rows = each.join(F.broadcast(chosen), ["focus", "key"]).where(u < F.col("share"))
+    held = rows.groupBy("focus", "key").agg(F.max("draws").alias("draws"), F.sort_array(F.collect_list(F.struct(u.alias("u"), "row_id", "codes"))).alias("rows")).withColumn("m", F.size("rows")).where("m > 1")
+
+    def one(p: Column) -> Column:
+        a = F.pmod(F.xxhash64(F.lit(seed), F.lit(2), "focus", "key", p), F.col("m")).cast("int")
+        return F.struct(a.alias("a"), F.pmod(a + 1 + F.pmod(F.xxhash64(F.lit(seed), F.lit(3), "focus", "key", p), F.col("m") - 1), F.col("m")).cast("int").alias("b"), F.lit(1).alias("times"))
+
+    every = F.flatten(F.transform(F.sequence(F.lit(0), F.col("m") - 2), lambda a: F.transform(F.sequence(a + 1, F.col("m") - 1), lambda b: F.struct(a.alias("a"), b.alias("b"), F.lit(2).alias("times")))))
+    pairs = held.select("focus", "rows", F.explode(F.when(F.col("draws") < 0, every).otherwise(F.transform(F.sequence(F.lit(1).cast("long"), F.greatest("draws", F.lit(1).cast("long"))), one))).alias("p"))
+    sides = pairs.select("focus", "p.times", F.get("rows", F.col("p.a"))["codes"].alias("x"), F.get("rows", F.col("p.b"))["codes"].alias("y"))
+    mask = agree_mask([F.get("x", F.lit(i)) for i in range(enc.n)], [F.get("y", F.lit(i)) for i in range(enc.n)])
+    found: dict[int, list] = {f: [] for f in foci}
+    for r in sides.groupBy("focus", mask.alias("mask")).agg(F.sum("times").alias("cnt")).collect():
+        found[r["focus"]].append(r)
     for f in foci:
-        m, c = np.unique(masks[of_focus == f], return_counts=True)
-        out[f] = AgreeSample(f, m, c, int(c.sum()), 0)
+        s = _from_rows(f, sorted(found[f], key=lambda r: r["mask"]), population[f], f in whole)
+        if s.draws > wanted[f] and f not in whole:
+            counts = np.random.default_rng([seed, f % (1 << 32), f >> 32]).multivariate_hypergeometric(s.counts, wanted[f])
+            s = AgreeSample(f, s.masks[counts > 0], counts[counts > 0], wanted[f], population[f])
+        out[f] = s
     return out
 
 
@@ -245,21 +177,13 @@ class SampleCache:
     def draw(self, foci: dict[int, int]) -> None:
         """Samples for focus -> draws, where no better one is there: exhaustive where the population is as small."""
         population = self.counts.fill(foci)
-        open_: dict[int, int] = {}
-        for f, k in foci.items():
-            old = self.trie.get(f)
-            if old is not None and (old.exhaustive or old.draws >= k):
-                continue
-            if population[f] <= max(k, 2) and f:
-                self.trie.insert(f, exhaustive_sample(self.enc, f, population[f]) if population[f] else AgreeSample(f, np.zeros(0, np.int64), np.zeros(0, np.int64), 0, 0, True))
-                self.exhaustive += 1
-            else:
-                open_[f] = k
+        open_ = {f: k for f, k in foci.items() if (old := self.trie.get(f)) is None or not (old.exhaustive or old.draws >= k)}
+        whole = frozenset(f for f, k in open_.items() if f and population[f] <= max(k, 2))
         if open_:
-            for f, s in focused_samples(self.enc, open_, self.seed + self.drawn).items():
-                s.population = population[f]
+            for f, s in focused_samples(self.enc, open_, self.seed + self.drawn, population, whole).items():
                 self.trie.insert(f, s)
-            self.drawn += len(open_)
+            self.drawn += len(open_) - len(whole)
+            self.exhaustive += len(whole)
 
     def best(self, mask: int) -> AgreeSample | None:
         fit = [s for _, s in self.trie.subsets_of(mask)]

@@ -1,10 +1,12 @@
-"""Dictionary encoding: each column becomes a code, 0 for values that occur once.
-
-Codes are dense numbers of the values that occur twice or more, dealt without a
-global sort: the dictionary's partitions are counted, and each partition numbers
-its own from its offset.  A dictionary joins back by broadcast while it is small
-and by a shuffle otherwise (the optimizer decides); singletons never get an
-entry, so a key column's dictionary is empty.
+"""Encoding: each column becomes a 64-bit code, 0 for values that occur once.
+
+All columns are hashed in one projection.  One aggregation over (column, hash)
+pairs, combined before its shuffle, counts all values of all columns at once;
+what it keeps - the values that occur twice or more - gives the pairs of every
+single column, the groups that samples are drawn from, and the codes that stay.
+A column without repeated values needs no more than a literal 0 and one without
+singletons no more than its hashes; the others look their hashes up among the
+repeated ones, by broadcast where these were counted and found few.
 """
 
 from __future__ import annotations
@@ -14,21 +16,27 @@ from dataclasses import dataclass
 
 import pyarrow as pa
 from pyspark import TaskContext
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from depmine.functions.exprs import groupable
+from depmine.functions.exprs import groupable, pair_sum
 from depmine.plans.store import stored
 
 
 @dataclass
 class EncodedTable:
-    """``df``: row_id and c0..c(n-1); ``names``: the columns encoded; ``rows``: their number."""
+    """``df``: row_id and c0..c(n-1); ``names``: the columns encoded; ``rows``: their number.
+
+    ``groups``: i, code, n of every value of column i that occurs twice or more;
+    ``single``: by column, the pairs, groups and rows of these.
+    """
 
     df: DataFrame
     names: list[str]
     rows: int
+    groups: DataFrame
+    single: dict[int, tuple[int, int, int]]
 
     @property
     def n(self) -> int:
@@ -47,7 +55,7 @@ class EncodedTable:
 
 
 def _numbered(values: DataFrame) -> DataFrame:
-    """code: dense from 1, by partition offsets; values is read twice, so it has to be stable (it is persisted)."""
+    """code: dense from 1, by partition offsets; values is read twice, so it has to be stable (a written table)."""
     counts = {r["p"]: r["n"] for r in values.groupBy(F.spark_partition_id().alias("p")).agg(F.count(F.lit(1)).alias("n")).collect()}
     offsets, at = {}, 1
     for p in sorted(counts):
@@ -62,36 +70,44 @@ def _numbered(values: DataFrame) -> DataFrame:
     return values.mapInArrow(run, T.StructType([*values.schema.fields, T.StructField("code", T.LongType())]))
 
 
-def encode(df: DataFrame, null_equal: bool = True, dense: bool = False) -> EncodedTable:
+def _hash(column: Column, null_equal: bool) -> Column:
+    """Never 0 but for nulls that equal nothing. Hashing treats NaN and -0.0 as grouping does."""
+    h = F.xxhash64(column)
+    h = F.when(h == 0, F.lit(1).cast("long")).otherwise(h)
+    return h if null_equal else F.when(column.isNull(), F.lit(0).cast("long")).otherwise(h)
+
+
+def encode(df: DataFrame, null_equal: bool = True, dense: bool = False, few_codes: int = 1_000_000) -> EncodedTable:
     """Encode all columns of df.
 
-    The code of a repeated value is the hash that groups it within its column's
-    dictionary, or a dense number with ``dense``.  Equality is that of grouping:
-    NaN equals NaN, -0.0 equals 0.0, and null equals null unless ``null_equal``
-    is false, when nulls get 0 as singletons do.
+    The code of a repeated value is its hash, or a dense number with ``dense``.
+    Equality is that of grouping: NaN equals NaN, -0.0 equals 0.0, and null
+    equals null unless ``null_equal`` is false, when nulls get 0 as singletons
+    do.  Up to ``few_codes`` repeated values (16 bytes each) are broadcast.
     """
-    names = df.columns
-    clean = df.toDF(*(f"v{i}" for i in range(len(names))))
-    clean = clean.select(*(groupable(clean[f.name], f.dataType).alias(f.name) for f in clean.schema.fields))
-    base = clean.withColumn("row_id", F.monotonically_increasing_id()).persist()
-    rows, out = base.count(), base
-    held = []
-    for i in range(len(names)):
-        v = f"v{i}"
-        repeated = base.groupBy(F.col(v).alias("d")).agg(F.count(F.lit(1)).alias("k")).where("k > 1")
-        if not null_equal:
-            repeated = repeated.where(F.col("d").isNotNull())
-        if dense:
-            repeated = repeated.select("d").persist()
-            held.append(repeated)
-            words = _numbered(repeated)
+    names, n = df.columns, len(df.columns)
+    clean = df.toDF(*(f"v{i}" for i in range(n)))
+    hashed = clean.select(F.monotonically_increasing_id().alias("row_id"), *(_hash(groupable(clean[f.name], f.dataType), null_equal).alias(f"c{i}") for i, f in enumerate(clean.schema.fields)))
+    base = stored(hashed, "hashed")
+    each = base.select(F.explode(F.array(*(F.struct(F.lit(i).alias("i"), F.col(f"c{i}").alias("d")) for i in range(n)))).alias("x")).select("x.*") if n else base.select(F.lit(0).alias("i"), F.col("row_id").alias("d")).limit(0)
+    groups = stored(each.where("d <> 0").groupBy("i", "d").agg(F.count(F.lit(1)).alias("n")).where("n > 1"), "groups")
+    groups = stored(_numbered(groups), "groups") if dense else groups.withColumn("code", F.col("d"))
+    single = dict.fromkeys(range(n), (0, 0, 0))
+    for r in groups.groupBy("i").agg(pair_sum(F.col("n")).alias("pairs"), F.count(F.lit(1)).alias("groups"), F.sum("n").alias("rows")).collect():
+        single[r["i"]] = int(r["pairs"]), r["groups"], r["rows"]
+    rows, out, codes, joined = base.count(), base, [], 0
+    for i, (_, count, kept) in single.items():
+        c = F.col(f"c{i}")
+        if not kept:
+            codes.append(F.lit(0).cast("long"))
+        elif kept == rows and not dense:
+            codes.append(c)
         else:
-            words = repeated.select("d", F.when(F.xxhash64("d") == 0, F.lit(1)).otherwise(F.xxhash64("d")).cast("long").alias("code"))
-        out = out.join(words.toDF(f"d{i}", f"c{i}"), F.col(v).eqNullSafe(F.col(f"d{i}")), "left").drop(f"d{i}", v)
-        if i % 10 == 9 and i + 1 < len(names):  # keep the plans of wide tables small
-            out = stored(out, "encoding")
-    codes = out.select("row_id", *(F.coalesce(F.col(f"c{i}"), F.lit(0)).cast("long").alias(f"c{i}") for i in range(len(names))))
-    codes = stored(codes, "encoded").persist()
-    for h in (*held, base):
-        h.unpersist()
-    return EncodedTable(codes, list(names), rows)
+            words = groups.where(F.col("i") == i).select(F.col("d").alias(f"d{i}"), F.col("code").alias(f"e{i}"))
+            out = out.join(F.broadcast(words) if count <= few_codes else words, c == F.col(f"d{i}"), "left").drop(f"d{i}")
+            codes.append(F.coalesce(F.col(f"e{i}"), F.lit(0).cast("long")))
+            joined += 1
+            if joined % 10 == 0:  # keep the plans of wide tables small
+                out = stored(out, "encoding")
+    table = out.select("row_id", *(x.alias(f"c{i}") for i, x in enumerate(codes))).persist()
+    return EncodedTable(table, list(names), rows, groups.select("i", "code", "n"), single)

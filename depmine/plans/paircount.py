@@ -3,9 +3,9 @@
 This one function answers every error: a set X is violated by pairs(X), X -> A
 by pairs(X) - pairs(X + A).  A batch of sets is answered by as few jobs as its
 size allows: sets whose columns have few combinations share one table of counts
-(roll-up), from which grouping sets give each of them; the others are separate
-aggregations, united, each over the rows that have no singleton code in its
-columns.
+(roll-up), from which grouping sets give each of them; the others share one
+aggregation of (set, group) keys, from the rows that have no singleton code in
+the set's columns.
 """
 
 from __future__ import annotations
@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from depmine.attrset import bits
-from depmine.functions.exprs import BIG, pair_sum
+from depmine.functions.exprs import pair_sum
 from depmine.plans.encode import EncodedTable
 
 
@@ -45,22 +45,10 @@ class PairCounts:
         self._single()
 
     def _single(self) -> None:
-        """Pairs, groups and repeated rows of every single attribute, in few jobs."""
-        enc = self.enc
-        if not enc.rows:
-            self.memo |= {1 << i: 0 for i in range(enc.n)}
-            self.distinct, self.kept = {1 << i: 0 for i in range(enc.n)}, {1 << i: 0 for i in range(enc.n)}
-            return
-        for at in range(0, enc.n, 16):
-            parts = None
-            for i in range(at, min(at + 16, enc.n)):
-                g = enc.df.where(F.col(f"c{i}") != 0).groupBy(f"c{i}").agg(F.count(F.lit(1)).alias("n"))
-                one = g.agg(pair_sum(F.col("n")).alias("pairs"), F.count(F.lit(1)).alias("groups"), F.coalesce(F.sum("n"), F.lit(0)).alias("rows")).select(F.lit(i).alias("i"), "pairs", "groups", "rows")
-                parts = one if parts is None else parts.unionAll(one)
-            for r in parts.collect():
-                m = 1 << r["i"]
-                self.memo[m], self.distinct[m], self.kept[m] = int(r["pairs"]), r["groups"] + enc.rows - r["rows"], r["rows"]
-            self.jobs += 1
+        """Pairs, groups and repeated rows of every single attribute: the encoding has counted them."""
+        for i, (pairs, groups, rows) in self.enc.single.items():
+            m = 1 << i
+            self.memo[m], self.distinct[m], self.kept[m] = pairs, groups + self.enc.rows - rows, rows
 
     def groups_at_most(self, mask: int) -> int:
         """A bound on the number of combinations of the set's codes (singletons count as one)."""
@@ -142,15 +130,26 @@ class PairCounts:
         self._partitions = [p for p in self._partitions if p[0] != mask]
 
     def _union(self, masks: list[int]) -> None:
-        parts = None
+        """One aggregation for all sets over rows that share a base: each row gives a group key for every set in whose columns it has no singleton."""
+        by_base: dict[int, tuple[DataFrame, list[int]]] = {}
         for m in masks:
-            cols = self.enc.columns(m)
-            rows = self._base(m)
-            for c in cols:
-                rows = rows.where(F.col(c) != 0)
-            one = rows.groupBy(*cols).agg(F.count(F.lit(1)).alias("n")).agg(pair_sum(F.col("n")).alias("pairs")).select(F.lit(str(m)).cast("decimal(38,0)").alias("mask"), "pairs")
+            base = self._base(m)
+            by_base.setdefault(id(base), (base, []))[1].append(m)
+        parts = None
+        for base, own in by_base.values():
+            keys = []
+            for m in own:
+                cols = [F.col(c) for c in self.enc.columns(m)]
+                whole = F.lit(True)
+                for c in cols:
+                    whole = whole & (c != 0)
+                # 128 bits name a group; the two hashes start apart
+                keys.append(F.when(whole, F.struct(F.lit(masks.index(m)).alias("m"), F.xxhash64(*cols).alias("a"), F.xxhash64(F.lit(1), *cols).alias("b"))))
+            used = sorted({c for m in own for c in self.enc.columns(m)})
+            one = base.select(*used).select(F.explode(F.array(*keys)).alias("k")).where("k is not null").select("k.*")
             parts = one if parts is None else parts.unionAll(one)
-        self.memo |= {int(r["mask"]): int(r["pairs"]) for r in parts.select("mask", F.col("pairs").cast(BIG).alias("pairs")).collect()}
+        found = parts.groupBy("m", "a", "b").agg(F.count(F.lit(1)).alias("n")).where("n > 1").groupBy("m").agg(pair_sum(F.col("n")).alias("pairs"))
+        self.memo |= dict.fromkeys(masks, 0) | {masks[r["m"]]: int(r["pairs"]) for r in found.collect()}
         self.jobs += 1
 
     def release(self) -> None:
