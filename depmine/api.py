@@ -32,9 +32,11 @@ class Session:
         self.encode_seconds = time.time() - began
 
     def forget(self) -> None:
-        """Drop the memo of sets beyond single attributes, so that the next run counts alone."""
-        self.counts.memo = {m: v for m, v in self.counts.memo.items() if m.bit_count() <= 1}
-        self.counts.jobs = self.counts.requested = self.counts.hits = 0
+        """Drop counts of sets beyond single attributes, roll-ups and cached partitions, so that the next run counts alone."""
+        self.partitions.release()
+        self.counts.release()
+        self.counts = PairCounts(self.enc)
+        self.partitions = PartitionCache(self.enc, self.counts, self.partitions.limit)
 
     def spaces(self, spec: MineSpec) -> list[Space]:
         n, all_ = self.enc.n, (1 << self.enc.n) - 1
@@ -56,7 +58,7 @@ class Session:
         report = Report("separate-and-conquer", self.enc.rows, self.enc.n, float(spec.e_afd), float(spec.e_aucc), spec.sample_size)
         spaces = self.spaces(spec)
         before = (self.counts.jobs, self.counts.requested, self.counts.hits)
-        sampling = spec.sample_size and self.enc.total and self.enc.n <= 62
+        sampling = spec.sample_size and self.enc.total and self.enc.n <= 62 and self.enc.rows >= spec.sample_from
         samples = SampleCache(self.enc, self.counts, spec.sample_size, spec.seed) if sampling else None
         run_spaces(spaces, spec, self.counts, samples, report, began)
         if any(s.truncated for s in spaces):

@@ -129,18 +129,20 @@ def focused_samples(enc: EncodedTable, wanted: dict[int, int], seed: int, popula
     out = {f: AgreeSample(f, np.zeros(0, np.int64), np.zeros(0, np.int64), 0, population[f], f in whole) for f in wanted}
     if not foci:
         return out
-    rate = F.create_map(*(x for f in foci for x in (F.lit(f).cast("long"), F.lit((wanted[f] + 4 * wanted[f] ** 0.5 + 8) / population[f]))))
-    expected = rate[F.col("focus")] * weight
+    goal = enc.df.sparkSession.createDataFrame([(f, (wanted[f] + 4 * wanted[f] ** 0.5 + 8) / population[f], f in whole) for f in foci], "focus long, rate double, whole boolean")
+    expected = F.col("rate") * weight
     draws = F.floor(expected) + F.when(_share(seed, "group", "focus", "key") < expected - F.floor(expected), 1).otherwise(0)
-    all_pairs = F.col("focus").isin([f for f in foci if f in whole]) if whole else F.lit(False)
-    chosen = sizes.where(F.col("focus").isin(foci)).select("focus", "key", "n", F.when(all_pairs, F.lit(-1)).otherwise(draws).cast("long").alias("draws")).where("draws <> 0")
-    needed = 2 * F.col("draws") + 3 * F.sqrt(2.0 * F.col("draws")) + 6
+    chosen = sizes.join(F.broadcast(goal), "focus").select("focus", "key", "n", F.when(F.col("whole"), F.lit(-1)).otherwise(draws).cast("long").alias("draws")).where("draws <> 0")
+    needed = 2 * F.col("draws") + 3 * F.sqrt(2.0 * F.col("draws")) + 4
     chosen = chosen.select("focus", "key", "draws", F.when(F.col("draws") < 0, F.lit(1.0)).otherwise(needed / F.col("n")).alias("share"))
-    codes = [f"c{i}" for i in range(enc.n)]
-    each = enc.df.select("row_id", F.array(*codes).alias("codes"), F.explode(F.array(*(F.struct(F.lit(f).cast("long").alias("focus"), _key(enc, f).alias("key")) for f in foci))).alias("x")).where("x.key is not null").select("row_id", "codes", "x.*")
     u = _share(seed, "row", "focus", "row_id")
-    rows = each.join(F.broadcast(chosen), ["focus", "key"]).where(u < F.col("share"))
-    held = rows.groupBy("focus", "key").agg(F.max("draws").alias("draws"), F.sort_array(F.collect_list(F.struct(u.alias("u"), "row_id", "codes"))).alias("rows")).withColumn("m", F.size("rows")).where("m > 1")
+    keys = F.explode(F.array(*(F.struct(F.lit(f).cast("long").alias("focus"), _key(enc, f).alias("key")) for f in foci)))
+    each = enc.df.select("row_id", keys.alias("x")).where("x.key is not null").select("row_id", "x.*")
+    picked = each.join(F.broadcast(chosen), ["focus", "key"]).where(u < F.col("share")).select("row_id", "focus", "key", "draws", u.alias("u"))
+    # about ten rows for a draw at most; beyond a bound they meet their codes by a shuffle
+    picked = F.broadcast(picked) if sum(wanted[f] for f in foci) <= 200_000 else picked
+    rows = enc.df.select("row_id", F.array(*(f"c{i}" for i in range(enc.n))).alias("codes")).join(picked, "row_id")
+    held = rows.groupBy("focus", "key").agg(F.max("draws").alias("draws"), F.sort_array(F.collect_list(F.struct("u", "row_id", "codes"))).alias("rows")).withColumn("m", F.size("rows")).where("m > 1")
 
     def one(p: Column) -> Column:
         a = F.pmod(F.xxhash64(F.lit(seed), F.lit(2), "focus", "key", p), F.col("m")).cast("int")
@@ -150,11 +152,11 @@ def focused_samples(enc: EncodedTable, wanted: dict[int, int], seed: int, popula
     pairs = held.select("focus", "rows", F.explode(F.when(F.col("draws") < 0, every).otherwise(F.transform(F.sequence(F.lit(1).cast("long"), F.greatest("draws", F.lit(1).cast("long"))), one))).alias("p"))
     sides = pairs.select("focus", "p.times", F.get("rows", F.col("p.a"))["codes"].alias("x"), F.get("rows", F.col("p.b"))["codes"].alias("y"))
     mask = agree_mask([F.get("x", F.lit(i)) for i in range(enc.n)], [F.get("y", F.lit(i)) for i in range(enc.n)])
-    found: dict[int, list] = {f: [] for f in foci}
-    for r in sides.groupBy("focus", mask.alias("mask")).agg(F.sum("times").alias("cnt")).collect():
-        found[r["focus"]].append(r)
+    found: dict[int, dict[int, int]] = {f: {} for f in foci}
+    for r in sides.select("focus", mask.alias("mask"), "times").collect():  # no more than the draws
+        found[r["focus"]][r["mask"]] = found[r["focus"]].get(r["mask"], 0) + r["times"]
     for f in foci:
-        s = _from_rows(f, sorted(found[f], key=lambda r: r["mask"]), population[f], f in whole)
+        s = _from_rows(f, [{"mask": m, "cnt": c} for m, c in sorted(found[f].items())], population[f], f in whole)
         if s.draws > wanted[f] and f not in whole:
             counts = np.random.default_rng([seed, f % (1 << 32), f >> 32]).multivariate_hypergeometric(s.counts, wanted[f])
             s = AgreeSample(f, s.masks[counts > 0], counts[counts > 0], wanted[f], population[f])

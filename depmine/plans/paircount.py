@@ -31,11 +31,13 @@ class PairCounts:
 
     ``rollup_share``: a table of counts is used where it has at most that share
     of the rows.  ``per_job``: sets in one union; ``per_expand``: grouping sets
-    in one job.
+    in one job.  Relations of fewer than ``few_rows`` rows have no roll-ups: a
+    job takes longer there than what it would save.
     """
 
-    def __init__(self, enc: EncodedTable, rollup_share: float = 0.5, per_job: int = 12, per_expand: int = 48):
+    def __init__(self, enc: EncodedTable, rollup_share: float = 0.1, per_job: int = 24, per_expand: int = 48, few_rows: int = 250_000):
         self.enc, self.share, self.per_job, self.per_expand = enc, rollup_share, per_job, per_expand
+        self.few = enc.rows < few_rows
         self.memo: dict[int, int] = {0: enc.total}
         self.distinct: dict[int, int] = {}
         self.kept: dict[int, int] = {}  # rows without singleton code, by single attribute
@@ -69,7 +71,8 @@ class PairCounts:
         new = sorted((m for m in wanted if m not in self.memo), key=lambda m: (m.bit_count(), m))
         self.hits += len(wanted) - len(new)
         # a set that contains one without agreeing pairs has none
-        zero = [m for m in new if any(self.memo.get(m & ~(1 << b)) == 0 or self.memo.get(1 << b) == 0 for b in bits(m))]
+        none = [m for m, n in self.memo.items() if not n]
+        zero = [m for m in new if any(z & ~m == 0 for z in none)]
         self.memo |= dict.fromkeys(zero, 0)
         new = [m for m in new if m not in self.memo]
         small = [m for m in new if self._rollup_of(m) is not None]
@@ -80,17 +83,35 @@ class PairCounts:
                 self._expand(table, own[a : a + self.per_expand])
             small = [m for m in small if m & ~union]
         rest = [m for m in new if m not in self.memo]
-        for a in range(0, len(rest), self.per_job):
-            self._union(rest[a : a + self.per_job])
+        size = self.ahead if self.few else self.per_job
+        for a in range(0, len(rest), size):
+            self._union(rest[a : a + size])
         return {m: self.memo[m] for m in wanted}
 
+    @property
+    def ahead(self) -> int:
+        """Sets that one job may count on a small relation."""
+        return 2 * self.per_job
+
+    def fill_ahead(self, masks: Iterable[int]) -> None:
+        """Fill, and on a small relation let the job count the sets that a search is likely to ask for next: those with one column more."""
+        wanted = sorted({m for m in masks if m not in self.memo})
+        if self.few and wanted:
+            ring = wanted
+            known = set(wanted)
+            while ring and len(known) < self.ahead:
+                ring = sorted({m | 1 << b for m in ring for b in range(self.enc.n)} - known - set(self.memo))
+                known.update(ring[: self.ahead - len(known)])
+            wanted = sorted(known)
+        self.fill(wanted)
+
     def _rollup_of(self, mask: int) -> tuple[int, DataFrame] | None:
         for union, table, _ in self._rollups:
             if mask & ~union == 0:
                 return union, table
         # grow the set by the columns of fewest values while the counts stay few
         limit = self.enc.rows * self.share
-        if self.groups_at_most(mask) > limit or mask.bit_count() >= 60:
+        if self.few or self.groups_at_most(mask) > limit or mask.bit_count() >= 60:
             return None
         union = mask
         for m in sorted(self.distinct, key=self.distinct.get):
@@ -130,24 +151,24 @@ class PairCounts:
         self._partitions = [p for p in self._partitions if p[0] != mask]
 
     def _union(self, masks: list[int]) -> None:
-        """One aggregation for all sets over rows that share a base: each row gives a group key for every set in whose columns it has no singleton."""
+        """One aggregation for all sets: each gives a group key for the rows that have no singleton in its columns."""
         by_base: dict[int, tuple[DataFrame, list[int]]] = {}
-        for m in masks:
+        for j, m in enumerate(masks):
             base = self._base(m)
-            by_base.setdefault(id(base), (base, []))[1].append(m)
-        parts = None
+            by_base.setdefault(id(base), (base, []))[1].append(j)
+        parts, width = None, 8 if self.few else 3  # sets of one scan: more of them make its code too long
         for base, own in by_base.values():
-            keys = []
-            for m in own:
-                cols = [F.col(c) for c in self.enc.columns(m)]
-                whole = F.lit(True)
-                for c in cols:
-                    whole = whole & (c != 0)
-                # 128 bits name a group; the two hashes start apart
-                keys.append(F.when(whole, F.struct(F.lit(masks.index(m)).alias("m"), F.xxhash64(*cols).alias("a"), F.xxhash64(F.lit(1), *cols).alias("b"))))
-            used = sorted({c for m in own for c in self.enc.columns(m)})
-            one = base.select(*used).select(F.explode(F.array(*keys)).alias("k")).where("k is not null").select("k.*")
-            parts = one if parts is None else parts.unionAll(one)
+            for at in range(0, len(own), width):
+                keys = []
+                for j in own[at : at + width]:
+                    cols = [F.col(c) for c in self.enc.columns(masks[j])]
+                    single = F.lit(False)
+                    for c in cols:
+                        single = single | (c == 0)
+                    # 128 bits name a group; the two hashes start apart
+                    keys.append(F.struct(F.when(~single, F.lit(j)).alias("m"), F.xxhash64(*cols).alias("a"), F.xxhash64(F.lit(1), *cols).alias("b")))
+                one = base.select(F.inline(F.array(*keys))).where("m is not null")
+                parts = one if parts is None else parts.unionAll(one)
         found = parts.groupBy("m", "a", "b").agg(F.count(F.lit(1)).alias("n")).where("n > 1").groupBy("m").agg(pair_sum(F.col("n")).alias("pairs"))
         self.memo |= dict.fromkeys(masks, 0) | {masks[r["m"]]: int(r["pairs"]) for r in found.collect()}
         self.jobs += 1

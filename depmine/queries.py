@@ -9,7 +9,7 @@ from itertools import combinations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from depmine import operators, sources
+from depmine import operators, sources, workloads
 from depmine.api import MineSpec, Session
 from depmine.attrset import names
 from depmine.baselines.brute import cube_pairs, mine_brute
@@ -158,6 +158,30 @@ def mine_sql_text(t: str, e_afd: str, e_aucc: str, kinds: tuple[str, ...] = ("au
         FROM ok o WHERE NOT EXISTS (SELECT 1 FROM ok x WHERE x.kind = o.kind AND x.rhs = o.rhs AND x.lhs <> o.lhs AND (x.lhs & o.lhs) = x.lhs)"""
 
 
+def naive_sql(t: str) -> str:
+    """Minimal sets that lie in no agree set of over a hundredth of the pairs, on each space's columns, with their violating pairs."""
+    cols = _columns(t)
+    every = (1 << len(cols)) - 1
+    spaces = ", ".join(f"('{'afd' if a >= 0 else 'aucc'}', {a}, {every & ~(1 << a) if a >= 0 else every})" for a in range(-1, len(cols)))
+    lhs = ", ".join(f"CASE WHEN (m & {1 << i}) <> 0 THEN '{c}' END" for i, c in enumerate(cols))
+    rhs = " ".join(f"WHEN {i} THEN '{c}'" for i, c in enumerate(cols))
+    return f"""WITH census AS ({_census_sql(t)}), total AS (SELECT count(*) * (count(*) - 1) AS t FROM {t}),
+        space(kind, rhs, u) AS (VALUES {spaces}),
+        against AS (SELECT kind, rhs, mask & u AS a, sum(cnt) AS n FROM census, space WHERE rhs < 0 OR (mask >> greatest(rhs, 0)) & 1 = 0 GROUP BY ALL),
+        bad AS (SELECT * FROM against WHERE n * 100 > (SELECT t FROM total)),
+        cand AS (SELECT kind, rhs, CAST(x AS BIGINT) AS m FROM space, range(1, {every + 1}) r(x) WHERE CAST(x AS BIGINT) & u = CAST(x AS BIGINT)),
+        ok AS (SELECT * FROM cand c WHERE NOT EXISTS (SELECT 1 FROM bad b WHERE b.kind = c.kind AND b.rhs = c.rhs AND b.a & c.m = c.m)),
+        least AS (SELECT * FROM ok o WHERE NOT EXISTS (SELECT 1 FROM ok x WHERE x.kind = o.kind AND x.rhs = o.rhs AND x.m <> o.m AND x.m & o.m = x.m)),
+        found AS (SELECT l.kind, l.rhs, l.m, CAST(coalesce(sum(g.n), 0) AS BIGINT) AS viol FROM least l LEFT JOIN against g ON g.kind = l.kind AND g.rhs = l.rhs AND g.a & l.m = l.m GROUP BY ALL)
+        SELECT kind, concat_ws(',', {lhs}) AS lhs, CASE rhs {rhs} ELSE '' END AS rhs, CAST(bit_count(m) AS BIGINT) AS lhs_size, viol AS viol_pairs, CAST(viol AS DOUBLE) / (SELECT t FROM total) AS error FROM found"""
+
+
+def _census_sql(t: str) -> str:
+    bits = " + ".join(f"CASE WHEN a.{c} IS NOT DISTINCT FROM b.{c} THEN {1 << i} ELSE 0 END" for i, c in enumerate(_columns(t)))
+    key = _columns(t)[0]
+    return f"SELECT CAST({bits} AS BIGINT) AS mask, 2 * count(*) AS cnt FROM {t} a JOIN {t} b ON a.{key} < b.{key} GROUP BY 1"
+
+
 def flat(result: DataFrame) -> DataFrame:
     """A mining result with plain columns."""
     return result.select("kind", F.array_join("lhs", ",").alias("lhs"), F.coalesce("rhs", F.lit("")).alias("rhs"), F.col("lhs_size").cast("long").alias("lhs_size"), F.col("viol_pairs").cast("long").alias("viol_pairs"), "error")
@@ -182,7 +206,7 @@ def _label(e: str) -> str:
 
 for _t in ("nation", "supplier", "customer", "part", "orders", "events", "documents", "conversations", "labels", "cust_geo", "cust_geo_dirty", "order_geo", "lineitem8"):
     for _e in ("0", "0.01", "0.05"):
-        register(f"mine_both_{_t}_{_label(_e)}", mine_sql_text(_t, _e, _e))(_mining(_t, "main", e_max=_e))
+        register(f"mine_both_{_t}_{_label(_e)}", mine_sql_text(_t, _e, _e))(_mining(_t, "main", e_max=_e, sample_from=0 if _t.startswith(("cust_geo", "order_geo", "lineitem")) else 2_000_000))
 for _t in ("region", "benchmark", "pages", "embeddings"):
     register(f"mine_both_{_t}_1pct", mine_sql_text(_t, "0.01", "0.01"))(_mining(_t, "main"))
 for _t in ("part", "orders"):
@@ -190,18 +214,18 @@ for _t in ("part", "orders"):
     register(f"mine_afd_{_t}_1pct", mine_sql_text(_t, "0.01", "0.01", ("afd",)))(_mining(_t, "main", kinds={"afd"}))
 register("mine_lineitem9_1pct", mine_sql_text("lineitem9", "0.01", "0.01"))(_mining("lineitem9", "main"))
 for _e in ("0", "0.01", "0.05"):
-    register(f"mine_lineitem_{_label(_e)}", mine_sql_text("lineitem", _e, _e, counts=_union_sql("lineitem").replace("p AS (", "p AS (SELECT CAST(0 AS BIGINT) AS mask, CAST(0 AS BIGINT) AS pairs UNION ALL ")) if _e == "0.01" else None)(_mining("lineitem", "main", e_max=_e, sample_size=10_000))
+    register(f"mine_lineitem_{_label(_e)}", mine_sql_text("lineitem", _e, _e, counts=_union_sql("lineitem").replace("p AS (", "p AS (SELECT CAST(0 AS BIGINT) AS mask, CAST(0 AS BIGINT) AS pairs UNION ALL ")))(_mining("lineitem", "main", e_max=_e, sample_size=10_000, sample_from=0))
 for _t in ("customer", "part"):
     for _m in ("levelwise", "walk", "census", "brute"):
         register(f"{_m}_{_t}", mine_sql_text(_t, "0.01", "0.01"))(_mining(_t, _m))
-    register(f"census_naive_{_t}")(_mining(_t, "census", mode="naive"))
+    register(f"census_naive_{_t}", naive_sql(_t))(_mining(_t, "census", mode="naive"))
     register(f"no_sampling_{_t}", mine_sql_text(_t, "0.01", "0.01"))(_mining(_t, "main", sample_size=0))
-    register(f"unfocused_{_t}", mine_sql_text(_t, "0.01", "0.01"))(_mining(_t, "main", focus=False))
-    register(f"serial_{_t}", mine_sql_text(_t, "0.01", "0.01"))(_mining(_t, "main", parallel=False))
+    register(f"unfocused_{_t}", mine_sql_text(_t, "0.01", "0.01"))(_mining(_t, "main", focus=False, sample_from=0))
+    register(f"serial_{_t}", mine_sql_text(_t, "0.01", "0.01"))(_mining(_t, "main", parallel=False, sample_from=0))
 register("threshold_split_part", mine_sql_text("part", "0.05", "0.01"))(_mining("part", "main", e_afd="0.05", e_aucc="0.01"))
 
 
-@register("naive_accuracy_part")
+@register("naive_accuracy_part", f"WITH f AS ({naive_sql('part')}), t AS ({mine_sql_text('part', '0.01', '0.01')}), n AS (SELECT (SELECT count(*) FROM f) AS n_found, (SELECT count(*) FROM t) AS n_true, (SELECT count(*) FROM f JOIN t USING (kind, lhs, rhs)) AS n_right) SELECT *, n_right / nullif(n_found, 0) AS precision, n_right / nullif(n_true, 0) AS recall FROM n")
 def naive_accuracy_part(spark: SparkSession, sf_dir: str) -> DataFrame:
     s = Session(relation(spark, sf_dir, "part"))
     spec = MineSpec.of("0.01")
@@ -227,11 +251,11 @@ def cube_pairs_lineitem7(spark: SparkSession, sf_dir: str) -> DataFrame:
     return cube_pairs(sources.load(spark, sf_dir, "lineitem", _SEVEN)).select("mask", F.col("pairs").cast("long").alias("pairs"))
 
 
-@register("partition_part", "SELECT p_brand, p_size, count(*) AS n FROM part GROUP BY p_brand, p_size HAVING count(*) > 1")
+@register("partition_part", "SELECT n, count(*) AS clusters FROM (SELECT count(*) AS n FROM part GROUP BY p_brand, p_size HAVING count(*) > 1) GROUP BY n")
 def partition_part(spark: SparkSession, sf_dir: str) -> DataFrame:
-    df = relation(spark, sf_dir, "part").select("p_brand", "p_size")
-    groups = df.groupBy("p_brand", "p_size").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
-    return df.join(groups.drop("n"), ["p_brand", "p_size"], "left_semi").groupBy("p_brand", "p_size").agg(F.count(F.lit(1)).alias("n"))
+    """How many groups of each size the stripped partition has."""
+    s = Session(relation(spark, sf_dir, "part").select("p_brand", "p_size"))
+    return strip(s.enc, 3).groups().groupBy("n").agg(F.count(F.lit(1)).alias("clusters"))
 
 
 _STATS = "SELECT CAST(coalesce(sum(n), 0) AS BIGINT) AS \"rows\", count(*) AS clusters, CAST(coalesce(sum(n * (n - 1)), 0) AS BIGINT) AS pairs FROM (SELECT count(*) AS n FROM {t} GROUP BY {c} HAVING count(*) > 1)"
@@ -267,12 +291,6 @@ def encode_lineitem(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(rows, "name string, repeated long, singletons long")
 
 
-def _census_sql(t: str) -> str:
-    bits = " + ".join(f"CASE WHEN a.{c} IS NOT DISTINCT FROM b.{c} THEN {1 << i} ELSE 0 END" for i, c in enumerate(_columns(t)))
-    key = _columns(t)[0]
-    return f"SELECT CAST({bits} AS BIGINT) AS mask, 2 * count(*) AS cnt FROM {t} a JOIN {t} b ON a.{key} < b.{key} GROUP BY 1"
-
-
 for _t in ("nation", "supplier"):
     register(f"agree_census_{_t}", _census_sql(_t))(lambda spark, sf_dir, t=_t: agree_census(Session(relation(spark, sf_dir, t)).enc))
 
@@ -326,10 +344,69 @@ def rank_cust_geo(spark: SparkSession, sf_dir: str) -> DataFrame:
     return r.select(F.array_join("lhs", ",").alias("lhs"), "rhs", F.round("h", 6).alias("h"), F.round("c", 9).alias("c"), F.round("score", 6).alias("score"))
 
 
-@register("rank_top_cust_geo")
+def _rank_top_sql(t: str, n: int) -> str:
+    """The best scores of the minimal dependencies at one hundredth, names as masks of the cube again."""
+    cols = _columns(t)
+    mask = " + ".join(f"CASE WHEN list_contains(string_split(lhs, ','), '{c}') THEN {1 << i} ELSE 0 END" for i, c in enumerate(cols))
+    one = " ".join(f"WHEN '{c}' THEN {1 << i}" for i, c in enumerate(cols))
+    return f"""WITH d AS (SELECT * FROM ({mine_sql_text(t, "0.01", "0.01", ("afd",))})), {_cube_sql(t)}, total AS (SELECT CAST(count(*) * (count(*) - 1) AS DOUBLE) AS t FROM {_from(t)}),
+        k AS (SELECT lhs, rhs, {mask} AS x, CASE rhs {one} END AS a FROM d),
+        v AS (SELECT lhs, rhs, CAST(px.pairs AS DOUBLE) AS k, CAST(pa.pairs AS DOUBLE) AS m, CAST(po.pairs AS DOUBLE) AS o FROM k JOIN p px ON px.mask = x JOIN p pa ON pa.mask = a JOIN p po ON po.mask = x | a),
+        y AS (SELECT lhs, rhs, o / nullif(k, 0) AS c, (o - m * (k / t)) / sqrt(nullif(m * (k / t) * (1 - k / t) * (t - m) / (t - 1), 0)) AS h FROM v, total)
+        SELECT lhs, rhs, round(h, 6) AS h, round(c, 9) AS c, round(c * sign(h) * ln(abs(nullif(h, 0))), 6) AS score FROM y ORDER BY score DESC NULLS LAST, lhs, rhs LIMIT {n}"""
+
+
+@register("rank_top_cust_geo", _rank_top_sql("cust_geo_dirty", 10))
 def rank_top_cust_geo(spark: SparkSession, sf_dir: str) -> DataFrame:
     s = Session(relation(spark, sf_dir, "cust_geo_dirty"))
-    return top_k(rank(s, s.mine(MineSpec.of("0.01"))[0]), 10)
+    ranked = rank(s, s.mine(MineSpec.of("0.01"))[0]).withColumn("score", F.round("score", 6))
+    return top_k(ranked, 10).select(F.array_join("lhs", ",").alias("lhs"), "rhs", F.round("h", 6).alias("h"), F.round("c", 9).alias("c"), "score")
+
+
+# --- experiments: what must not depend on the method, the sample or the prefix ---------
+
+
+def _found(reports: list, labels: list) -> list[tuple]:
+    return [(str(x), r.n_aucc, r.n_afd) for x, r in zip(labels, reports, strict=True)]
+
+
+def _counts_sql(labelled: list[tuple[str, str]]) -> str:
+    return " UNION ALL ".join(f"SELECT '{x}' AS run, count(*) FILTER (WHERE kind = 'aucc') AS n_aucc, count(*) FILTER (WHERE kind = 'afd') AS n_afd FROM ({sql})" for x, sql in labelled)
+
+
+_RUNS = "run string, n_aucc long, n_afd long"
+_SIZES, _WIDTHS = (0, 10, 1000, 10_000), (2, 3, 4, 5, 6)
+
+
+@register("exp_sample_sizes_part", _counts_sql([(str(k), mine_sql_text("part", "0.01", "0.01")) for k in _SIZES]))
+def exp_sample_sizes_part(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Results for growing samples; the reports' calculations are in ``workloads.sample_sizes``."""
+    return spark.createDataFrame(_found(workloads.sample_sizes(spark, sf_dir, "part", _SIZES), list(_SIZES)), _RUNS)
+
+
+@register("exp_columns_part", _counts_sql([(str(m), mine_sql_text(f"part{m}", "0.01", "0.01")) for m in _WIDTHS[:-1]] + [("6", mine_sql_text("part", "0.01", "0.01"))]))
+def exp_columns_part(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Results for growing prefixes of the columns."""
+    return spark.createDataFrame(_found(workloads.cols(spark, sf_dir, "part", _WIDTHS, e_max="0.01"), list(_WIDTHS)), _RUNS)
+
+
+_SHARES = (10, 25, 50, 100)
+
+
+@register("exp_rows_orders")
+def exp_rows_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Results and rows for growing shares of the rows."""
+    reports = workloads.rows(spark, sf_dir, "orders", ["o_orderkey"], _SHARES, e_max="0.01")
+    return spark.createDataFrame([(str(x), r.rows, r.n_aucc, r.n_afd) for x, r in zip(_SHARES, reports, strict=True)], "run string, rows long, n_aucc long, n_afd long")
+
+
+_METHODS = ("separate-and-conquer", "separate-and-conquer serial", "level-wise", "random walk", "all-pairs exact")
+
+
+@register("exp_methods_customer", _counts_sql([(m, mine_sql_text("customer", "0.05", "0.05")) for m in _METHODS]))
+def exp_methods_customer(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every sound method finds the same."""
+    return spark.createDataFrame(_found(workloads.efficiency(spark, sf_dir, ["customer"], ("0.05",), _METHODS), list(_METHODS)), _RUNS)
 
 
 @register("violations_dirty", f"SELECT c_custkey, n_regionkey, r_name FROM {SQL_VIEWS['cust_geo_dirty']} WHERE n_regionkey IN (SELECT n_regionkey FROM {SQL_VIEWS['cust_geo_dirty']} GROUP BY n_regionkey HAVING count(DISTINCT r_name) > 1)")

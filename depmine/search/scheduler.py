@@ -48,7 +48,7 @@ def run_spaces(spaces: list[Space], spec: MineSpec, counts: PairCounts, samples:
                 phase = phase or want.phase
             began = time.time()
             if masks:
-                counts.fill(masks)
+                counts.fill_ahead(masks)
                 _add(report, phase if phase != "sample" else "climb", began)
             began = time.time()
             if draws:

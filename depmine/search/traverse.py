@@ -96,6 +96,10 @@ class Search:
             return self.exact[mask]
         return value
 
+    def prepare(self, space: Space, masks: list[int], phase: str = "climb") -> Generator[Need, None, None]:
+        """Calculate, in one request, the sets that no sample can estimate."""
+        yield from self.calculate_all(space, [m for m in masks if m not in self.exact and not (self.g.sample_size and self.g.best(m) is not None)], phase)
+
     def calculate(self, space: Space, mask: int, phase: str = "climb") -> Generator[Need, None, int]:
         yield from self.calculate_all(space, [mask], phase)
         return self.exact[mask]
@@ -103,10 +107,17 @@ class Search:
     def calculate_all(self, space: Space, masks: list[int], phase: str) -> Generator[Need, None, None]:
         new = [m for m in masks if m not in self.exact]
         if new:
-            self.g.tally.calculations += len(new)
-            yield Need(sorted({s for m in new for s in space.masks(m)}), phase)
+            # where the set itself is unique enough, what follows from it holds whatever its own count
+            open_ = [m for m in new if not self.unique(m)]
+            self.g.tally.calculations += len(open_)
+            if open_:
+                yield Need(sorted({s for m in open_ for s in space.masks(m)}), phase)
             for m in new:
-                self.exact[m] = space.viol(m, self.g.pairs)
+                self.exact[m] = self.g.pairs[m] if self.unique(m) and not all(s in self.g.pairs for s in space.masks(m)) else space.viol(m, self.g.pairs)
+
+    def unique(self, mask: int) -> bool:
+        """Whether the pairs that agree on the set are known to be within the threshold: a bound on all of its dependencies' errors."""
+        return mask in self.g.pairs and holds(self.g.pairs[mask], self.g.total, self.e_max)
 
     def passes(self, viol: float) -> bool:
         if isinstance(viol, int):
@@ -132,6 +143,7 @@ class Search:
             space.add_cover(summit)
 
     def climb(self, space: Space) -> Generator[Need | Draw, None, int | None]:
+        yield from self.prepare(space, space.seeds)
         scored = []
         for s in space.seeds:
             scored.append(((yield from self.estimate(space, s)), s.bit_count(), s))
@@ -154,6 +166,7 @@ class Search:
                 else:
                     space.add_cover(at)
                 return None
+            yield from self.prepare(space, free)
             scored = []
             for m in free:
                 scored.append(((yield from self.estimate(space, m)), m))
@@ -184,9 +197,10 @@ class Search:
                     continue
                 found.insert_minimal(one)
                 below = [one]
-            for h in transversals(below):
-                part = top & ~h
-                if not part or part in queued or space.known_nondep(part):
+            parts = [part for h in transversals(below) if (part := top & ~h) and part not in queued and not space.known_nondep(part)]
+            yield from self.prepare(space, parts, "descend")
+            for part in parts:
+                if part in queued:
                     continue
                 guess = yield from self.estimate(space, part)
                 if self.passes(guess):
@@ -198,11 +212,11 @@ class Search:
         """An exact dependency in ``top`` none of whose next generalizations is believed to be one."""
         if top in dead or space.known_nondep(top):
             return None
+        parts = [part for b in bits(top) if (part := top & ~(1 << b)) and part not in dead and not space.known_nondep(part)]
+        yield from self.prepare(space, parts, "descend")
         scored = []
-        for b in bits(top):
-            part = top & ~(1 << b)
-            if part and part not in dead and not space.known_nondep(part):
-                scored.append(((yield from self.estimate(space, part)), part))
+        for part in parts:
+            scored.append(((yield from self.estimate(space, part)), part))
         for _, part in sorted(scored):
             guess = yield from self.estimate(space, part)  # a sample drawn meanwhile may know better
             if self.passes(guess):

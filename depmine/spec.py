@@ -33,6 +33,9 @@ def holds(viol: int, total: int, e_max: Fraction) -> bool:
 class MineSpec:
     """e_afd, e_aucc: thresholds; sample_size 0 estimates nothing; boost: growth of samples in sub-spaces.
 
+    Relations of fewer rows than ``sample_from`` are searched by exact counts, many in one job: there a sample's job takes
+    longer than the counts that it saves.  The result is the same either way.
+
     Guards: ``time_limit`` (seconds), ``max_lhs`` and ``max_results`` end a run early, and the report then says
     ``complete=False`` (``max_lhs`` bounds the attributes of a left-hand side).
     """
@@ -41,6 +44,7 @@ class MineSpec:
     e_aucc: Fraction = Fraction(1, 100)
     kinds: frozenset[str] = frozenset({"afd", "aucc"})
     sample_size: int = 1000
+    sample_from: int = 2_000_000
     boost: int = 2
     focus: bool = True
     parallel: bool = True

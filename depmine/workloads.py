@@ -85,7 +85,7 @@ def sample_sizes(spark: SparkSession, sf_dir: str, table: str, sizes: tuple[int,
     session, out = Session(relation(spark, sf_dir, table)), []
     for k in sizes:
         session.forget()
-        out.append(session.mine(MineSpec.of(e_max, sample_size=k, **spec))[1])
+        out.append(session.mine(MineSpec.of(e_max, **({"sample_size": k, "sample_from": 0} | spec)))[1])
     session.close()
     return out
 

@@ -75,7 +75,7 @@ def test_agree_sets(session):
 @pytest.mark.parametrize(("e", "n"), [("0", (0, 10)), ("0.01", (0, 10)), ("0.1", (5, 15)), ("0.2", (5, 17))])
 @pytest.mark.parametrize("k", [0, 1, 1000])
 def test_running_example(session, e, n, k):
-    deps, report = session.mine(MineSpec.of(e, sample_size=k))
+    deps, report = session.mine(MineSpec.of(e, sample_size=k, sample_from=0))
     assert (report.n_aucc, report.n_afd) == n and report.complete
     for other in (mine_levelwise, mine_random_walk, mine_census):
         assert other(session, MineSpec.of(e))[0] == deps
@@ -99,7 +99,7 @@ def test_known_counts(spark, small, table):
     df = relation(spark, small, table)
     s = Session(df)
     for e, n in zip(("0", "0.01", "0.05"), KNOWN[table], strict=True):
-        deps, r = s.mine(MineSpec.of(e, sample_size=100))
+        deps, r = s.mine(MineSpec.of(e, sample_size=100, sample_from=0))
         assert (r.n_aucc, r.n_afd) == n
         assert mine_levelwise(s, MineSpec.of(e))[0] == deps
     if table == "customer":
@@ -117,9 +117,12 @@ def test_lineitem_counts(spark, small):
 
 def test_parallel_and_guards(spark, small):
     s = Session(relation(spark, small, "part"))
-    deps, _ = s.mine(MineSpec.of("0.01"))
-    assert s.mine(MineSpec.of("0.01", parallel=False, seed=9))[0] == deps
-    assert s.mine(MineSpec.of("0.01", focus=False))[0] == deps
+    deps, r = s.mine(MineSpec.of("0.01", sample_from=0))
+    assert r.estimates and r.samples
+    exact, r = s.mine(MineSpec.of("0.01"))
+    assert exact == deps and not r.estimates
+    assert s.mine(MineSpec.of("0.01", parallel=False, seed=9, sample_from=0))[0] == deps
+    assert s.mine(MineSpec.of("0.01", focus=False, sample_from=0))[0] == deps
     short, r = s.mine(MineSpec.of("0", max_lhs=1))
     assert not r.complete and {d.lhs.bit_count() for d in short} == {1}
     assert set(short) == {d for d in s.mine(MineSpec.of("0"))[0] if d.lhs.bit_count() == 1}
