@@ -386,7 +386,8 @@ def whole_sets(docs: DataFrame, wanted: DataFrame, size: int) -> DataFrame:
     A set that only rows without doc_id have (doc_id null in ``wanted``) is found by its key among the sets of those rows, and comes once.
     """
     src = raw_text(docs)
-    rows = src.join(wanted.withColumnRenamed("doc_id", "w_doc"), F.col("doc_id") == F.col("w_doc")).select("doc_id", "text", "key")
+    # grows with the corpus, so it is never broadcast: one plan for every size
+    rows = src.join(wanted.withColumnRenamed("doc_id", "w_doc").hint("merge"), F.col("doc_id") == F.col("w_doc")).select("doc_id", "text", "key")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
