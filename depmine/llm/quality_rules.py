@@ -183,15 +183,20 @@ def accepted(docs: DataFrame, **options) -> DataFrame:
     groups = [(F.col(c) if c in known else F.lit(None).cast("string")).alias(c) for c in ("lang", "source")]
     src = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row"), F.coalesce(F.col("text").cast("binary"), F.lit(b"")).alias("text"), *groups)
 
+    place = [c.lower() for c in docs.columns].index("text")
+
     def taken(*keep: str) -> DataFrame:
+        texts_of = [] if "row" in keep else ["text"]
+
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
-                rows = measured(batch.column("text").to_pylist())
+                texts = batch.column("text") if texts_of else batch.column("row").field(place).cast(pa.binary())
+                rows = measured([t or b"" for t in texts.to_pylist()])
                 tx.relax()
                 yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in keep), *(pa.array(rows[:, i]) for i in range(rows.shape[1]))], names=[*keep, *MEASURES])
 
         fields = T.StructType([*src.select(*keep).schema.fields, *(T.StructField(m, T.LongType()) for m in MEASURES)])
-        return src.select(*keep, "text").mapInArrow(run, fields)
+        return src.select(*keep, *texts_of).mapInArrow(run, fields)
 
     corpus = written(taken("lang", "source"), "measures")
     return judge(taken("row", "lang", "source"), corpus=corpus, **options).where("kept").select("row.*")
