@@ -58,6 +58,7 @@ def run_spaces(spaces: list[Space], spec: MineSpec, counts: PairCounts, samples:
             for k, (gen, _) in again:
                 _step(gen, k, waiting)
     t = guide.tally
+    t.calculations += sum((s.kind, s.rhs, m) in t.by_bound for s in spaces for m in s.minima.keys())
     report.calculations, report.estimates, report.exhaustive, report.redraws, report.max_depth = t.calculations, t.estimates, t.exhaustive, t.redraws, t.max_depth
     report.calc_lower_bound = sum(len(s.minima) for s in spaces) + t.maximal_nondeps
     report.samples = (samples.drawn + samples.exhaustive) if samples else 0

@@ -54,6 +54,7 @@ class Tally:
     redraws: int = 0
     max_depth: int = 0
     maximal_nondeps: int = 0
+    by_bound: set[tuple[str, int, int]] = field(default_factory=set)  # candidates that hold by a bound; calculated at the end if they are minimal
 
 
 @dataclass
@@ -113,7 +114,11 @@ class Search:
             if open_:
                 yield Need(sorted({s for m in open_ for s in space.masks(m)}), phase)
             for m in new:
-                self.exact[m] = self.g.pairs[m] if self.unique(m) and not all(s in self.g.pairs for s in space.masks(m)) else space.viol(m, self.g.pairs)
+                if m in open_:
+                    self.exact[m] = space.viol(m, self.g.pairs)
+                else:
+                    self.g.tally.by_bound.add((space.kind, space.rhs, m))
+                    self.exact[m] = self.g.pairs[m]
 
     def unique(self, mask: int) -> bool:
         """Whether the pairs that agree on the set are known to be within the threshold: a bound on all of its dependencies' errors."""
