@@ -11,11 +11,12 @@ listed keys that pass level 1, and so on until a level lets nothing wrong pass.
 For every key of the universe the first level that denies it tells its class,
 so membership is exact and no join is needed.
 
-Each level is an array of 64-bit words held as one literal.  Level 0 is sized
-for a false positive rate of at most ``rate`` and at least ``least_bits`` bits
-for each listed key, so with few rules hardly a key passes wrongly; the number
-of false positives is counted and checked against ``most`` before they are
-gathered into the next level.
+Each level is one array of 64-bit words, folded into a single literal.  Level 0
+lets about as many keys pass wrongly as are listed: its false positive rate is
+the listed keys' share of the universe (estimated in one pass over all keys),
+so its size grows with the logarithm of the universe only, and the later levels,
+at one half, shrink with each step.  At most ``most`` keys go into one cascade;
+longer rule lists are cut into several, and a key is listed if one of them says so.
 
 Defined cases: a null url or one without ``://`` has empty host and path, no
 rule and the verdict ``allow``; of several fitting rules the longest wins;
@@ -24,12 +25,17 @@ repeated rows are judged each; an empty table gives no rows.
 
 from __future__ import annotations
 
+import json
 import math
 from dataclasses import dataclass
+from functools import reduce
+from operator import or_
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from depmine.llm.frames import written
+
 UPPER, LOW = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
@@ -60,17 +66,21 @@ def candidates(host: Column, path: Column, depths: list[int], others: list[int])
 @dataclass
 class Level:
     words: list[int]
+    bits: int
     probes: int
     seed: int
 
+    def places(self, key: Column) -> Column:
+        """The key's bits, by one hash: its halves are start and step."""
+        x = F.xxhash64(F.lit(self.seed), key)
+        start, step = F.call_function("shiftrightunsigned", x, F.lit(32)), x.bitwiseAND(F.lit(0xFFFFFFFF)).bitwiseOR(F.lit(1))
+        return F.array(*(F.pmod(start + step * p, F.lit(self.bits)) for p in range(self.probes)))
+
     def may_hold(self, key: Column) -> Column:
         """Whether all of the key's bits are set."""
-        array = F.array(*(F.lit(w).cast("long") for w in self.words))
-        test = F.lit(True)
-        for p in range(self.probes):
-            at = F.pmod(F.xxhash64(key, F.lit(self.seed * 64 + p)), F.lit(64 * len(self.words)))
-            test = test & (F.expr("1L").bitwiseAND(F.call_function("shiftrightunsigned", F.get(array, F.floor(at / 64).cast("int")), (at % 64).cast("int"))) == 1)
-        return test
+        words = F.split(F.lit(",".join(map(str, self.words))), ",").cast("array<long>")
+        word = lambda at: F.get(words, F.shiftright(at, 6).cast("int"))
+        return F.forall(self.places(key), lambda at: F.call_function("shiftrightunsigned", word(at), (at % 64).cast("int")).bitwiseAND(F.lit(1)) == 1)
 
 
 @dataclass
@@ -85,53 +95,58 @@ class Cascade:
         return answer
 
 
-def _level(keys: DataFrame, count: int, rate: float, seed: int, least_bits: int) -> Level:
+def _level(keys: DataFrame, count: int, rate: float, seed: int, least_bits: float = 0) -> Level:
     """One filter over the keys (column ``key``), its words made by grouped bit_or: at most as many rows as words reach the driver."""
     probes = max(1, round(-math.log2(rate)))
-    words = max(1, math.ceil(count * max(least_bits, probes / math.log(2)) / 64))
-    bit = F.explode(F.array(*(F.pmod(F.xxhash64("key", F.lit(seed * 64 + p)), F.lit(64 * words)) for p in range(probes)))).alias("bit")
-    rows = keys.select(bit).groupBy(F.floor(F.col("bit") / 64).cast("int").alias("word")).agg(F.bit_or(F.call_function("shiftleft", F.expr("1L"), (F.col("bit") % 64).cast("int"))).alias("value")).collect()
-    out = [0] * words
+    bits = max(2, math.ceil(count * max(least_bits, probes / math.log(2))))
+    out = Level([0] * (-(-bits // 64)), bits, probes, seed)
+    bit = keys.select(F.explode(out.places(F.col("key"))).alias("bit"))
+    rows = bit.groupBy(F.shiftright("bit", 6).alias("word")).agg(F.bit_or(F.call_function("shiftleft", F.expr("1L"), (F.col("bit") % 64).cast("int"))).alias("value")).collect()
     for r in rows:
-        out[r["word"]] = r["value"]
-    return Level(out, probes, seed)
+        out.words[r["word"]] = r["value"]
+    return out
 
 
-def cascade(spark: SparkSession, listed: list[str], universe: DataFrame, rate: float = 0.001, least_bits: int = 64, most: int = 200_000) -> Cascade:
-    """Filters that tell the listed keys from all other keys of ``universe`` (column ``key``)."""
+def cascade(spark: SparkSession, listed: list[str], universe: DataFrame, rate: float | None = None, least_bits: float = 0, most: int = 200_000) -> Cascade:
+    """Filters that tell the listed keys from all other keys of ``universe`` (column ``key``); ``rate`` is that of level 0, by default from the sizes."""
+    if not listed:
+        return Cascade([])
     if len(listed) > most:
-        raise ValueError(f"{len(listed)} listed keys; level 0 is kept as a literal of at most {most} keys")
-    own = spark.createDataFrame([(k,) for k in listed] or [], "key string")
-    levels = [_level(own, max(1, len(listed)), rate, 0, least_bits)]
-    others = universe.where(~F.col("key").isin(listed))
-    members, outside = own, others.where(levels[0].may_hold(F.col("key"))).distinct()
+        raise ValueError(f"{len(listed)} listed keys; one cascade holds at most {most}")
+    if rate is None:
+        keys = universe.agg(F.approx_count_distinct("key")).first()[0]
+        rate = min(0.5, max(2.0**-40, len(listed) / max(1, keys)))
+    own = spark.range(1).select(F.explode(F.from_json(F.lit(json.dumps(listed)), "array<string>")).alias("key"))
+    levels = [_level(own, len(listed), rate, 0, least_bits)]
+    members, outside = own, written(universe.where(levels[0].may_hold(F.col("key"))).distinct().where(~F.col("key").isin(listed)), "passed")
     while True:
         side = outside if len(levels) % 2 else members
-        wrong = side.limit(most + 1).count()
+        wrong = side.count()
         if wrong == 0:
             return Cascade(levels)
-        if wrong > most:
-            raise ValueError(f"over {most} keys pass level {len(levels) - 1} wrongly: lower the rate")
-        levels.append(_level(side, wrong, rate if len(levels) == 1 else 0.5, len(levels), 2))
+        if wrong > 8 * most:
+            raise ValueError(f"{wrong} keys pass level {len(levels) - 1} wrongly: lower the rate")
+        levels.append(_level(side, wrong, 0.5, len(levels), 2))
         if len(levels) % 2:
             outside = outside.where(levels[-1].may_hold(F.col("key")))
         else:
             members = members.where(levels[-1].may_hold(F.col("key")))
 
 
-def judge(pages: DataFrame, rules: dict[str, str], default: str = "allow", **options) -> DataFrame:
-    """page_id, host, path, rule and verdict of every url; ``rules``: host and path beginning -> verdict."""
+def judge(pages: DataFrame, rules: dict[str, str], default: str = "allow", most: int = 200_000, **options) -> DataFrame:
+    """page_id, host, path, rule and verdict of every url; ``rules``: host and path beginning -> verdict, any number of them."""
     paths = [r[r.index("/") :] if "/" in r else "" for r in rules]
     depths = sorted({p.count("/") for p in paths if p.endswith("/")})
     others = sorted({len(p) for p in paths if not p.endswith("/")})
     host, path = host_path(F.col("url"))
     parts = pages.select("page_id", host.alias("host"), path.alias("path"))
     keys = candidates(F.col("host"), F.col("path"), depths, others)
-    found = cascade(pages.sparkSession, list(rules), parts.select(F.explode(keys).alias("key")), **options)
-    fitting = F.filter(keys, lambda k: found.listed(k))
+    universe, names = parts.select(F.explode(keys).alias("key")), list(rules)
+    found = [cascade(pages.sparkSession, names[at : at + most], universe, most=most, **options) for at in range(0, len(names), most)]
+    fitting = F.filter(keys, lambda k: reduce(or_, (c.listed(k) for c in found), F.lit(False)))
     longest = F.aggregate(fitting, F.lit(None).cast("string"), lambda best, k: F.when(best.isNull() | (F.length(k) > F.length(best)), k).otherwise(best))
     judged = parts.withColumn("rule", longest)
     verdict = F.lit(default)
-    for r, v in rules.items():
-        verdict = F.when(F.col("rule") == r, F.lit(v)).otherwise(verdict)
+    for v in sorted(set(rules.values()) - {default}):
+        verdict = F.when(F.col("rule").isin([r for r in names if rules[r] == v]), F.lit(v)).otherwise(verdict)
     return judged.withColumn("verdict", verdict)

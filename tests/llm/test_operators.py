@@ -507,6 +507,24 @@ def test_url_filter(spark):
     assert len(c.levels) > 1
     assert {r["key"] for r in universe.where(c.listed(F.col("key"))).collect()} == set(listed)
     assert q.judge(pages.limit(0), URL_RULES).count() == 0
+    assert {r["verdict"] for r in q.judge(pages, {}).collect()} == {"allow"}
+
+
+def test_url_filter_many_rules(spark):
+    from depmine.llm import url_filter as q
+
+    rules = {f"h{i}.com/" + f"d{i % 7}/" * (i % 2): ("allow", "block")[i % 3 > 0] for i in range(10_000)}
+    urls = [f"http://{'www.' * (i % 4 > 1)}h{i * 7 % 14_000}.com/d{i % 7}/x" for i in range(3000)]
+    pages = spark.createDataFrame(list(enumerate(urls)), "page_id long, url string")
+    host, path = q.host_path(F.col("url"))
+    universe = pages.select(F.explode(q.candidates(host, path, [1, 2], [])).alias("key"))
+    listed = list(rules)
+    assert len(q.cascade(spark, listed, universe).levels) > 1
+    for most in (200_000, 4000):  # one cascade, and several
+        for r in q.judge(pages, rules, most=most).collect():
+            h, d = re.match(r"http://(?:www\.)?([^/]*)/([^/]*)/", urls[r["page_id"]]).groups()
+            rule = next((k for k in (f"{h}/{d}/", f"{h}/") if k in rules), None)
+            assert (r["rule"], r["verdict"]) == (rule, rules.get(rule, "allow"))
 
 
 def test_decontamination(spark, docs, none):
