@@ -18,6 +18,9 @@ form; those that only one set has end there.  Groups of at most FEW sets give
 their pairs at once.  Larger groups - copies by the thousand - give linear
 numbers of pairs (to a leader) in rounds: verified links merge sets
 into components, and only groups that still span several components go on.
+A shingle that the counter table shows to be crowded is dealt to several buckets
+by set; its parts are one group again in the rounds, where joins and cells of at
+most CELL members a side, not single tasks, hold it.
 Pairs across components that are left after ``rounds`` rounds are all verified,
 so no link between components is missed; links within a component are not
 needed.  Verification intersects the whole sets.
@@ -190,24 +193,33 @@ def _unpack(raw: bytes) -> tuple[np.ndarray, ...]:
 
 CANDIDATES = "a long, b long, shared int, needed int, members binary"
 FEW = 8
+CROWD = 4096  # occurrences beyond the table's noise from which a shingle's sets are split
+CELL = 512
 
 
-def _groups(raws: list[bytes]) -> tuple[np.ndarray, ...]:
-    """Sets that share a shingle and can be partners of some other: key, size, l, largest partner; group beginnings and sizes."""
+def _parts(h: np.ndarray, counts: np.ndarray, crowd: int) -> np.ndarray:
+    """Into how many parts the sets of each shingle are split: the same for all sets of a shingle."""
+    beyond = counts[(h >> U(64 - BITS)).astype(np.int64)] - int(2 * counts.mean())
+    return 1 + np.maximum(beyond, 0) // crowd
+
+
+def _groups(raws: list[bytes], counts: np.ndarray, crowd: int) -> tuple[np.ndarray, ...]:
+    """Sets that share a shingle and can be partners of some other, and all of split shingles: key, size, l, largest partner; group beginnings, sizes, shingles and which are split."""
     parts = [_unpack(r) for r in raws]
     key, size, ell, h, partner = (np.concatenate([p[j] for p in parts]) for j in range(5))
     order = np.lexsort((key, size, h))
     key, size, ell, h, partner = (x[order] for x in (key, size, ell, h, partner))
     new = np.ones(len(h), dtype=bool)
     new[1:] = (h[1:] != h[:-1]) | (key[1:] != key[:-1])
+    split = _parts(h, counts, crowd) > 1
     while True:
-        key, size, ell, h, partner = (x[new] for x in (key, size, ell, h, partner))
+        key, size, ell, h, partner, split = (x[new] for x in (key, size, ell, h, partner, split))
         at = np.flatnonzero(np.concatenate(([True], h[1:] != h[:-1]))) if len(h) else np.zeros(0, np.int64)
         m = np.diff(np.append(at, len(h)))
         # the smallest of a group is its first; the largest partner of any bounds the sizes
-        new = (partner >= np.repeat(size[at], m)) & (size <= np.repeat(np.maximum.reduceat(partner, at), m)) & np.repeat(m > 1, m) if len(h) else np.zeros(0, bool)
+        new = (partner >= np.repeat(size[at], m)) & (size <= np.repeat(np.maximum.reduceat(partner, at), m)) & np.repeat(m > 1, m) | split if len(h) else np.zeros(0, bool)
         if new.all():
-            return key, size, ell, partner, at, m
+            return key, size, ell, partner, at, m, h[at], split[at]
 
 
 def _pair_rows(a: np.ndarray, b: np.ndarray, need: np.ndarray, times: np.ndarray) -> tuple[np.ndarray, ...]:
@@ -222,12 +234,12 @@ def _pair_rows(a: np.ndarray, b: np.ndarray, need: np.ndarray, times: np.ndarray
 def candidates(docs: DataFrame, counts: np.ndarray, size: int, num: int, den: int, limit: float = 64.0, most: int = 4, flush: int = 1 << 18) -> DataFrame:
     """Pairs of sets in small groups with the number of prefix shingles they share there; members of larger groups, and with ``needed`` 0 how often a set (a) has a leader (b) there.
 
-    A larger group's leader is the member with room for the largest partners: its own rare shingles are fewest, so it lies in the middle.
+    Members of a part of a split shingle come with the shingle (a).  A larger group's leader is the member with room for the largest partners: its own rare shingles are fewest, so it lies in the middle.
     """
     spark = docs.sparkSession
     n = partitions(spark)
     labels = even_labels(spark, 2 * n, n)
-    few_sets = FEW
+    few_sets, crowd = FEW, CROWD
     sent = spark.sparkContext.broadcast(counts)
 
     def deal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -237,7 +249,9 @@ def candidates(docs: DataFrame, counts: np.ndarray, size: int, num: int, den: in
 
         def packed() -> pa.RecordBatch:
             h, key, sizes, ell, partner = (np.concatenate([x[j] for x in held]) for j in range(5))
-            return _pack((h % U(len(labels))).astype(np.int64), h, key, sizes, ell, partner, labels)
+            salt = key % _parts(h, sent.value, crowd)
+            at = np.where(salt > 0, tx.mix(h + tx.mix(salt.astype(U))), h)
+            return _pack((at % U(len(labels))).astype(np.int64), h, key, sizes, ell, partner, labels)
 
         for texts in _slices(batches):
             for a, b in tx.chunks(texts):
@@ -262,24 +276,25 @@ def candidates(docs: DataFrame, counts: np.ndarray, size: int, num: int, den: in
         tx.relax()
 
     def meet(key: tuple[pa.Scalar, ...], table: pa.Table) -> pa.Table:
-        k, size_, ell, partner, at, m = _groups(table.column("items").to_pylist())
+        k, size_, ell, partner, at, m, shingle, split = _groups(table.column("items").to_pylist(), sent.value, crowd)
         tx.relax()
         none_yet = np.zeros(0, np.int64)
         low, high, shared, need = none_yet, none_yet, none_yet, none_yet
-        for width in np.unique(m[(m > 1) & (m <= few_sets)]).tolist():
+        few_here = (m <= few_sets) & ~split
+        for width in np.unique(m[few_here]).tolist():
             i, j = np.triu_indices(width, 1)
-            g = at[m == width]
+            g = at[few_here & (m == width)]
             for c in range(0, len(g), 1 + 500_000 // len(i)):
                 x, y = (g[c : c + 1 + 500_000 // len(i), None] + i).ravel(), (g[c : c + 1 + 500_000 // len(i), None] + j).ravel()
                 ok = (size_[x] <= partner[y]) & (size_[y] <= partner[x])
                 x, y = x[ok], y[ok]
                 few = _pair_rows(k[x], k[y], np.minimum(ell[x], ell[y]), np.ones(len(x), np.int64))
                 low, high, need, shared = _pair_rows(*(np.concatenate(z) for z in zip((low, high, need, shared), few, strict=True)))
-        big: dict[bytes, int] = {}
+        big: dict[tuple[int | None, bytes], int] = {}
         follower, leader = [none_yet], [none_yet]
-        for s, width in zip(at[m > few_sets].tolist(), m[m > few_sets].tolist(), strict=True):
+        for s, width, name in zip(at[~few_here].tolist(), m[~few_here].tolist(), [int(x) if part else None for x, part in zip((shingle[~few_here] >> U(1)), split[~few_here], strict=True)], strict=True):
             raw = k[s : s + width].tobytes() + size_[s : s + width].tobytes() + ell[s : s + width].tobytes() + partner[s : s + width].tobytes()
-            big[raw] = big.get(raw, 0) + 1
+            big[name, raw] = big.get((name, raw), 0) + 1
             top = s + int((partner[s : s + width] / size_[s : s + width]).argmax())
             ok = s + np.flatnonzero((size_[s : s + width] <= partner[top]) & (size_[top] <= partner[s : s + width]) & (k[s : s + width] != k[top]))
             follower.append(k[ok])
@@ -290,11 +305,11 @@ def candidates(docs: DataFrame, counts: np.ndarray, size: int, num: int, den: in
         none = [None] * len(big)
         return pa.table(
             {
-                "a": pa.concat_arrays([pa.array(low), pa.array(none, pa.int64())]),
+                "a": pa.concat_arrays([pa.array(low), pa.array([name for name, _ in big], pa.int64())]),
                 "b": pa.concat_arrays([pa.array(high), pa.array(none, pa.int64())]),
                 "shared": pa.concat_arrays([pa.array(shared.astype(np.int32)), pa.array(list(big.values()), pa.int32())]),
                 "needed": pa.concat_arrays([pa.array(need.astype(np.int32)), pa.array(none, pa.int32())]),
-                "members": pa.concat_arrays([pa.nulls(len(low), pa.binary()), pa.array(list(big), pa.binary())]),
+                "members": pa.concat_arrays([pa.nulls(len(low), pa.binary()), pa.array([raw for _, raw in big], pa.binary())]),
             }
         )
 
@@ -306,12 +321,12 @@ def _lists(groups: DataFrame) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for raw, shared in zip(batch.column("members").to_pylist(), batch.column("shared").to_pylist(), strict=True):
+            for raw, shared, name in zip(*(batch.column(c).to_pylist() for c in ("members", "shared", "a")), strict=True):
                 x = np.frombuffer(raw, np.int64).reshape(4, -1)
-                code = int(tx.mix(np.array([np.bitwise_xor.reduce(tx.mix(x[0].astype(U) + tx.mix(x[3].astype(U)))) + U(shared)], dtype=U))[0] >> U(1))
+                code = name if name is not None else int(tx.mix(np.array([np.bitwise_xor.reduce(tx.mix(x[0].astype(U) + tx.mix(x[3].astype(U)))) + U(shared)], dtype=U))[0] >> U(1))
                 yield pa.RecordBatch.from_arrays([pa.array(np.full(x.shape[1], code)), pa.array(np.full(x.shape[1], shared, np.int32)), *(pa.array(r) for r in x)], names=["id", "shared", "key", "n", "ell", "partner"])
 
-    return groups.select("members", "shared").mapInArrow(run, "id long, shared int, key long, n long, ell long, partner long")
+    return groups.select("members", "shared", "a").mapInArrow(run, "id long, shared int, key long, n long, ell long, partner long")
 
 
 def _best_leaders(votes: DataFrame, turn: int) -> DataFrame:
@@ -346,16 +361,32 @@ def _across(lists: DataFrame, rest: DataFrame) -> DataFrame:
     """Pairs a < b of members of one group that lie in different components, with enough shared shingles; ``rest``: a, b, shared, needed of pairs that small groups have.
 
     What a member meets in a group - members of larger key, other components -
-    travels as one packed row, and its rows from all groups are counted
+    travels as packed rows, and its rows from all groups are counted
     together, so pairs become rows only once they qualify.
+
+    A group is met in cells of two blocks of about CELL members.  Members of its most frequent component do not
+    meet each other, so rows grow with the members outside it times the group's blocks.
     """
+    spans = lists.groupBy("id", "label").agg(F.count(F.lit(1)).alias("c")).groupBy("id").agg(F.max_by("label", F.struct("c", "label")).alias("main"), F.max("c").alias("inside"), F.sum("c").alias("c"))
+    outer = (F.col("label") != F.col("main")).cast("int")
+    blocks = [F.ceil(c / CELL).cast("int") for c in (F.col("inside"), F.col("c") - F.col("inside"))]
+    rows = lists.join(spans, "id").select(*lists.columns, outer.alias("outer"), blocks[0].alias("b0"), blocks[1].alias("b1"))
+    own_block = F.pmod(F.xxhash64("key"), F.when(F.col("outer") == 1, F.col("b1")).otherwise(F.col("b0"))).cast("int")
+    rows = rows.withColumn("block", own_block)
+    # cells of a main block and an outer one, and of two outer ones
+    with_main = F.transform(F.sequence(F.lit(0), F.col("b0") - 1), lambda i: F.struct(F.lit(0).alias("kind"), i.alias("lo"), F.col("block").alias("hi")))
+    with_outer = F.transform(F.sequence(F.lit(0), F.col("b1") - 1), lambda i: F.struct(F.lit(1).alias("kind"), F.least(i, "block").alias("lo"), F.greatest(i, "block").alias("hi")))
+    from_main = F.transform(F.sequence(F.lit(0), F.col("b1") - 1), lambda i: F.struct(F.lit(0).alias("kind"), F.col("block").alias("lo"), i.alias("hi")))
+    cells = rows.withColumn("cell", F.explode(F.when(F.col("outer") == 1, F.concat(with_main, with_outer)).otherwise(from_main)))
+    cells = cells.select("id", "cell.kind", "cell.lo", "cell.hi", "shared", "key", "n", "ell", "partner", "label", F.when(F.col("cell.kind") == 0, F.col("outer")).otherwise(F.col("block")).alias("side"))
 
     def meet(key: tuple[pa.Scalar, ...], table: pa.Table) -> pa.Table:
-        k, n, ell, partner, label = (table.column(c).to_numpy() for c in ("key", "n", "ell", "partner", "label"))
+        k, n, ell, partner, label, side = (table.column(c).to_numpy() for c in ("key", "n", "ell", "partner", "label", "side"))
         shared = table.column("shared")[0].as_py()
+        within = key[1].as_py() == 1 and key[2].as_py() == key[3].as_py()
         out = []
         for i in range(len(k)):
-            ok = (label != label[i]) & (n <= partner[i]) & (n[i] <= partner) & (k > k[i])
+            ok = (label != label[i]) & (n <= partner[i]) & (n[i] <= partner) & (k > k[i]) & (within | (side != side[i]))
             if ok.any():
                 out.append((int(k[i]), np.stack([k[ok], np.minimum(ell[ok], ell[i]), np.full(ok.sum(), shared)]).tobytes()))
         return pa.table({"x": pa.array([o[0] for o in out], pa.int64()), "met": pa.array([o[1] for o in out], pa.binary())})
@@ -375,7 +406,7 @@ def _across(lists: DataFrame, rest: DataFrame) -> DataFrame:
             rows = np.stack([batch.column(c).to_numpy().astype(np.int64) for c in ("b", "needed", "shared")], axis=1)
             yield pa.RecordBatch.from_arrays([batch.column("a"), pa.array([r.tobytes() for r in rows], pa.binary())], names=["x", "met"])
 
-    met = lists.groupBy("id").applyInArrow(meet, "x long, met binary")
+    met = cells.groupBy("id", "kind", "lo", "hi").applyInArrow(meet, "x long, met binary")
     own = rest.join(met.select(F.col("x").alias("a")).distinct(), "a", "left_semi").mapInArrow(single, "x long, met binary")
     return met.union(own).groupBy("x").applyInArrow(count, "a long, b long").distinct()
 

@@ -406,8 +406,10 @@ def test_jaccard_join(docs, none, monkeypatch):
                 ra, rb = root(a), root(b)
                 parent[max(ra, rb)] = min(ra, rb)
     want = collections.Counter((i, len(x), root(i)) for i, x in sets)
-    for few in (48, 3):  # with 3, the large groups take the rounds
-        monkeypatch.setattr(q, "FEW", few)
+    # with 3, the large groups take the rounds; with a CROWD of 2, shingles of a few sets are split, and cells hold two of them
+    for few, crowd, cell in ((48, 4096, 512), (3, 4096, 512), (3, 2, 2)):
+        for name, value in (("FEW", few), ("CROWD", crowd), ("CELL", cell)):
+            monkeypatch.setattr(q, name, value)
         assert collections.Counter(tuple(r) for r in q.linked(docs).collect()) == want
     kept = q.representatives(docs)
     assert kept.columns == docs.columns and {r["doc_id"] for r in kept.collect()} == {root(i) for i, _ in sets}
