@@ -378,7 +378,8 @@ def _across(lists: DataFrame, rest: DataFrame) -> DataFrame:
     with_outer = F.transform(F.sequence(F.lit(0), F.col("b1") - 1), lambda i: F.struct(F.lit(1).alias("kind"), F.least(i, "block").alias("lo"), F.greatest(i, "block").alias("hi")))
     from_main = F.transform(F.sequence(F.lit(0), F.col("b1") - 1), lambda i: F.struct(F.lit(0).alias("kind"), F.col("block").alias("lo"), i.alias("hi")))
     cells = rows.withColumn("cell", F.explode(F.when(F.col("outer") == 1, F.concat(with_main, with_outer)).otherwise(from_main)))
-    cells = cells.select("id", "cell.kind", "cell.lo", "cell.hi", "shared", "key", "n", "ell", "partner", "label", F.when(F.col("cell.kind") == 0, F.col("outer")).otherwise(F.col("block")).alias("side"))
+    # dealt anew: Spark would take the rows as they lie by id, a whole group in one task
+    cells = cells.select("id", "cell.kind", "cell.lo", "cell.hi", "shared", "key", "n", "ell", "partner", "label", F.when(F.col("cell.kind") == 0, F.col("outer")).otherwise(F.col("block")).alias("side")).repartition("id", "kind", "lo", "hi")
 
     def meet(key: tuple[pa.Scalar, ...], table: pa.Table) -> pa.Table:
         k, n, ell, partner, label, side = (table.column(c).to_numpy() for c in ("key", "n", "ell", "partner", "label", "side"))
@@ -411,6 +412,20 @@ def _across(lists: DataFrame, rest: DataFrame) -> DataFrame:
     return met.union(own).groupBy("x").applyInArrow(count, "a long, b long").distinct()
 
 
+MAP_BITS = 24
+
+
+def _perhaps(src: DataFrame, wanted: DataFrame) -> DataFrame:
+    """Rows of src with a wanted doc_id, and some others that share a place of the bitmap.
+
+    The bitmap is broadcast: 2**(MAP_BITS - 6) rows of 16 bytes at most, whatever the input.  The more is wanted, the more others pass.
+    """
+    place = F.pmod(F.xxhash64("doc_id"), F.lit(1 << MAP_BITS)).alias("place")
+    bits = wanted.select(place).groupBy(F.expr("shiftright(place, 6)").alias("word")).agg(F.expr("bit_or(shiftleft(1L, cast(place & 63 as int)))").alias("bits"))
+    rows = src.where("doc_id is not null").select("*", place)
+    return rows.join(F.broadcast(bits), F.expr("shiftright(place, 6) = word")).where("(shiftright(bits, cast(place & 63 as int)) & 1) = 1").select(*src.columns)
+
+
 def whole_sets(docs: DataFrame, wanted: DataFrame, size: int) -> DataFrame:
     """key and items (shingle hashes) of the documents in ``wanted`` (doc_id, key); repeated rows give their set again, which verifies the same pairs again.
 
@@ -418,7 +433,7 @@ def whole_sets(docs: DataFrame, wanted: DataFrame, size: int) -> DataFrame:
     """
     src = raw_text(docs)
     # grows with the corpus, so it is never broadcast: one plan for every size
-    rows = src.join(wanted.withColumnRenamed("doc_id", "w_doc").hint("merge"), F.col("doc_id") == F.col("w_doc")).select("doc_id", "text", "key")
+    rows = _perhaps(src, wanted).join(wanted.withColumnRenamed("doc_id", "w_doc").hint("merge"), F.col("doc_id") == F.col("w_doc")).select("doc_id", "text", "key")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:

@@ -416,6 +416,36 @@ def test_jaccard_join(docs, none, monkeypatch):
     assert q.linked(none).count() == 0
 
 
+def test_groups_meet_in_cells(spark, monkeypatch):
+    from depmine.llm import jaccard_join as q
+
+    rng = random.Random(31)
+    rows = []
+    for group, members in enumerate((40, 25, 9, 3)):
+        keys = rng.sample(range(1, 90), members)
+        rows += [(group, 1 + group % 2, key, 20 + key % 7, 1 + key % 3, 22 + key % 9, 5 if key % 4 else key) for key in keys]
+    rows = [r for r in rows if len({o[6] for o in rows if o[0] == r[0]}) > 1]
+    small = [(3, 8, 1, 2), (4, 12, 2, 3), (10, 20, 1, 3), (1, 89, 1, 3)]
+    total, least, met = collections.Counter(), {}, set()
+    for x in rows:
+        for y in rows:
+            if x[0] == y[0] and x[2] < y[2] and x[6] != y[6] and x[3] <= y[5] and y[3] <= x[5]:
+                pair = x[2], y[2]
+                met.add(x[2])
+                total[pair] += x[1]
+                least[pair] = min(least.get(pair, 99), x[4], y[4])
+    for a, b, shared, needed in small:
+        if a in met:
+            total[a, b] += shared
+            least[a, b] = min(least.get((a, b), 99), needed)
+    want = sorted(p for p in total if total[p] >= least[p])
+    lists = spark.createDataFrame(rows, "id long, shared int, key long, n long, ell long, partner long, label long")
+    rest = spark.createDataFrame(small, "a long, b long, shared int, needed int")
+    for cell in (512, 4, 1):
+        monkeypatch.setattr(q, "CELL", cell)
+        assert sorted(tuple(r) for r in q._across(lists, rest).collect()) == want
+
+
 def without_ids():
     """Rows with and without doc_id: lone texts, blank ones, copies, a set without doc_id between two that are linked only through it."""
     rng = random.Random(21)
