@@ -3,22 +3,24 @@
 One model for each language, over the characters (code points, lower case for
 A-Z) of words; a word is read between boundary marks, so a character's context
 reaches back to the word's beginning at most and a word's log-probability
-depends on the word alone.  The n-grams of all languages share sorted arrays of
-64-bit hashes, one for each order, with a column of interpolated probabilities
-and one of interpolation weights for each language; a character is looked up
-from the longest n-gram down.  A text gets the language of least cross-entropy
-per character.  ``score`` is the share of that language in a softmax of the
-negative cross-entropies, its temperature fitted on part of the sample; a text
-is ``rejected`` when its cross-entropy is above what nearly all of the sample's
-texts in that language have.
-
-Training takes a bounded sample of each language (``frames.sampled``; documents,
-bytes of one language and bytes in all are parameters); all whole texts are
-scored.  The model's size is bounded with them, so it is broadcast.
+depends on the word alone.  The n-grams of a block of languages share sorted
+arrays of 64-bit hashes, one for each order, with a column of interpolated
+probabilities and one of interpolation weights for each language; a character is
+looked up from the longest n-gram down.  A text gets the language of least
+cross-entropy per character.  ``score`` is the share of that language in a
+softmax of the negative cross-entropies; a text is ``rejected`` when its
+cross-entropy is above what nearly all learned texts in that language have.
+
+Training counts every word of every row to learn from: words by language, then
+the n-grams of distinct words, are summed up by Spark, and only distinct n-grams
+with their counts reach the driver.  Temperature and rejection limits come from
+all these rows too: each is measured by a model of the rows of the other half (a
+text's half is given by its hash, so equal texts are in one).
 
 Defined cases: null text or text without a letter is ``und`` with score 0;
-languages unknown to the sample cannot be predicted; without any sample every
-text is ``und``; repeated rows are scored each.
+languages without a word to learn from cannot be predicted; without any every
+text is ``und``; repeated rows are counted and scored each; a language whose words
+lie in one half only is never rejected.
 """
 
 from __future__ import annotations
@@ -28,14 +30,20 @@ from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from depmine.llm import text as tx
-from depmine.llm.frames import raw_text, sampled
+from depmine.llm.frames import raw_text
 
 ORDER = 5
 MARK = 0x10FFFF + 1  # word boundary
+LANGS = 8  # languages in one block: an n-gram has a column for each language of its block, whether it occurs there or not
+GRID = (1, 2, 4, 8, 16, 32, 64)  # temperatures that are tried
+STEP = 1 << 10  # cross-entropies are told apart to this part of a unit where limits are set
+UNIT = 1 << 20  # losses are summed up as whole numbers of this part of a unit, so in any order alike
+SLACK = 0.5  # between the limit and the cross-entropy that 999 of 1000 texts keep below
 
 
 def _distinct_words(texts: list[bytes]) -> tuple[list[bytes], np.ndarray, np.ndarray]:
@@ -78,30 +86,22 @@ def _grams(points: np.ndarray, first: np.ndarray, order: int) -> list[tuple[np.n
 
 
 @dataclass
-class Model:
-    langs: list[str]
+class Block:
+    """Some languages' n-grams."""
+
+    unseen: float
+    langs: int
     keys: list[np.ndarray] = field(default_factory=list)  # by order: sorted n-gram hashes
     prob: list[np.ndarray] = field(default_factory=list)  # interpolated probabilities, a column for each language
     contexts: list[np.ndarray] = field(default_factory=list)  # by order: sorted hashes of contexts (n - 1 characters)
     weight: list[np.ndarray] = field(default_factory=list)  # their interpolation weights
-    unseen: np.ndarray | None = None
-    scale: float = 1.0
-    limit: np.ndarray | None = None
-
-    def word_logs(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-        """Log-probability of each word in each language, and its characters with the closing mark."""
-        points, first = _code_points(words)
-        prob = self._probabilities(points, first)
-        return tx.group_sums(np.log(prob), first), np.diff(first)
 
-    def _probabilities(self, points: np.ndarray, first: np.ndarray, upto: int | None = None) -> np.ndarray:
-        upto = len(self.keys) if upto is None else upto
-        grams = _grams(points, first, max(upto, 1))
+    def probabilities(self, grams, points: np.ndarray, first: np.ndarray) -> np.ndarray:
         n = len(points)
-        out = np.tile(self.unseen, (n, 1))
+        out = np.full((n, self.langs), self.unseen)
         factor = np.ones_like(out)
         open_ = np.arange(n)
-        for k in range(upto, 0, -1):
+        for k in range(len(self.keys), 0, -1):
             h, inside = grams[k - 1]
             here = open_[inside[open_]]
             at, found = _find(self.keys[k - 1], h[here])
@@ -116,6 +116,25 @@ class Model:
         out[open_] = factor[open_] * self.unseen
         return out
 
+
+@dataclass
+class Model:
+    langs: list[str]
+    blocks: list[Block] = field(default_factory=list)
+    known: np.ndarray | None = None  # which languages have words
+    scale: float = 1.0
+    limit: np.ndarray | None = None
+
+    def word_logs(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """Log-probability of each word in each language, and its characters with the closing mark."""
+        points, first = _code_points(words)
+        prob = self._probabilities(points, first)
+        return tx.group_sums(np.log(prob), first), np.diff(first)
+
+    def _probabilities(self, points: np.ndarray, first: np.ndarray) -> np.ndarray:
+        grams = _grams(points, first, len(self.blocks[0].keys))
+        return np.concatenate([b.probabilities(grams, points, first) for b in self.blocks], axis=1)
+
     def entropies(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
         """Cross-entropy per character of each text in each language; characters (0: no word)."""
         out, size = np.zeros((len(texts), len(self.langs))), np.zeros(len(texts), dtype=np.int64)
@@ -176,86 +195,112 @@ def _context(grams, points: np.ndarray, first: np.ndarray, k: int) -> np.ndarray
     return h
 
 
-def fit(samples: dict[str, list[bytes]], order: int = ORDER, cut: int = 4_000_000) -> Model:
-    """Interpolated Kneser-Ney with one discount for each order and language, estimated from counts of counts.
+def _ngrams(points: np.ndarray, first: np.ndarray, counts: np.ndarray, order: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """The distinct n-grams that others follow from, as rows of code points, with their counts (a column for each of ``counts``, which has a row for each word).
 
-    Part of each sample (every fifth text) is held back from counting, to fit the score's temperature and the rejection limits.
+    These are the longest ones and shorter ones at a word's beginning; the rest are ends of them.
     """
-    model = Model(sorted(samples))
-    if not model.langs:
-        return model
-    lists = []  # by language: points, first, counts of words
-    for lang in model.langs:
-        counted, total = [], 0
-        for i, t in enumerate(samples[lang]):
-            if (i % 5 or len(samples[lang]) < 5) and total < cut:
-                counted.append(t)
-                total += len(t)
-        words, number, _ = _distinct_words(counted)
-        points, first = _code_points(words)
-        lists.append((points, first, np.bincount(number, minlength=len(words))))
-    alphabet = np.unique(np.concatenate([p for p, _, _ in lists]))
-    uniform = 1.0 / (len(alphabet) + 1)
-    model.unseen = np.full(len(model.langs), uniform)
-    per_lang = []
-    for points, first, counts in lists:
-        grams = _grams(points, first, order)
-        weight = np.repeat(counts, np.diff(first)).astype(np.float64)
-        rows = []
-        for k in range(1, order + 1):
-            h, inside = grams[k - 1]
-            context = _context(grams, points, first, k)
-            keys, at, number = np.unique(h[inside], return_index=True, return_inverse=True)
-            total = np.bincount(number, weights=weight[inside], minlength=len(keys))
-            before = grams[k][0] if k < order else None
-            rows.append([keys, context[inside][at], total, before, h, inside, grams[k][1] if k < order else None])
-        # lower orders count how many different characters come before (where the word has any before)
-        for k in range(order - 1, 0, -1):
-            keys, _, total, longer, h, inside, reach = rows[k - 1]
-            pair = np.unique(np.stack([h[reach], longer[reach]]), axis=1)
-            kinds = np.zeros(len(keys))
-            np.add.at(kinds, np.searchsorted(keys, pair[0]), 1)
-            rows[k - 1][2] = np.where(kinds > 0, kinds, total)
-        per_lang.append([(r[0], r[1], r[2]) for r in rows])
-    for k in range(1, order + 1):
-        keys = np.unique(np.concatenate([p[k - 1][0] for p in per_lang]))
-        contexts = np.unique(np.concatenate([p[k - 1][1] for p in per_lang]))
-        direct, weight = np.zeros((len(keys), len(model.langs))), np.ones((len(contexts), len(model.langs)))
-        context_of = np.zeros(len(keys), dtype=np.uint64)
-        for j, p in enumerate(per_lang):
-            own, context, count = p[k - 1]
+    weight = np.repeat(counts, np.diff(first), axis=0)
+    marked = np.concatenate((np.array([MARK], points.dtype), points)).astype(np.uint32)
+    for k, (h, inside) in enumerate(_grams(points, first, order), start=1):
+        at = np.flatnonzero(inside)
+        if k < order:
+            at = at[marked[at - k + 2] == MARK] if k > 1 else at[:0]
+        _, one, number = np.unique(h[at], return_index=True, return_inverse=True)
+        total = np.stack([np.bincount(number, weights=weight[at, c], minlength=len(one)) for c in range(counts.shape[1])], axis=1)
+        yield marked[at[one][:, None] + np.arange(2 - k, 2)], total.astype(np.int64)
+
+
+def _hashes(grams: np.ndarray) -> np.ndarray:
+    """The hashes that ``_grams`` gives to n-grams, here rows of code points (no code points: the one empty context)."""
+    if not grams.shape[1]:
+        return np.zeros(len(grams), dtype=np.uint64)
+    value = tx.mix(grams.astype(np.uint64) * tx._C1 + tx.U(1))
+    h = value[:, -1].copy()
+    for i in range(grams.shape[1] - 2, -1, -1):
+        h = tx.mix(h * tx._C2 + value[:, i])
+    return h
+
+
+def _all_orders(given: list[tuple[np.ndarray, np.ndarray]]) -> list[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """By order: the distinct n-grams of one language, their hashes and Kneser-Ney counts.
+
+    given: by order, distinct n-grams and how often they occur, as of ``_ngrams``.  Any other n-gram counts how many different characters come before it.
+    """
+    out = []
+    ends = np.zeros((0, len(given)), dtype=np.uint32)
+    for k in range(len(given), 0, -1):
+        grams, count = given[k - 1]
+        grams, count = grams[count > 0], count[count > 0]
+        h = _hashes(ends)
+        keys, at, kinds = np.unique(h, return_index=True, return_counts=True)
+        grams = np.concatenate((ends[at], grams))
+        out.append((grams, np.concatenate((keys, _hashes(grams[len(at) :]))), np.concatenate((kinds, count)).astype(np.float64)))
+        ends = grams[:, 1:]
+    return out[::-1]
+
+
+def _model(langs: list[str], given: list[list[tuple[np.ndarray, np.ndarray]]]) -> Model:
+    """Interpolated Kneser-Ney with one discount for each order and language, estimated from counts of counts; given: as for ``_all_orders``, of each language."""
+    every = [_all_orders(g) for g in given]
+    letters = np.unique(np.concatenate([e[0][1] for e in every]))
+    model = Model(langs, known=np.array([len(e[0][1]) > 0 for e in every]))
+    for a in range(0, len(langs), LANGS):
+        model.blocks.append(_block(every[a : a + LANGS], 1.0 / (len(letters) + 1)))
+    return model
+
+
+def _block(every: list[list[tuple[np.ndarray, np.ndarray, np.ndarray]]], unseen: float) -> Block:
+    block = Block(unseen, len(every))
+    for k in range(len(every[0])):
+        keys, at = np.unique(np.concatenate([e[k][1] for e in every]), return_index=True)
+        grams = np.concatenate([e[k][0] for e in every])[at]
+        before = _hashes(grams[:, :-1])
+        contexts = np.unique(before)
+        before = np.searchsorted(contexts, before)
+        direct, weight = np.zeros((len(keys), len(every))), np.ones((len(contexts), len(every)))
+        for j, e in enumerate(every):
+            _, own, count = e[k]
             ones, twos = (count == 1).sum(), (count == 2).sum()
             d = min(0.95, max(0.1, ones / max(1.0, ones + 2.0 * twos)))
-            c = np.searchsorted(contexts, context)
+            at = np.searchsorted(keys, own)
+            c = before[at]
             total = np.bincount(c, weights=count, minlength=len(contexts))
             kinds = np.bincount(c, minlength=len(contexts))
-            at = np.searchsorted(keys, own)
             direct[at, j] = (count - d) / total[c]
-            context_of[at] = context
             weight[:, j] = np.where(total > 0, d * kinds / np.maximum(total, 1), 1.0)
-        model.contexts.append(contexts)
-        model.weight.append(weight)
-        model.keys.append(keys)
-        model.prob.append(direct)
-        # interpolate with the next lower order, for the one occurrence of each n-gram that is at hand
-        lower = np.zeros_like(direct)
-        seen = np.zeros(len(keys), dtype=bool)
-        for points, first, _ in lists:
-            grams = _grams(points, first, order)
-            h, inside = grams[k - 1]
-            at = np.searchsorted(keys, h[inside])
-            new = ~seen[at]
-            if k == 1:
-                lower[:] = uniform
-                break
-            low = model._probabilities(points, first, k - 1)[inside]
-            lower[at[new]] = low[new]
-            seen[at] = True
-        model.prob[k - 1] = direct + weight[np.searchsorted(contexts, context_of)] * lower
+        lower = block.prob[k - 1][np.searchsorted(block.keys[k - 1], _hashes(grams[:, 1:]))] if k else unseen
+        block.contexts.append(contexts)
+        block.weight.append(weight)
+        block.keys.append(keys)
+        block.prob.append(direct + weight[before] * lower)
+    return block
+
+
+def fit(samples: dict[str, list[bytes]], order: int = ORDER) -> Model:
+    """A model of texts at hand.
+
+    Every fifth text is held back from counting, to fit the score's temperature and the rejection limits.
+    """
+    given = []
+    for _, texts in sorted(samples.items()):
+        words, number, _ = _distinct_words([t for i, t in enumerate(texts) if i % 5 or len(texts) < 5])
+        points, first = _code_points(words)
+        given.append([(g, n[:, 0]) for g, n in _ngrams(points, first, np.bincount(number, minlength=len(words))[:, None], order)])
+    model = Model(sorted(samples))
+    if not model.langs:
+        return model
+    model = _model(model.langs, given)
     _calibrate(model, samples)
     return model
 
 
+def _losses(ce: np.ndarray, truth: np.ndarray) -> np.ndarray:
+    """Log-losses of the softmax for each text (row) and temperature (column)."""
+    gap = ce - ce.min(axis=1, keepdims=True)
+    return np.stack([s * gap[np.arange(len(truth)), truth] + np.log(np.exp(-s * gap).sum(axis=1)) for s in GRID], axis=1)
+
+
 def _calibrate(model: Model, samples: dict[str, list[bytes]]) -> None:
     rows, truth = [], []
     model.limit = np.full(len(model.langs), np.inf)
@@ -263,25 +308,141 @@ def _calibrate(model: Model, samples: dict[str, list[bytes]]) -> None:
         held = samples[lang][::5]
         ce, size = model.entropies(held)
         if len(ce):
-            model.limit[j] = np.quantile(ce[:, j], 0.999) + 0.5
+            model.limit[j] = np.quantile(ce[:, j], 0.999) + SLACK
         rows.append(ce[size > 0])
         truth += [j] * int((size > 0).sum())
-    ce, truth = np.concatenate(rows), np.array(truth)
-    if len(truth):
-        gap = ce - ce.min(axis=1, keepdims=True)
-        grid = [1, 2, 4, 8, 16, 32, 64]
-        loss = [np.mean(s * gap[np.arange(len(truth)), truth] + np.log(np.exp(-s * gap).sum(axis=1))) for s in grid]
-        model.scale = float(grid[int(np.argmin(loss))])
-
-
-def train(docs: DataFrame, learn: Column, bound: int = 800, most_bytes: int = 5_000_000, all_bytes: int = 100_000_000, **options) -> Model:
-    """Fit on at most ``bound`` documents and ``most_bytes`` of each language, fewer bytes where all languages would have over ``all_bytes``, from rows where ``learn`` holds and text and lang are not null."""
-    rows = raw_text(docs.where(learn & F.col("lang").isNotNull() & F.col("text").isNotNull()), "lang")
-    n = rows.agg(F.countDistinct("lang").alias("n")).first()["n"]
-    found: dict[str, list[bytes]] = {}
-    for r in sampled(rows, bound, min(most_bytes, all_bytes // max(1, n)), "lang").orderBy("doc_id", "text").collect():
-        found.setdefault(r["lang"], []).append(bytes(r["text"]))
-    return fit(found, **options)
+    if truth:
+        model.scale = float(GRID[int(np.argmin(_losses(np.concatenate(rows), np.array(truth)).mean(axis=0)))])
+
+
+def _learned(docs: DataFrame, learn: Column) -> DataFrame:
+    """text, lang and half (0 or 1) of the rows to learn from."""
+    rows = raw_text(docs.where(learn & F.col("lang").isNotNull() & F.col("text").isNotNull()), F.col("lang").cast("string").alias("lang"))
+    return rows.select("text", "lang", F.pmod(F.xxhash64("text"), F.lit(2)).cast("int").alias("half"))
+
+
+def _word_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """lang, word and its occurrences in the two halves, summed up as far as a bounded table holds them."""
+    table: dict[tuple[str, int], dict[bytes, int]] = {}
+    held = 0
+
+    def flushed() -> Iterator[pa.RecordBatch]:
+        for (lang, half), found in table.items():
+            n, none = pa.array(found.values(), pa.int64()), pa.array(np.zeros(len(found), np.int64))
+            yield pa.RecordBatch.from_arrays([pa.array([lang] * len(found), pa.string()), pa.array(found.keys(), pa.binary()), none if half else n, n if half else none], names=["lang", "word", "n0", "n1"])
+        table.clear()
+
+    for batch in batches:
+        texts, langs, halves = (batch.column(c).to_pylist() for c in ("text", "lang", "half"))
+        for a, b in tx.chunks(texts, 1 << 21):
+            groups: dict[tuple[str, int], list[bytes]] = {}
+            for t, *key in zip(texts[a:b], langs[a:b], halves[a:b], strict=True):
+                groups.setdefault(tuple(key), []).append(t)
+            for key, own in groups.items():
+                words, number, _ = _distinct_words(own)
+                found = table.setdefault(key, {})
+                for w, n in zip(words, np.bincount(number, minlength=len(words)).tolist(), strict=True):
+                    if w not in found:
+                        held += len(w) + 150
+                    found[w] = found.get(w, 0) + n
+            if held > 40_000_000:
+                yield from flushed()
+                held = 0
+    yield from flushed()
+
+
+def _gram_counts(order: int):
+    """From distinct words by language to n-grams (``_ngrams``; text, a mark as newline) with their counts, summed up within a chunk."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: dict[str, tuple[list[bytes], list[tuple[int, int]]]] = {}
+        size = 0
+
+        def flushed() -> Iterator[pa.RecordBatch]:
+            for lang, (words, counts) in held.items():
+                points, first = _code_points(words)
+                for k, (grams, n) in enumerate(_ngrams(points, first, np.array(counts), order), start=1):
+                    text = np.where(grams == MARK, 10, grams).astype("<u4").tobytes().decode("utf-32-le")
+                    yield pa.RecordBatch.from_arrays([pa.array([lang] * len(grams), pa.string()), pa.array([text[i : i + k] for i in range(0, len(text), k)], pa.string()), pa.array(n[:, 0]), pa.array(n[:, 1])], names=["lang", "gram", "n0", "n1"])
+            held.clear()
+
+        for batch in batches:
+            for lang, word, n0, n1 in zip(*(batch.column(c).to_pylist() for c in ("lang", "word", "n0", "n1")), strict=True):
+                words, counts = held.setdefault(lang, ([], []))
+                words.append(word)
+                counts.append((n0, n1))
+                size += len(word) + 1
+                if size > 1 << 19:
+                    yield from flushed()
+                    size = 0
+        yield from flushed()
+
+    return run
+
+
+def _counted(rows: DataFrame, order: int) -> tuple[list[str], list[list[tuple[np.ndarray, np.ndarray]]]]:
+    """The languages, and of each by order its n-grams and their counts in the two halves."""
+    both = [F.sum(c).alias(c) for c in ("n0", "n1")]
+    words = rows.mapInArrow(_word_counts, "lang string, word binary, n0 long, n1 long").groupBy("lang", "word").agg(*both)
+    grams = words.mapInArrow(_gram_counts(order), "lang string, gram string, n0 long, n1 long").groupBy("lang", "gram").agg(*both).toArrow()
+    langs = sorted(grams.column("lang").unique().to_pylist())
+    counts = np.stack([grams.column(c).to_numpy() for c in ("n0", "n1")], axis=1)
+    number = pa.compute.index_in(grams.column("lang"), pa.array(langs, pa.string())).to_numpy()
+    length = pa.compute.utf8_length(grams.column("gram")).to_numpy()
+    given = []
+    for j in range(len(langs)):
+        given.append([])
+        for k in range(1, order + 1):
+            at = np.flatnonzero((number == j) & (length == k))
+            text = "".join(grams.column("gram").take(pa.array(at)).to_pylist())
+            points = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), dtype=np.uint32).reshape(len(at), k)
+            given[j].append((np.where(points == 10, np.uint32(MARK), points), counts[at]))
+    return langs, given
+
+
+def _measured(rows: DataFrame, langs: list[str], halves: list[Model]) -> tuple[float, np.ndarray]:
+    """Temperature and limits from all rows, each measured by the model without its half (languages that this does not know: not at all)."""
+    sent = rows.sparkSession.sparkContext.broadcast(halves)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        place = {lang: j for j, lang in enumerate(langs)}
+        loss, bins = np.zeros(len(GRID), dtype=np.int64), {}
+        for batch in batches:
+            texts, half = batch.column("text").to_pylist(), batch.column("half").to_numpy()
+            truth = np.array([place.get(x, -1) for x in batch.column("lang").to_pylist()])  # -1: no words
+            for f, model in enumerate(sent.value):
+                at = np.flatnonzero((half == f) & (truth >= 0) & model.known[truth])
+                ce, size = model.entropies([texts[i] for i in at.tolist()])
+                ce, true = ce[size > 0], truth[at[size > 0]]
+                if len(true):
+                    loss += np.rint(_losses(ce, true) * UNIT).astype(np.int64).sum(axis=0)
+                    for j, b in zip(true.tolist(), (ce[np.arange(len(true)), true] * STEP).astype(np.int64).tolist(), strict=True):
+                        bins[j, b] = bins.get((j, b), 0) + 1
+        out = [(-1, g, n) for g, n in enumerate(loss.tolist())] + [(j, b, n) for (j, b), n in bins.items()]
+        yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*out, strict=True)], names=["lang", "bin", "n"])
+
+    found: dict[int, list[tuple[int, int]]] = {}
+    for r in rows.mapInArrow(run, "lang long, bin long, n long").groupBy("lang", "bin").agg(F.sum("n").alias("n")).collect():
+        found.setdefault(r["lang"], []).append((r["bin"], r["n"]))
+    sent.unpersist()
+    loss = [n for _, n in sorted(found.pop(-1, []))]
+    limit = np.full(len(langs), np.inf)
+    for j, own in found.items():
+        at, n = np.array(sorted(own)).T
+        limit[j] = (at[np.searchsorted(np.cumsum(n), 0.999 * n.sum())] + 1) / STEP + SLACK
+    return float(GRID[int(np.argmin(loss))]) if any(loss) else 1.0, limit
+
+
+def train(docs: DataFrame, learn: Column, order: int = ORDER) -> Model:
+    """Fit on all rows where ``learn`` holds and text and lang are not null."""
+    rows = _learned(docs, learn)
+    langs, given = _counted(rows, order)
+    if not langs:
+        return Model([])
+    halves = [_model(langs, [[(g, n[:, 1 - f]) for g, n in own] for own in given]) for f in (0, 1)]
+    model = _model(langs, [[(g, n.sum(axis=1)) for g, n in own] for own in given])
+    model.scale, model.limit = _measured(rows, langs, halves)
+    return model
 
 
 def predict(docs: DataFrame, model: Model, *keep: str) -> DataFrame:

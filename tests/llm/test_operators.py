@@ -673,6 +673,45 @@ def test_language_id(docs, none):
     assert q.predict(none, q.train(none, F.lit(True))).count() == 0
 
 
+def test_language_id_learns_from_all_rows(spark):
+    """Counts, temperature and limits are those of all rows, of however many, however long, in however many languages."""
+    from depmine.llm import language_id as q
+
+    rng = random.Random(13)
+    prose = lambda letters, n: " ".join("".join(rng.choice(letters) for _ in range(rng.randint(1, 7))) for _ in range(n))
+    letters = {f"l{i}": "abcdefghijklmnopqrstuvwxyzäöüßéñ"[3 * i : 3 * i + 5] for i in range(9)}
+    rows = [(g, prose(a, rng.randint(5, 30))) for g, a in letters.items() for _ in range(40)]
+    rows += [("l0", prose("abcde", 3)) for _ in range(1200)] + [("l1", "Rare " + prose("defgh", 150_000))]  # more rows, a longer text than samples held
+    rows += [("l2", rows[80][1])] * 3 + [("one", "only text"), ("none", " \n "), ("none", ""), ("l3", None), (None, "zzz")]
+    rng.shuffle(rows)
+    docs = spark.createDataFrame([(i, t, g) for i, (g, t) in enumerate(rows)] + [(-1, "xyzzy", "l4")], "doc_id long, text string, lang string").repartition(3)
+    model = q.train(docs, F.col("doc_id") >= 0)
+    by = collections.defaultdict(list)
+    for g, t in rows:
+        if g and words(t):
+            by[g].append(t)
+    assert model.langs == sorted(by) and len(model.langs) > q.LANGS
+    counted = lambda found: q.fit({g: [" ".join(v).encode()] for g, v in found.items()})  # noqa: E731  # one text: none is held back
+    tried = sorted({w.encode() for v in by.values() for t in v for w in words(t)})[::20] + [b"rare", b"xyzzy", "日本".encode(), b"only"]
+    assert np.allclose(model.word_logs(tried)[0], counted(by).word_logs(tried)[0], rtol=0, atol=1e-9)
+
+    half = {r["text"]: r["half"] for r in docs.where("text is not null").select("text", F.pmod(F.xxhash64(F.col("text").cast("binary")), F.lit(2)).alias("half")).distinct().collect()}
+    own, gaps = collections.defaultdict(list), []
+    for f in (0, 1):
+        other = counted({g: [t for t in v if half[t] != f] or [""] for g, v in by.items()})
+        for j, g in enumerate(other.langs):
+            texts = [t.encode() for t in by[g] if half[t] == f] if g != "one" else []
+            ce, _ = other.entropies(texts)
+            own[g] += ce[:, j].tolist()
+            gaps += [(c - c.min(), j) for c in ce]
+    for g, limit in zip(model.langs, model.limit, strict=True):
+        want = np.quantile(own[g], 0.999, method="inverted_cdf") + 0.5 if own[g] else np.inf
+        assert limit == want or 0 <= limit - want < 0.001, (g, limit, want)
+    losses = {s: np.mean([s * gap[j] + np.log(np.exp(-s * gap).sum()) for gap, j in gaps]) for s in (1, 2, 4, 8, 16, 32, 64)}
+    assert model.scale == min(losses, key=losses.get)
+    assert model.predict([b"only text"])[0] == ["one"] and not model.predict([b"only text"])[3][0]
+
+
 def test_pipeline(spark, small):
     import corpus_pipeline
     from depmine.llm import packing
