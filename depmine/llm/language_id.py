@@ -25,6 +25,7 @@ lie in one half only is never rejected.
 
 from __future__ import annotations
 
+from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 
@@ -323,13 +324,14 @@ def _learned(docs: DataFrame, learn: Column) -> DataFrame:
 
 def _word_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """lang, word and its occurrences in the two halves, summed up as far as a bounded table holds them."""
-    table: dict[tuple[str, int], dict[bytes, int]] = {}
+    table: dict[str, tuple[dict[bytes, int], dict[bytes, int]]] = {}
     held = 0
 
     def flushed() -> Iterator[pa.RecordBatch]:
-        for (lang, half), found in table.items():
-            n, none = pa.array(found.values(), pa.int64()), pa.array(np.zeros(len(found), np.int64))
-            yield pa.RecordBatch.from_arrays([pa.array([lang] * len(found), pa.string()), pa.array(found.keys(), pa.binary()), none if half else n, n if half else none], names=["lang", "word", "n0", "n1"])
+        for lang, (one, two) in table.items():
+            both = [two.pop(w, 0) for w in one]
+            for word, n0, n1 in ((one.keys(), one.values(), both), (two.keys(), [0] * len(two), two.values())):
+                yield pa.RecordBatch.from_arrays([pa.array([lang] * len(word), pa.string()), pa.array(word, pa.binary()), pa.array(n0, pa.int64()), pa.array(n1, pa.int64())], names=["lang", "word", "n0", "n1"])
         table.clear()
 
     for batch in batches:
@@ -338,9 +340,9 @@ def _word_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             groups: dict[tuple[str, int], list[bytes]] = {}
             for t, *key in zip(texts[a:b], langs[a:b], halves[a:b], strict=True):
                 groups.setdefault(tuple(key), []).append(t)
-            for key, own in groups.items():
+            for (lang, half), own in groups.items():
                 words, number, _ = _distinct_words(own)
-                found = table.setdefault(key, {})
+                found = table.setdefault(lang, ({}, {}))[half]
                 for w, n in zip(words, np.bincount(number, minlength=len(words)).tolist(), strict=True):
                     if w not in found:
                         held += len(w) + 150
@@ -349,6 +351,7 @@ def _word_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 yield from flushed()
                 held = 0
     yield from flushed()
+    tx.relax()
 
 
 def _gram_counts(order: int):
@@ -376,10 +379,18 @@ def _gram_counts(order: int):
                     yield from flushed()
                     size = 0
         yield from flushed()
+        tx.relax()
 
     return run
 
 
+def _bytes(strings: pa.StringArray) -> bytes:
+    """An array's strings one after another."""
+    strings = strings.cast(pa.large_string())
+    at = np.frombuffer(strings.buffers()[1], dtype=np.int64)[strings.offset : strings.offset + len(strings) + 1]
+    return strings.buffers()[2].to_pybytes()[at[0] : at[-1]] if len(strings) else b""
+
+
 def _counted(rows: DataFrame, order: int) -> tuple[list[str], list[list[tuple[np.ndarray, np.ndarray]]]]:
     """The languages, and of each by order its n-grams and their counts in the two halves."""
     both = [F.sum(c).alias(c) for c in ("n0", "n1")]
@@ -394,43 +405,35 @@ def _counted(rows: DataFrame, order: int) -> tuple[list[str], list[list[tuple[np
         given.append([])
         for k in range(1, order + 1):
             at = np.flatnonzero((number == j) & (length == k))
-            text = "".join(grams.column("gram").take(pa.array(at)).to_pylist())
-            points = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), dtype=np.uint32).reshape(len(at), k)
+            text = b"".join([_bytes(c) for c in grams.column("gram").take(pa.array(at)).chunks]).decode("utf-8")
+            points = np.frombuffer(text.encode("utf-32-le"), dtype=np.uint32).reshape(len(at), k)
             given[j].append((np.where(points == 10, np.uint32(MARK), points), counts[at]))
     return langs, given
 
 
-def _measured(rows: DataFrame, langs: list[str], halves: list[Model]) -> tuple[float, np.ndarray]:
-    """Temperature and limits from all rows, each measured by the model without its half (languages that this does not know: not at all)."""
-    sent = rows.sparkSession.sparkContext.broadcast(halves)
+def _measured(rows: DataFrame, model: Model) -> Counter[tuple[int, int]]:
+    """How many of these rows' cross-entropies in their own language (by number) lie in each bin, and with -1 as language the loss by temperature; rows in languages that the model does not know are left out."""
+    sent = rows.sparkSession.sparkContext.broadcast(model)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        place = {lang: j for j, lang in enumerate(langs)}
-        loss, bins = np.zeros(len(GRID), dtype=np.int64), {}
+        model = sent.value
+        place = {lang: j for j, lang in enumerate(model.langs) if model.known[j]}
+        loss, bins = np.zeros(len(GRID), dtype=np.int64), Counter()
         for batch in batches:
-            texts, half = batch.column("text").to_pylist(), batch.column("half").to_numpy()
-            truth = np.array([place.get(x, -1) for x in batch.column("lang").to_pylist()])  # -1: no words
-            for f, model in enumerate(sent.value):
-                at = np.flatnonzero((half == f) & (truth >= 0) & model.known[truth])
-                ce, size = model.entropies([texts[i] for i in at.tolist()])
-                ce, true = ce[size > 0], truth[at[size > 0]]
-                if len(true):
-                    loss += np.rint(_losses(ce, true) * UNIT).astype(np.int64).sum(axis=0)
-                    for j, b in zip(true.tolist(), (ce[np.arange(len(true)), true] * STEP).astype(np.int64).tolist(), strict=True):
-                        bins[j, b] = bins.get((j, b), 0) + 1
+            truth = np.array([place.get(x, -1) for x in batch.column("lang").to_pylist()])
+            texts, truth = batch.column("text").filter(pa.array(truth >= 0)).to_pylist(), truth[truth >= 0]
+            ce, size = model.entropies(texts)
+            ce, truth = ce[size > 0], truth[size > 0]
+            if len(truth):
+                loss += np.rint(_losses(ce, truth) * UNIT).astype(np.int64).sum(axis=0)
+                bins.update(zip(truth.tolist(), (ce[np.arange(len(truth)), truth] * STEP).astype(np.int64).tolist(), strict=True))
         out = [(-1, g, n) for g, n in enumerate(loss.tolist())] + [(j, b, n) for (j, b), n in bins.items()]
         yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*out, strict=True)], names=["lang", "bin", "n"])
+        tx.relax()
 
-    found: dict[int, list[tuple[int, int]]] = {}
-    for r in rows.mapInArrow(run, "lang long, bin long, n long").groupBy("lang", "bin").agg(F.sum("n").alias("n")).collect():
-        found.setdefault(r["lang"], []).append((r["bin"], r["n"]))
+    found = rows.mapInArrow(run, "lang long, bin long, n long").groupBy("lang", "bin").agg(F.sum("n").alias("n")).collect()
     sent.unpersist()
-    loss = [n for _, n in sorted(found.pop(-1, []))]
-    limit = np.full(len(langs), np.inf)
-    for j, own in found.items():
-        at, n = np.array(sorted(own)).T
-        limit[j] = (at[np.searchsorted(np.cumsum(n), 0.999 * n.sum())] + 1) / STEP + SLACK
-    return float(GRID[int(np.argmin(loss))]) if any(loss) else 1.0, limit
+    return Counter({(r["lang"], r["bin"]): r["n"] for r in found})
 
 
 def train(docs: DataFrame, learn: Column, order: int = ORDER) -> Model:
@@ -439,9 +442,20 @@ def train(docs: DataFrame, learn: Column, order: int = ORDER) -> Model:
     langs, given = _counted(rows, order)
     if not langs:
         return Model([])
-    halves = [_model(langs, [[(g, n[:, 1 - f]) for g, n in own] for own in given]) for f in (0, 1)]
+    found: Counter[tuple[int, int]] = Counter()
+    for half in (0, 1):  # one after the other, so that one model is held at a time
+        found.update(_measured(rows.where(F.col("half") == half), _model(langs, [[(g, n[:, 1 - half]) for g, n in own] for own in given])))
     model = _model(langs, [[(g, n.sum(axis=1)) for g, n in own] for own in given])
-    model.scale, model.limit = _measured(rows, langs, halves)
+    losses = [found.pop((-1, g), 0) for g in range(len(GRID))]
+    if any(losses):
+        model.scale = float(GRID[int(np.argmin(losses))])
+    model.limit = np.full(len(langs), np.inf)
+    bins: dict[int, list[tuple[int, int]]] = {}
+    for (j, b), n in found.items():
+        bins.setdefault(j, []).append((b, n))
+    for j, own in bins.items():
+        at, n = np.array(sorted(own)).T
+        model.limit[j] = (at[np.searchsorted(np.cumsum(n), 0.999 * n.sum())] + 1) / STEP + SLACK
     return model
 
 
