@@ -214,6 +214,26 @@ def test_naive_census_is_measured(spark, small):
     s.close()
 
 
+@pytest.mark.parametrize("table", ["customer", "part"])
+def test_census_of_many_rows_is_whole(spark, small, table):
+    s = Session(relation(spark, small, table))
+    compared = sorted(agree_census(s.enc).collect())
+    assert sorted(agree_census(s.enc, most_rows=100).collect()) == compared
+    assert sum(r["cnt"] for r in compared) == s.enc.total
+    spec = MineSpec.of("0.01")
+    for mode in ("naive", "exact"):
+        assert mine_census(s, spec, mode, most_rows=100)[0] == mine_census(s, spec, mode)[0]
+    s.close()
+
+
+def test_census_counts_nulls_alike(spark):
+    df = spark.range(400).selectExpr("IF(id % 3 = 0, NULL, id % 7) AS a", "IF(id % 5 = 0, NULL, id % 4) AS b", "id AS c", "id % 2 AS d")
+    for null_equal in (True, False):
+        s = Session(df, null_equal)
+        assert sorted(agree_census(s.enc, most_rows=100).collect()) == sorted(agree_census(s.enc).collect())
+        s.close()
+
+
 def test_sql_entry_and_plans(spark, small):
     relation(spark, small, "nation").createOrReplaceTempView("t_nation")
     mine_sql(spark, "t_nation", "t_found", "0.01")
