@@ -234,6 +234,33 @@ def test_census_counts_nulls_alike(spark):
         s.close()
 
 
+@pytest.mark.parametrize("null_equal", [True, False])
+def test_sets_of_a_pivot_are_counted_by_one_shuffle(spark, null_equal):
+    df = spark.range(2000).selectExpr("IF(id % 3 = 0, NULL, id % 7) AS a", "IF(id % 5 = 0, NULL, id % 400) AS b", "id DIV 2 AS c", "id % 2 AS d", "id % 1300 AS e", "id % 90 AS f")
+    enc = encode(df, null_equal)
+    want = PairCounts(enc).fill(range(1, 64))
+    for pivot_rows in (2, 100, 200_000):  # sets without a pivot are counted as before
+        counts = PairCounts(enc, few_rows=0, pivot_rows=pivot_rows)
+        assert counts.fill(range(1, 64)) == want
+        counts.release()
+    ahead = PairCounts(enc, few_rows=0)
+    ahead.fill_ahead([0b000101])
+    jobs = ahead.jobs
+    assert ahead.fill([0b110100, 0b001100, 0b111111]) == {m: want[m] for m in (0b110100, 0b001100, 0b111111)} and ahead.jobs == jobs
+    enc.release()
+
+
+def test_columns_of_many_values_need_no_lookup(spark):
+    df = spark.range(3000).selectExpr("IF(id < 2000, id DIV 2, id) AS a", "id % 5 AS b", "IF(id % 7 = 0, NULL, id % 900) AS c")
+    coded, hashed = encode(df), encode(df, few_codes=10)
+    assert hashed.uncoded == 0b001 and not coded.uncoded and hashed.single == coded.single
+    assert PairCounts(hashed).fill(range(1, 8)) == PairCounts(coded).fill(range(1, 8))
+    assert PairCounts(hashed, few_rows=0, pivot_rows=2, rollup_share=0.9).fill(range(1, 8)) == PairCounts(coded).fill(range(1, 8))
+    assert partition_stats(strip(hashed, 1)).first() == partition_stats(strip(coded, 1)).first()
+    assert strip(hashed, 1).df.count() == 2000 == strip(coded, 1).df.count()
+    assert sorted(agree_census(hashed).collect()) == sorted(agree_census(coded).collect())
+
+
 def test_sql_entry_and_plans(spark, small):
     relation(spark, small, "nation").createOrReplaceTempView("t_nation")
     mine_sql(spark, "t_nation", "t_found", "0.01")
