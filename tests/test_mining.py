@@ -261,6 +261,14 @@ def test_columns_of_many_values_need_no_lookup(spark):
     assert sorted(agree_census(hashed).collect()) == sorted(agree_census(coded).collect())
 
 
+def test_cube_of_many_rows_is_counted_by_pivots(spark, small):
+    from depmine.baselines.brute import cube_pairs
+
+    df = relation(spark, small, "lineitem").select("l_returnflag", "l_suppkey", "l_quantity", "l_tax")
+    assert sorted(cube_pairs(df, cube_rows=1000).collect()) == sorted(cube_pairs(df).collect())
+    assert "Expand" not in cube_pairs(df, cube_rows=1000)._jdf.queryExecution().toString()
+
+
 def test_sql_entry_and_plans(spark, small):
     relation(spark, small, "nation").createOrReplaceTempView("t_nation")
     mine_sql(spark, "t_nation", "t_found", "0.01")
