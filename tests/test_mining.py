@@ -269,6 +269,14 @@ def test_cube_of_many_rows_is_counted_by_pivots(spark, small):
     assert "Expand" not in cube_pairs(df, cube_rows=1000)._jdf.queryExecution().toString()
 
 
+def test_decimal_sum_beyond_64_bits(spark, tmp_path):
+    from depmine.queries import QUERIES
+
+    spark.createDataFrame([(1 << 40,), (1 << 40,), (3,)], "l_partkey long").write.parquet(str(tmp_path / "lineitem.parquet"))
+    out = QUERIES["op_decimal_sum"](spark, str(tmp_path))
+    assert int(out.first()["s"]) == (1 << 81) + 9
+
+
 def test_sql_entry_and_plans(spark, small):
     relation(spark, small, "nation").createOrReplaceTempView("t_nation")
     mine_sql(spark, "t_nation", "t_found", "0.01")
